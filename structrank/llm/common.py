@@ -24,6 +24,14 @@ def fresh(df: DataFrame, base: str) -> str:
     return base
 
 
+def saved(df: DataFrame) -> DataFrame:
+    """``df`` computed once and kept in the session's checkpoint folder, which all executors share."""
+    sc = df.sparkSession.sparkContext
+    if not sc.getCheckpointDir():  # unset, as in tests
+        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    return df.checkpoint()
+
+
 def key_columns(doc_id: Column, text: Column) -> tuple[Column, Column]:
     """Two 64-bit hashes that name a row by its id and text; equal rows share them, and so share every result."""
     return F.xxhash64(doc_id, text), F.xxhash64(text, F.lit("row"), doc_id)
@@ -132,3 +140,63 @@ def hash_one(word: bytes) -> int:
 
 def as_long(x: np.ndarray) -> np.ndarray:
     return x.view(np.int64)
+
+
+class Bloom:
+    """A filter of 64-bit keys of bounded size: what it rejects is not in the set, what it passes may not be."""
+
+    BLOCKS, PROBES = 256, 4
+
+    def __init__(self, bits: int, words: np.ndarray) -> None:
+        self.bits, self.words = bits, words  # bits: of each block
+
+    @staticmethod
+    def places(keys: np.ndarray, bits: int) -> tuple[np.ndarray, list[np.ndarray]]:
+        h = mix(keys.view(np.uint64) ^ U(0xA5A5_5A5A_0F0F_F0F0))
+        step, at = (mix(h) | U(1)), h
+        return (h >> U(56)).astype(np.int64), [((at + step * U(j)) & U(bits - 1)).astype(np.int64) for j in range(Bloom.PROBES)]
+
+    def contains(self, keys: np.ndarray) -> np.ndarray:
+        block, probes = self.places(keys, self.bits)
+        out = np.ones(len(keys), bool)
+        base = block * self.bits
+        for p in probes:
+            at = base + p
+            out &= (self.words[at >> 3] >> (at & 7).astype(np.uint8)) & np.uint8(1) != 0
+        return out
+
+
+def bloom(keys: DataFrame, most_bits: int = 1 << 27) -> Bloom:
+    """Of the one long column of ``keys``: 16 bits a key up to ``most_bits`` in all (16 MB), whatever the number of keys.
+
+    Beyond that bound it passes more of what is not in the set, which costs time and never results.
+    """
+    n = keys.count()
+    bits = max(64, min(most_bits, 1 << max(1, 16 * n).bit_length()) // Bloom.BLOCKS)
+    name = keys.columns[0]
+    spread = keys.select(F.col(name).alias("key"))
+
+    def run(batches):
+        held: dict[int, np.ndarray] = {}
+        for b in batches:
+            k = np.ascontiguousarray(b.column("key").to_numpy(zero_copy_only=False)).astype(np.int64)
+            block, probes = Bloom.places(k, bits)
+            for one in np.unique(block):
+                own = held.setdefault(int(one), np.zeros(bits // 8, np.uint8))
+                mine = block == one
+                for p in probes:
+                    np.bitwise_or.at(own, p[mine] >> 3, np.uint8(1) << (p[mine] & 7).astype(np.uint8))
+        for block, own in held.items():
+            yield pa.RecordBatch.from_arrays([pa.array([block]), pa.array([own.tobytes()], pa.binary())], names=["block", "bits"])
+
+    # the block is the top byte of a mixed hash, which only Python computes; so rows are marked, then gathered by block
+    def mark(batches):
+        for b in batches:
+            k = np.ascontiguousarray(b.column("key").to_numpy(zero_copy_only=False)).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(Bloom.places(k, bits)[0]), pa.array(k)], names=["block", "key"])
+
+    out = np.zeros(Bloom.BLOCKS * (bits // 8), np.uint8)
+    for r in spread.mapInArrow(mark, "block long, key long").repartition("block").mapInArrow(run, "block long, bits binary").toLocalIterator():
+        at = r["block"] * (bits // 8)
+        out[at : at + bits // 8] |= np.frombuffer(r["bits"], np.uint8)
+    return Bloom(bits, out)

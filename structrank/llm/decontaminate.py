@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from structrank.llm.common import fresh, key_columns
+from structrank.llm.common import fresh, key_columns, saved
 
 #: Word separators once A-Z are lowered: every ASCII character but digits and letters.
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -88,7 +88,7 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int
     the same result each; ids and items may be null (a null item_id is left out of the digest). Very long texts are
     handled like others: the row's words are its only state.
     """
-    found = hits(docs, benchmark, window, max_grams).checkpoint()
+    found = saved(hits(docs, benchmark, window, max_grams))
     verified = (
         found.where(F.size("found") > 0)
         .select("k1", "k2", F.explode("found").alias("f"))
@@ -97,7 +97,7 @@ def scan(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int
     )
     wins = benchmark_windows(benchmark, window)
     distinct = wins.select("h", "words").distinct()
-    true = verified.join(distinct, ["h", "words"], "left_semi").checkpoint()
+    true = saved(verified.join(distinct, ["h", "words"], "left_semi"))
     merged = F.aggregate(
         F.array_sort(F.collect_list(F.struct((F.col("at") - 1).alias("a"), (F.col("at") - 1 + F.col("len")).alias("b")))),
         F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).alias("end")),

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from structrank.llm.common import fresh, key_columns
+from structrank.llm.common import fresh, key_columns, saved
 from structrank.llm.spans import places
 
 # The base patterns, their least lengths and their order.
@@ -83,7 +83,7 @@ def scan(docs: DataFrame, reach: int = 200) -> DataFrame:
 
     Null and empty texts have no spans; repeated rows get equal results; a null doc_id is kept as it is.
     """
-    found = parts(docs).checkpoint()
+    found = saved(parts(docs))
     none = F.expr(f"cast(array() as {PART})")
     return found.join(link(found, reach), ["k1", "k2"], "left").select("doc_id", "k1", "k2", "base", F.coalesce("linked", none).alias("linked"), F.array_sort(F.concat("base", F.coalesce("linked", none))).alias("all"))
 
