@@ -17,6 +17,12 @@ def op1_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.report(_table(spark, sf_dir, "documents"))
 
 
+def op2_prefix_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from structrank.llm import trie_join
+
+    return trie_join.report(_table(spark, sf_dir, "documents"))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from structrank.llm import word_pieces
 
@@ -29,6 +35,12 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"))
 
 
+def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from structrank.llm import substrings
+
+    return substrings.report(_table(spark, sf_dir, "documents"))
+
+
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from structrank.llm import langid
 
@@ -55,7 +67,7 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_links, op3_token_counts, op4_best_fit_packing, op6_language_id, op7_decontaminate, op8_transport_streams, op9_license_scan)}
+    return {f.__name__: f for f in (op1_secret_links, op2_prefix_tree_join, op3_token_counts, op4_best_fit_packing, op5_suffix_dedup, op6_language_id, op7_decontaminate, op8_transport_streams, op9_license_scan)}
 
 
 _WORDS = r"regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
