@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 U = np.uint64
@@ -24,11 +24,17 @@ def fresh(df: DataFrame, base: str) -> str:
     return base
 
 
+def checkpoint_dir(spark: SparkSession) -> str:
+    """The session's checkpoint folder, which all executors share; one of our own only where none is set, as in tests."""
+    sc = spark.sparkContext
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    return sc.getCheckpointDir()
+
+
 def saved(df: DataFrame) -> DataFrame:
-    """``df`` computed once and kept in the session's checkpoint folder, which all executors share."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():  # unset, as in tests
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    """``df`` computed once and kept in the session's checkpoint folder."""
+    checkpoint_dir(df.sparkSession)
     return df.checkpoint()
 
 
@@ -50,6 +56,17 @@ def text_buffers(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, off - off[0]
 
 
+def text_batches(batches, size: int = 4 << 20, most: int = 10_000, column: str = "t"):
+    """The rows of record batches again, in batches of about ``size`` bytes of their text column and at most so many rows."""
+    for b in batches:
+        _, off = text_buffers(b.column(column))
+        at = 0
+        while at < b.num_rows:
+            to = min(at + most, max(at + 1, int(np.searchsorted(off, off[at] + size, "right")) - 1))
+            yield b.slice(at, to - at)
+            at = to
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective finaliser of 64-bit values (public splitmix64 constants)."""
     x = x ^ (x >> U(30))

@@ -174,7 +174,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     return rows.mapInArrow(score, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, held_out boolean, lang_pred string, score double")
 
 
-def keep(docs: DataFrame, model: Model, least: float = 0.5, allowed: tuple[str, ...] | None = None) -> DataFrame:
+def keep(docs: DataFrame, model: Model, least: float = 0.25, allowed: tuple[str, ...] | None = None) -> DataFrame:
     """The rows of ``docs`` whose language is known with a score of ``least`` or more (and among ``allowed``), all columns as they are."""
     shared, flag = docs.sparkSession.sparkContext.broadcast(model), fresh(docs, "__kept")
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from structrank.llm.common import BLOCK, U, as_long, bloom, mix, saved, text_buffers
+from structrank.llm.common import BLOCK, U, as_long, bloom, mix, saved, text_batches, text_buffers
 
 LONG = 400
 GRAM = 80
@@ -183,24 +183,13 @@ def _contexts(data: np.ndarray, offsets: np.ndarray, flt) -> Iterator[tuple[int,
         yield r, p - a, gram, int.from_bytes(name[:8], "big", signed=True), int.from_bytes(name[8:], "big", signed=True), left, right
 
 
-def _batches(batches: Iterator[pa.RecordBatch], size: int = 4 << 20) -> Iterator[pa.RecordBatch]:
-    """The same rows in batches of about ``size`` bytes of text."""
-    for b in batches:
-        _, off = text_buffers(b.column("t"))
-        at = 0
-        while at < b.num_rows:
-            to = max(at + 1, int(np.searchsorted(off, off[at] + size, "right")) - 1)
-            yield b.slice(at, to - at)
-            at = to
-
-
 def repeated(docs: DataFrame) -> DataFrame:
     """(k1, k2, runs): for each text (by two hashes) with repeated strings, the byte runs that they cover, unmerged."""
     text = docs.select(F.col("text").alias("t"), F.xxhash64("text").alias("k1"), F.xxhash64(F.lit("text"), F.col("text")).alias("k2")).where(F.octet_length("t") >= LONG)
     spark = docs.sparkSession
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in text_batches(batches, 16 << 20):
             data, off = text_buffers(b.column("t"))
             at, g = anchors(data, off)
             g, first, n = np.unique(g, return_index=True, return_counts=True)
@@ -212,7 +201,7 @@ def repeated(docs: DataFrame) -> DataFrame:
     splitters = np.unique(np.array(cuts or [], np.int64))
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _batches(batches):
+        for b in text_batches(batches):
             held: dict[tuple[int, int, int], list] = {}
             for _, _, g, c1, c2, left, right in _contexts(*text_buffers(b.column("t")), flt.value):
                 own = held.setdefault((g, c1, c2), [0, left, right])
@@ -288,7 +277,7 @@ def repeated(docs: DataFrame) -> DataFrame:
     spans = spans.groupBy("c1", "c2").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in _batches(batches):
+        for b in text_batches(batches):
             k1, k2 = b.column("k1").to_pylist(), b.column("k2").to_pylist()
             rows = [(k1[r], k2[r], p, c1, c2) for r, p, _, c1, c2, _, _ in _contexts(*text_buffers(b.column("t")), flt.value)]
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(5)], names=["k1", "k2", "p", "c1", "c2"])
@@ -320,7 +309,7 @@ def remove(docs: DataFrame) -> DataFrame:
     rows = docs.select("doc_id", F.xxhash64("text").alias("k1"), F.xxhash64(F.lit("text"), F.col("text")).alias("k2"), F.coalesce(F.col("text"), F.lit("")).alias("t"))
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in text_batches(batches):
             k1 = np.ascontiguousarray(b.column("k1").to_numpy(zero_copy_only=False)).astype(np.int64)
             may = flt.value.contains(k1)
             raw = [x.as_py() or b"" for x in b.column("t").cast(pa.large_binary())]

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from structrank.llm.common import U, as_long, bloom, fresh, mix, saved, text_buffers, word_hashes
+from structrank.llm.common import U, as_long, bloom, fresh, mix, saved, text_batches, text_buffers, word_hashes
 from structrank.llm.components import components
 
 #: Counters of the sketch, and the parts in which they are summed.
@@ -30,7 +30,7 @@ SHARED = 3
 #: Rows of one shingle in one star; a more frequent shingle gets several, salted by document.
 STAR = 20_000
 #: Bytes of sets in one trie.
-TRIE_BYTES = 32 << 20
+TRIE_BYTES = 16 << 20
 _MULT = mix(np.arange(1, 65, dtype=np.uint64) * U(0xC2B2AE3D27D4EB4F)) | U(1)
 
 
@@ -61,7 +61,7 @@ def _sketch(docs: DataFrame, words: int) -> np.ndarray:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = np.zeros(SLOTS, np.int64)
-        for b in batches:
+        for b in text_batches(batches):
             sets = [s & U(SLOTS - 1) for s in shingle_sets(*text_buffers(b.column("t")), words)]
             if sets:
                 sums += np.bincount(np.concatenate(sets).astype(np.int64), minlength=SLOTS)
@@ -179,7 +179,7 @@ class Join:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             level, salts = shared.value
-            for b in batches:
+            for b in text_batches(batches):
                 n, c1, c2, heads, hots = [], [], [], [], []
                 for s in shingle_sets(*text_buffers(b.column("t")), words):
                     o, m = ordered(s, level), len(s)
@@ -204,9 +204,7 @@ class Join:
             for b in batches:
                 d = b.column("d")
                 mask = flt.value.contains(np.ascontiguousarray(d.fill_null(0).to_numpy(zero_copy_only=False)).astype(np.int64)) & d.is_valid().to_numpy(zero_copy_only=False)
-                b = b.filter(pa.array(mask))
-                for at in range(0, b.num_rows, 512):
-                    part = b.slice(at, 512)
+                for part in text_batches([b.filter(pa.array(mask))]):
                     got = [ordered(s, level.value[0]) for s in shingle_sets(*text_buffers(part.column("t")), words)]
                     yield pa.RecordBatch.from_arrays([part.column("d"), pa.array([len(s) for s in got], pa.int64()), pa.array([s.tobytes() for s in got], pa.binary())], names=["d", "n", "s"])
 
@@ -228,7 +226,7 @@ class Join:
                 for x in probe:
                     found.extend((key[0], b) for b, _, _ in tree.similar(x, percent))
 
-            for batch in batches:
+            for batch in text_batches(batches, column="s"):
                 cols = [batch.column(c).to_pylist() for c in ("a", "salt", "role", "b", "s")]
                 for a, salt, role, b, raw in zip(*cols, strict=True):
                     if (a, salt) != key:
@@ -300,9 +298,18 @@ def report(docs: DataFrame, words: int = 4, percent: int = 85) -> DataFrame:
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one row of each component: that of the smallest doc_id, and one of exactly repeated rows; all columns as
     they are. Rows without shingles and rows without a doc_id stay."""
-    comp, n, rank, d = fresh(docs, "__component"), fresh(docs, "__n"), fresh(docs, "__rank"), fresh(docs, "__d")
-    found = report(docs, words, percent).groupBy(F.col("doc_id").alias(d)).agg(F.min("component_id").alias(comp), F.max("n_shingles").alias(n)).where(F.col(d).isNotNull())
-    kept = found.where((F.col(n) == 0) | (F.col(comp) == F.col(d)))
-    named = docs.join(kept, F.col("doc_id") == F.col(d), "left_semi")
-    same = named.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text")))).where((F.col(rank) == 1)).drop(rank)
-    return same.unionByName(docs.where("doc_id is null"))
+    rank, d, drop = fresh(docs, "__rank"), fresh(docs, "__d"), fresh(docs, "__drop")
+    found = report(docs, words, percent).where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("c"), F.min("component_id").alias("component"), F.max("n_shingles").alias("n"))
+    # ids to drop, and ids of several rows; a filter of them keeps all other texts out of the shuffle
+    goes = (F.col("n") > 0) & (F.col("component") != F.col("doc_id"))
+    odd = saved(found.where(goes | (F.col("c") > 1)).select(F.col("doc_id").cast("long").alias(d), goes.alias(drop)))
+    flt = docs.sparkSession.sparkContext.broadcast(bloom(odd.select(d)))
+
+    @F.arrow_udf("boolean")
+    def may_go(ids: pa.Array) -> pa.Array:
+        return pa.array(flt.value.contains(np.ascontiguousarray(ids.fill_null(0).to_numpy(zero_copy_only=False)).astype(np.int64)))
+
+    may = may_go(F.col("doc_id").cast("long")) & F.col("doc_id").isNotNull()
+    asked = docs.where(may).join(odd, F.col("doc_id").cast("long") == F.col(d), "left").where(~F.coalesce(F.col(drop), F.lit(False)))
+    one = asked.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text")))).where(F.col(rank) == 1)
+    return docs.where(~may).unionByName(one.select(*[F.col(f"`{c}`") for c in docs.columns]))
