@@ -66,8 +66,14 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.report(_table(spark, sf_dir, "documents"))
 
 
+def op10_bloom_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from structrank.llm import bloom_lm
+
+    return bloom_lm.score(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_links, op2_prefix_tree_join, op3_token_counts, op4_best_fit_packing, op5_suffix_dedup, op6_language_id, op7_decontaminate, op8_transport_streams, op9_license_scan)}
+    return {f.__name__: f for f in (op1_secret_links, op2_prefix_tree_join, op3_token_counts, op4_best_fit_packing, op5_suffix_dedup, op6_language_id, op7_decontaminate, op8_transport_streams, op9_license_scan, op10_bloom_language_model)}
 
 
 _WORDS = r"regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
