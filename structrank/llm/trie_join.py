@@ -8,7 +8,8 @@ work, and a subtree is left as soon as what remains on either side cannot reach
 
 All pairs of a group of like texts are never made. Exact copies of a set are one class. In each group of a shared shingle
 all members are first linked to the group's smallest one if they are similar to it (one candidate a member, in as many
-stars as a frequent shingle has salts); only members that are then still in different components are paired.
+stars as a frequent shingle has salts). Components that still share a group's shingles are then joined as wholes: the larger
+one stands in tries, the sets of the smaller one walk them until a link is found.
 """
 
 from __future__ import annotations
@@ -29,8 +30,8 @@ SLOTS, PARTS = 1 << 20, 256
 SHARED = 3
 #: Rows of one shingle in one star; a more frequent shingle gets several, salted by document.
 STAR = 20_000
-#: Bytes of sets in one trie.
-TRIE_BYTES = 16 << 20
+#: Sets in one trie, about.
+CHUNK = 512
 _MULT = mix(np.arange(1, 65, dtype=np.uint64) * U(0xC2B2AE3D27D4EB4F)) | U(1)
 
 
@@ -140,8 +141,8 @@ class PrefixTree:
                 child = upper
             node, at = child, at + k
 
-    def similar(self, x: np.ndarray, percent: int) -> list[tuple[object, int, int]]:
-        """(key, size, overlap) of each stored set whose Jaccard similarity to ``x`` is ``percent`` or more."""
+    def similar(self, x: np.ndarray, percent: int, first: bool = False) -> list[tuple[object, int, int]]:
+        """(key, size, overlap) of each stored set whose Jaccard similarity to ``x`` is ``percent`` or more, or of the first found."""
         out, nx = [], len(x)
         stack = [(child, 0, 0) for child in self.root.below.values()]
         while stack:
@@ -152,6 +153,8 @@ class PrefixTree:
             for key, n in node.ends:
                 if (100 + percent) * got >= percent * (nx + n):
                     out.append((key, n, got))
+                    if first:
+                        return out
             if node.below and (100 + percent) * (got + min(nx - used, node.rest)) >= percent * (nx + node.shortest):
                 stack += [(child, got, used) for child in node.below.values()]
         return out
@@ -210,43 +213,38 @@ class Join:
 
         return self.docs.mapInArrow(run, "d long, n long, s binary").where("n > 0").join(wanted.select(F.col(wanted.columns[0]).alias("d")), "d", "left_semi").dropDuplicates(["d", "s"])
 
-    def verify(self, pairs: DataFrame) -> DataFrame:
-        """The pairs (a, b) that are similar. b's sets stand in tries by a; a hot a has several, by b."""
+    def verify(self, members: DataFrame, probes: DataFrame, first: bool) -> DataFrame:
+        """(a, b): each probe that is similar to a member of its key, with that member; only one of them with ``first``.
+
+        members(key, d), probes(key, label, d). A key's members stand in tries of about ``CHUNK`` sets each; every probe of the
+        key walks them. What leaves the tasks is links, and with ``first`` one for each label and trie.
+        """
         percent = self.percent
-        pairs = saved(pairs.select("a", "b"))
-        held = saved(self.sets(pairs.select(F.col("a").alias("d")).union(pairs.select("b")).distinct()))
-        salted = pairs.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(16)).cast("int"))
-        members = salted.join(held.withColumnRenamed("d", "b"), "b").select("a", "salt", F.lit(1).alias("role"), "b", "s")
-        probes = salted.select("a", "salt").distinct().join(held.withColumnRenamed("d", "a"), "a").select("a", "salt", F.lit(0).alias("role"), F.col("a").alias("b"), "s")
+        members, probes = saved(members.distinct()), saved(probes.distinct())
+        held = saved(self.sets(members.select("d").union(probes.select("d")).distinct()))
+        sizes = members.groupBy("key").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
+        stored = members.join(sizes, "key").select("key", F.pmod(F.xxhash64("d"), F.col("chunks")).cast("int").alias("chunk"), F.lit(0).alias("role"), F.lit(0).cast("long").alias("label"), "d")
+        asking = probes.join(sizes, "key").select("key", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.lit(1).alias("role"), "label", "d")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            key, probe, tree, size, found = None, [], PrefixTree(), 0, []
-
-            def walk() -> None:
-                for x in probe:
-                    found.extend((key[0], b) for b, _, _ in tree.similar(x, percent))
-
+            key, tree, linked = None, PrefixTree(), set()
             for batch in text_batches(batches, column="s"):
-                cols = [batch.column(c).to_pylist() for c in ("a", "salt", "role", "b", "s")]
-                for a, salt, role, b, raw in zip(*cols, strict=True):
-                    if (a, salt) != key:
-                        walk()
-                        key, probe, tree, size = (a, salt), [], PrefixTree(), 0
+                found = []
+                for k, chunk, role, label, d, raw in zip(*[batch.column(c).to_pylist() for c in ("key", "chunk", "role", "label", "d", "s")], strict=True):
+                    if (k, chunk) != key:
+                        key, tree, linked = (k, chunk), PrefixTree(), set()
                     s = np.frombuffer(raw, np.uint64)
                     if role == 0:
-                        probe.append(s)
-                        continue
-                    tree.add(b, s)
-                    size += len(raw)
-                    if size > TRIE_BYTES:
-                        walk()
-                        tree, size = PrefixTree(), 0
-                out, found = found, []
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], names=["a", "b"])
-            walk()
-            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], names=["a", "b"])
-
-        return members.union(probes).repartition("a", "salt").sortWithinPartitions("a", "salt", "role").mapInArrow(run, "a long, b long")
+                        tree.add(d, s)
+                    elif not first or label not in linked:
+                        hit = tree.similar(s, percent, first)
+                        found += [(d, b) for b, _, _ in hit]
+                        if hit:
+                            linked.add(label)
+                yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+        rows = stored.union(asking).join(held, "d").select("key", "chunk", "role", "label", "d", "s")
+        return rows.repartition("key", "chunk").sortWithinPartitions("key", "chunk", "role").mapInArrow(run, "a long, b long")
 
     def run(self) -> tuple[DataFrame, DataFrame]:
         """(rows with their class, components of representatives)."""
@@ -266,19 +264,28 @@ class Join:
         over = Window.partitionBy("g").orderBy("rep", "n")
         second = tops.withColumn("up", F.first(me).over(over)).where("up.rep != rep").select(F.col("up.rep").alias("a"), F.col("rep").alias("b"), _could(F.col("up.n"), F.col("up.p"), F.col("n"), F.col("p"), percent).alias("ok"), F.lit(1).alias("need"))
         stars = first.union(second).groupBy("a", "b").agg(F.count("*").alias("c"), F.max("ok").alias("ok"), F.min("need").alias("need")).where("ok and c >= need")
-        links = saved(self.verify(stars))
+        stars = saved(stars.select("a", "b"))
+        links = saved(self.verify(stars.select(F.col("a").alias("key"), F.col("b").alias("d")), stars.select(F.col("a").alias("key"), F.col("a").alias("label"), F.col("a").alias("d")), first=False))
         known = components(links)
-        # what the stars leave apart: members of one shingle's group in different components
+        # what the stars leave apart: shingles' groups that hold several components, which are then joined as wholes
         label = known.select(F.col("node").alias("rep"), F.col("component").alias("c"))
         placed = grouped.select("g", "rep", "n", "p").join(label, "rep", "left").withColumn("c", F.coalesce("c", "rep"))
-        placed = saved(placed)
-        mixed = placed.groupBy("g").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo != hi").select("g")
-        left = placed.join(mixed, "g", "left_semi")
-        x, y = left.select("g", *[F.col(k).alias(f"x{k}") for k in ("rep", "n", "p", "c")]), left.select("g", *[F.col(k).alias(f"y{k}") for k in ("rep", "n", "p", "c")])
-        near = x.join(y, "g").where((F.col("xrep") < F.col("yrep")) & (F.col("xc") != F.col("yc")) & (100 * F.least("xn", "yn") >= percent * F.greatest("xn", "yn")))
-        need = F.least(F.lit(SHARED).cast("long"), F.ceil(F.least("xn", "yn") * percent / 100))
-        rest = near.groupBy(F.col("xrep").alias("a"), F.col("yrep").alias("b"), need.alias("need")).agg(F.count("*").alias("k"), F.max(_could(F.col("xn"), F.col("xp"), F.col("yn"), F.col("yp"), percent)).alias("ok")).where("ok and k >= need")
-        more = saved(self.verify(rest.join(stars.select("a", "b"), ["a", "b"], "left_anti")))
+        need = F.least(F.lit(SHARED).cast("long"), F.ceil(F.col("n") * percent / 100))
+        inside = placed.groupBy("g", "c").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.max(F.col("n") - F.col("p")).alias("rest"), F.min(need).alias("need"))
+        inside = saved(inside.withColumn("several", F.count("*").over(Window.partitionBy("g"))).where("several > 1").drop("several"))
+        x, y = (inside.select("g", *[F.col(k).alias(f"{side}{k}") for k in ("c", "lo", "hi", "rest", "need")]) for side in "xy")
+        alike = (100 * F.col("xhi") >= percent * F.col("ylo")) & (100 * F.col("yhi") >= percent * F.col("xlo"))
+        near = x.join(y, "g").where((F.col("xc") < F.col("yc")) & alike)
+        could = (100 + percent) * F.least("xrest", "yrest") >= percent * (F.col("xlo") + F.col("ylo"))
+        rest = near.groupBy("xc", "yc").agg(F.count("*").alias("k"), F.max(could).alias("ok"), F.min(F.least("xneed", "yneed")).alias("need")).where("ok and k >= need").select("xc", "yc")
+        every = classes.select("rep").distinct().join(label, "rep", "left").select("rep", F.coalesce("c", "rep").alias("c"))
+        size = every.groupBy("c").agg(F.count("*").alias("size"))
+        # the larger component is stored, the smaller one asks
+        rest = rest.join(size.select(F.col("c").alias("xc"), F.col("size").alias("xs")), "xc").join(size.select(F.col("c").alias("yc"), F.col("size").alias("ys")), "yc")
+        rest = saved(rest.select(F.when(F.col("xs") >= F.col("ys"), F.col("xc")).otherwise(F.col("yc")).alias("key"), F.when(F.col("xs") >= F.col("ys"), F.col("yc")).otherwise(F.col("xc")).alias("label")))
+        stored = rest.select("key").distinct().join(every.withColumnRenamed("c", "key"), "key").select("key", F.col("rep").alias("d"))
+        asking = rest.join(every.withColumnRenamed("c", "label"), "label").select("key", "label", F.col("rep").alias("d"))
+        more = saved(self.verify(stored, asking, first=True))
         joined = components(links.union(more)) if more.limit(1).count() else known
         return rows, classes.select("c1", "c2", "n", "rep").join(joined.withColumnRenamed("node", "rep"), "rep", "left").select("c1", "c2", "n", F.coalesce("component", "rep").alias("component_id"))
 
