@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from structrank.llm.common import U, as_long, hash_one, mix, saved, text_batches, text_buffers, word_hashes
 
 #: Ratio of neighbouring levels, bits and probes for each stored level, bound of the filter (128 MB), weight of pairs.
-BASE, BITS, PROBES, MOST_BITS, WEIGHT = 1.5, 8, 5, 1 << 30, 0.7
+BASE, BITS, PROBES, MOST_BITS, WEIGHT = 1.5, 8, 4, 1 << 30, 0.7
 #: Words whose counts every task has, tokens counted at once by a task, rows in a request.
 HEAVY, TOKENS, ROWS = 1 << 17, 1 << 20, 50_000
 #: Bits of a pair's hash that are kept beside its shard.
@@ -85,12 +85,17 @@ def _shards(h: np.ndarray, shift: int) -> Iterator[tuple[int, slice]]:
         yield int(s), slice(int(edges[s]), int(edges[s + 1]))
 
 
-def _probes(h: np.ndarray, level: int, bits: np.ndarray) -> Iterator[np.ndarray]:
-    """Places of an n-gram's level in its segment of ``bits`` bits: the high halves of two hashes, scaled."""
-    x = mix(h + U(level * 0x8CB92BA72F3D8DD7 & (1 << 64) - 1))
-    step = mix(x) | U(1)
-    for j in range(PROBES):
-        yield (((x + step * U(j)) >> U(32)) * bits >> U(32)).astype(np.int64)
+def _hashes(h: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+    """First value and step of an n-gram's probes at a level: 32 bits each, so that a product with a segment's bits stays in 64."""
+    x = (h ^ U(level * 0x8CB92BA72F3D8DD7 & (1 << 64) - 1)) * U(0xD6E8FEB86659FD93)
+    x ^= x >> U(32)
+    x *= U(0xD6E8FEB86659FD93)
+    return x >> U(32), (x & U(0xFFFFFFFF)) | U(1)
+
+
+def _place(first: np.ndarray, step: np.ndarray, j: int, bits: np.ndarray | np.uint64) -> np.ndarray:
+    """Place of probe ``j`` in a segment of ``bits`` bits."""
+    return ((first + step * U(j) & U(0xFFFFFFFF)) * bits) >> U(32)
 
 
 @dataclass
@@ -104,20 +109,22 @@ class Filter:
 
     def level(self, h: np.ndarray) -> np.ndarray:
         """The highest level such that it and all below it are found; 0 if the first is not."""
-        out, live = np.zeros(len(h), np.int64), np.arange(len(h))
+        out = np.zeros(len(h), np.int64)
         shard = (h >> U(64 - self.shift)).astype(np.int64)
-        start, bits = self.start[shard], self.bits[shard]
-        live = live[bits > 0]
+        start, bits = self.start.astype(np.uint64)[shard], self.bits.astype(np.uint64)[shard]
+        live = np.flatnonzero(bits)
+        if len(live) < len(h):
+            start, bits = start[live], bits[live]
         for q in range(1, len(_LOW) + 1):
-            own = live
-            for j in range(PROBES):  # a probe at a time, so that misses leave early
-                x = mix(h[own] + U(q * 0x8CB92BA72F3D8DD7 & (1 << 64) - 1))
-                at = (((x + (mix(x) | U(1)) * U(j)) >> U(32)) * bits[own].astype(np.uint64) >> U(32)).astype(np.int64) + start[own]
-                own = own[(self.words[at >> 3] >> (at & 7).astype(np.uint8)) & np.uint8(1) != 0]
-            out[own] = q
-            live = own
             if not len(live):
                 break
+            first, step = _hashes(h[live], q)
+            for j in range(PROBES):  # a probe at a time, so that misses leave early
+                at = _place(first, step, j, bits) + start
+                hit = np.flatnonzero((self.words[at >> U(3)] >> (at & U(7)).astype(np.uint8)) & np.uint8(1))
+                if len(hit) < len(live):
+                    live, first, step, start, bits = live[hit], first[hit], step[hit], start[hit], bits[hit]
+            out[live] = q
         return out
 
     def count(self, h: np.ndarray) -> np.ndarray:
@@ -128,8 +135,9 @@ def segment(h: np.ndarray, levels: np.ndarray, bits: int) -> np.ndarray:
     """The bits of one shard's n-grams."""
     out = np.zeros(bits, np.uint8)
     for q in range(1, int(levels.max(initial=0)) + 1):
-        for at in _probes(h[levels >= q], q, U(bits)):
-            out[at] = 1
+        first, step = _hashes(h[levels >= q], q)
+        for j in range(PROBES):
+            out[_place(first, step, j, U(bits))] = 1
     return np.packbits(out, bitorder="little")
 
 
@@ -155,9 +163,8 @@ class Model:
     def log_unit(self) -> float:
         return math.log10(self.total + 0.5 * (self.distinct + 1))
 
-    def score(self, t: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-        """log10 probability of each row by the filter's counts."""
-        one, inverse = np.unique(t, return_inverse=True)
+    def score(self, t: np.ndarray, bounds: np.ndarray, one: np.ndarray, inverse: np.ndarray) -> np.ndarray:
+        """log10 probability of each row by the filter's counts; one, inverse: the distinct tokens and where they stand."""
         c1 = self.filter.count(one)[inverse]
         before = np.empty_like(c1)
         before[1:] = c1[:-1]
@@ -267,13 +274,15 @@ def score(docs: DataFrame) -> DataFrame:
         for b in text_batches(batches, TOKENS * 6, ROWS):
             t, bounds = tokens(*text_buffers(b.column("t")))
             n = np.diff(bounds)
-            own = np.searchsorted(m.heavy, t)
+            one, inverse = np.unique(t, return_inverse=True)
+            own = np.searchsorted(m.heavy, one)
             own[own == len(m.heavy)] = 0
-            known = m.heavy[own] == t if len(m.heavy) else np.zeros(len(t), bool)
-            logs = np.where(known, np.log10((m.heavy_counts[own] if len(m.heavy) else np.zeros(len(t))) + 0.5), 0.0)
+            frequent = m.heavy[own] == one if len(m.heavy) else np.zeros(len(one), bool)
+            known = frequent[inverse]
+            logs = np.where(frequent, np.log10((m.heavy_counts[own] if len(m.heavy) else np.zeros(len(one))) + 0.5), 0.0)[inverse]
             base, n_known = np.add.reduceat(logs, bounds[:-1]), np.add.reduceat(known.astype(np.int64), bounds[:-1])
             none = pa.nulls(b.num_rows, pa.binary())
-            cols = [n, n_known, base, m.score(t, bounds)]
+            cols = [n, n_known, base, m.score(t, bounds, one, inverse)]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), b.column("k1"), b.column("k2"), *[pa.array(c, k) for c, k in zip(cols, kinds[2:6], strict=True)], pa.nulls(b.num_rows, pa.int32()), none, none], names=names)
             # what the frequent words leave, asked for by shard: (row, word) each
             rare, of = t[~known], np.repeat(np.arange(len(n), dtype=np.uint32), n)[~known]
