@@ -7,6 +7,8 @@ lies inside one of higher priority, or of the same priority that starts no later
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,7 +28,9 @@ def detect(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     k1, k2 = key_columns(F.col("doc_id"), F.col("text"))
     low = F.lower("text")
-    gated = docs.where(F.greatest(*[low.contains(g) for g in GATES])).select(k1.alias("k1"), k2.alias("k2"), F.col("text"), low.alias("low"))
+    # a lambda binds the lowered text, which a plain condition would make anew for each gate
+    gate = F.exists(F.array(low), lambda x: reduce(lambda a, b: a | b, [x.contains(g) for g in GATES]))
+    gated = docs.where(gate).select(k1.alias("k1"), k2.alias("k2"), F.col("text"), low.alias("low"))
     table = rules()
     words = sorted({r.keyword for r in table})
     held = F.filter(F.array(*map(F.lit, words)), lambda k: F.col("low").contains(k))
