@@ -7,7 +7,7 @@ that may be similar to one set are stored in a trie, the set walks it once and s
 work, and a subtree is left as soon as what remains on either side cannot reach the overlap asked for.
 
 All pairs of a group of like texts are never made. Exact copies of a set are one class. In each group of a shared shingle
-all members are first linked to the group's smallest one if they are similar to it (one candidate a member, in as many
+all members are first linked to the one that has the shingle first, the least edited, if they are similar to it (one candidate a member, in as many
 stars as a frequent shingle has salts). Components that still share a group's shingles are then joined as wholes: the larger
 one stands in tries, the sets of the smaller one walk them until a link is found.
 """
@@ -254,14 +254,15 @@ class Join:
         classes = named.groupBy("c1", "c2", "n").agg(F.min("d").alias("rep"), F.first("head").alias("head"), F.first("hot").alias("hot"))
         each = classes.select("rep", "n", F.posexplode(F.arrays_zip("head", "hot")).alias("p", "x")).select("rep", "n", "p", F.col("x.head").alias("g"), F.col("x.hot").alias("hot"))
         each = each.withColumn("salt", F.pmod(F.xxhash64("rep"), F.col("hot")).cast("int"))
-        by = Window.partitionBy("g", "salt").orderBy("rep", "n")
+        # a set whose other shingles are all as common has this one first: edited copies have theirs before it
+        by = Window.partitionBy("g", "salt").orderBy("p", "rep", "n")
         me = F.struct("rep", "n", "p")
         grouped = each.withColumns({"top": F.first(me).over(by), "alone": (F.row_number().over(by) == 1) & F.lead("rep").over(by).isNull() & (F.col("hot") == 1)})
         grouped = saved(grouped.where("not alone").drop("alone"))
         smaller = F.least(F.lit(SHARED).cast("long"), F.ceil(F.col("n") * percent / 100))
         first = grouped.where("top.rep != rep").select(F.col("top.rep").alias("a"), F.col("rep").alias("b"), _could(F.col("top.n"), F.col("top.p"), F.col("n"), F.col("p"), percent).alias("ok"), F.least(smaller, F.ceil(F.col("top.n") * percent / 100)).alias("need"))
         tops = grouped.where("hot > 1 and top.rep = rep")
-        over = Window.partitionBy("g").orderBy("rep", "n")
+        over = Window.partitionBy("g").orderBy("p", "rep", "n")
         second = tops.withColumn("up", F.first(me).over(over)).where("up.rep != rep").select(F.col("up.rep").alias("a"), F.col("rep").alias("b"), _could(F.col("up.n"), F.col("up.p"), F.col("n"), F.col("p"), percent).alias("ok"), F.lit(1).alias("need"))
         stars = first.union(second).groupBy("a", "b").agg(F.count("*").alias("c"), F.max("ok").alias("ok"), F.min("need").alias("need")).where("ok and c >= need")
         stars = saved(stars.select("a", "b"))
@@ -275,8 +276,10 @@ class Join:
         inside = saved(inside.withColumn("several", F.count("*").over(Window.partitionBy("g"))).where("several > 1").drop("several"))
         x, y = (inside.select("g", *[F.col(k).alias(f"{side}{k}") for k in ("c", "lo", "hi", "rest", "need")]) for side in "xy")
         alike = (100 * F.col("xhi") >= percent * F.col("ylo")) & (100 * F.col("yhi") >= percent * F.col("xlo"))
-        near = x.join(y, "g").where((F.col("xc") < F.col("yc")) & alike)
-        could = (100 + percent) * F.least("xrest", "yrest") >= percent * (F.col("xlo") + F.col("ylo"))
+        # of the shingles that similar sets share, the i-th leaves room for what is left from there on and i - 1 before it
+        room = lambda before: (100 + percent) * (F.least("xrest", "yrest") + before) >= percent * (F.col("xlo") + F.col("ylo"))
+        near = x.join(y, "g").where((F.col("xc") < F.col("yc")) & alike & room(SHARED - 1))
+        could = room(0)
         rest = near.groupBy("xc", "yc").agg(F.count("*").alias("k"), F.max(could).alias("ok"), F.min(F.least("xneed", "yneed")).alias("need")).where("ok and k >= need").select("xc", "yc")
         every = classes.select("rep").distinct().join(label, "rep", "left").select("rep", F.coalesce("c", "rep").alias("c"))
         size = every.groupBy("c").agg(F.count("*").alias("size"))
