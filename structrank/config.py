@@ -23,11 +23,12 @@ class IndexConfig:
 
 @dataclass(frozen=True)
 class RelaxConfig:
-    """k: results wanted; axis_cost: units of loosening an axis; max_dist: of the greedy search; walks: of the random walks."""
+    """k: results wanted; axis_cost: units of loosening an axis; max_dist, max_backtracks: of the greedy search; walks: of the random walks."""
 
     k: int = 20
     axis_cost: int = 1
     max_dist: float | None = 0.75
+    max_backtracks: int = 8
     walks: int = 3
     early_x: int = 1
     count_mode: str = "incremental"

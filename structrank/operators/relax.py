@@ -121,9 +121,9 @@ def _follow(est: dict, start: tuple, units: int, n: int, cfg: RelaxConfig, done)
     """A greedy search from one form: at each step the edit with the largest estimate (then fewer units, then smaller masks).
 
     Past ``max_dist`` it returns to the form before the largest jump of its trace (the latest of equal ones) and does not
-    take that edit again. Rows: (j, w, d, units, est, have, asked).
+    take that edit again, ``max_backtracks`` times. Rows: (j, w, d, units, est, have, asked).
     """
-    form, spent, trace, rows, have = start, set(), [], [], 0.0
+    form, spent, trace, rows, back = start, set(), [], [], 0
     have = est.get(form, 0.0)
     rows.append((*form, units, have, have, 1))
     while not done(have):
@@ -140,6 +140,9 @@ def _follow(est: dict, start: tuple, units: int, n: int, cfg: RelaxConfig, done)
                 spent.add((form, to))
                 continue
             jumps = [u2 - u1 for u1, u2 in zip([t[1] for t in trace], [*[t[1] for t in trace[1:]], units], strict=True)]
+            back += 1
+            if back > cfg.max_backtracks:
+                break
             at = max(range(len(jumps)), key=lambda i: (jumps[i], i))
             form, units, last = trace[at]
             spent.add((form, last))

@@ -243,8 +243,9 @@ _CAT = ("own as (select distinct doc_key, category as owner from dp)", O.counts(
 
 
 def _cat_index(spark, d, kind="level_freq", cfg=IndexConfig()):
-    p = trees.collection(spark, d)
-    return S.build(S.path_counts(p, p.select("doc_key", F.col("category").alias("owner")).distinct(), cfg.levels), cfg, kind)
+    p = saved(trees.collection(spark, d), 4)
+    i = S.build(saved(S.path_counts(p, p.select("doc_key", F.col("category").alias("owner")).distinct(), cfg.levels), 4), cfg, kind)
+    return S.Index(kind, cfg, saved(i.filters, 4), saved(i.vals, 1), i.counts, saved(i.totals, 1))
 
 
 @query(O.sql(O.collection(), f"b as (select distinct path, unnest({O.bits('path', 1024)}) as bit from dp)", out="select path, bit::int as bit from b"))

@@ -61,7 +61,7 @@ def _summary_sizes(s: Setup, doc_paths: DataFrame, owners: DataFrame, bits: tupl
             idx = S.build(counts, replace(s.cfg, bits=b), kind)
             one = estimate_quality(idx, q, doc_paths, owners).join(S.size_bytes(idx), "owner").select("owner", F.lit(kind).alias("kind"), F.lit(b).alias("bits"), "bytes", "absent", _r(F.col("fp"), "fp"), _r(F.col("error"), "error"))
             one = saved(one, 1)
-        out = one if out is None else out.union(one)
+            out = one if out is None else out.union(one)
     return out
 
 
@@ -181,7 +181,10 @@ def _named(est: DataFrame, trace: DataFrame) -> DataFrame:
 
 
 def w_algorithms(spark: SparkSession, sf_dir: str, clusters: tuple[int, ...] = (4, 8, 16)) -> DataFrame:
-    """Pruning, processing and bytes of the best-first search, the greedy one and the random walks."""
+    """Pruning, processing and bytes of the best-first search, the greedy one and the random walks.
+
+    ``degree`` counts what the rounds drop; ``unsent`` also what a search that gives up does not find: one less the entries merged.
+    """
     s = Setup(spark, sf_dir)
     idx = s.index(s.placed(clusters))
     est = s.estimated(idx)
@@ -191,7 +194,7 @@ def w_algorithms(spark: SparkSession, sf_dir: str, clusters: tuple[int, ...] = (
     for name, (lists, trace) in runs.items():
         cost = R.search_cost(est, lists, idx, s.k) if trace is None else R.trace_cost(trace, idx)
         degree = _rounds(s, lists).groupBy("placement", "clusters").agg(_r(F.sum("degree"), "degree"))
-        one = degree.join(_costs(s, lists, T.eliminate(lists, s.k)[-1], cost), ["placement", "clusters"]).select(F.lit(name).alias("search"), "placement", "clusters", "degree", "lookups", "merged", "processing", "bytes")
+        one = degree.join(_costs(s, lists, T.eliminate(lists, s.k)[-1], cost), ["placement", "clusters"]).select(F.lit(name).alias("search"), "placement", "clusters", "degree", _r(1 - F.col("merged") / (s.k * F.col("clusters")), "unsent"), "lookups", "merged", "processing", "bytes")
         one = saved(one, 1)
         out = one if out is None else out.union(one)
     return out
@@ -314,7 +317,7 @@ def w_split(spark: SparkSession, sf_dir: str) -> DataFrame:
             one = estimate_quality(S.build(S.path_counts(now, own, small.levels), small), q, now, own).agg(_r(F.avg("fp"), "fp"), _r(F.avg("error"), "error"), F.count("*").alias("clusters"))
             one = one.select(F.lit(n).alias("docs"), F.lit(state).alias("state"), "clusters", "fp", "error")
             one = saved(one, 1)
-        out = one if out is None else out.union(one)
+            out = one if out is None else out.union(one)
     return out
 
 
