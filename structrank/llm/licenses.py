@@ -19,7 +19,8 @@ from structrank.llm.spans import places
 
 # The base phrases and their labels.
 PHRASES = (("mit", ("mit", "license")), ("apache", ("apache", "license")), ("gpl", ("general", "public", "license")))
-RAW_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+#: Separators of words before A-Z are lowered.
+RAW_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 LEVELS = (1, 2, 3, 4)
 
 
@@ -65,7 +66,7 @@ def report(docs: DataFrame) -> DataFrame:
     k1, k2 = key_columns(F.col("doc_id"), F.col("text"))
     t = F.coalesce(F.col("text"), F.lit(""))
     w = F.when(F.lower(t).contains("license"), words_of(t)).otherwise(F.expr("cast(array() as array<string>)"))
-    rows = docs.select("doc_id", k1.alias("k1"), k2.alias("k2"), F.regexp_count(t, F.lit(RAW_WORD)).cast("long").alias("n_words"), w.alias("w"))
+    rows = docs.select("doc_id", k1.alias("k1"), k2.alias("k2"), F.size(F.filter(F.split(t, RAW_GAP), lambda x: x != "")).cast("long").alias("n_words"), w.alias("w"))
     rows = rows.select("doc_id", "k1", "k2", "n_words", *[_phrase_places(F.col("w"), p).alias(label) for label, p in PHRASES])
     every = F.concat(*[F.col(label) for label, _ in PHRASES])
     base = F.filter(F.array(*[F.when(F.size(label) > 0, F.lit(label)) for label, _ in PHRASES]), lambda x: x.isNotNull())
