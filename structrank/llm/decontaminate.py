@@ -75,10 +75,9 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int
         grams = [r[0] for r in wins.select(F.explode(F.transform(F.sequence(F.lit(1), F.col("len") - q + 1), lambda i: _gram(F.col("words"), i, q)))).distinct().collect()]
         suspect = (n >= q) & F.exists(F.sequence(F.lit(1), F.greatest(n - q + 1, F.lit(1)), F.lit(stride)), lambda i: _gram(F.col("w"), i, q).isin(grams))
         return rows.select("doc_id", "k1", "k2", n.cast("long").alias("n_words"), F.when(suspect, probes(known)).otherwise(none).alias("found"))
-    seen = rows.select("doc_id", "k1", "k2", n.cast("long").alias("n_words"), F.explode_outer(probes()).alias("f"))
-    flagged = seen.join(wins.select(F.col("h").alias("bh")).distinct(), F.col("f.h") == F.col("bh"), "left")
-    keep = F.collect_set(F.when(F.col("bh").isNotNull(), F.col("f")))
-    return flagged.groupBy("k1", "k2").agg(F.first("doc_id").alias("doc_id"), F.first("n_words").alias("n_words"), keep.alias("found")).select("doc_id", "k1", "k2", "n_words", "found")
+    seen = rows.select("k1", "k2", F.explode(probes()).alias("f"))
+    some = seen.join(wins.select(F.col("h").alias("bh")).distinct(), F.col("f.h") == F.col("bh"), "left_semi").groupBy("k1", "k2").agg(F.collect_set("f").alias("found"))
+    return rows.select("doc_id", "k1", "k2", n.cast("long").alias("n_words")).join(some, ["k1", "k2"], "left").select("doc_id", "k1", "k2", "n_words", F.coalesce("found", none).alias("found"))
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int = 200_000) -> DataFrame:

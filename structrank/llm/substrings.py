@@ -272,8 +272,9 @@ def repeated(docs: DataFrame) -> DataFrame:
 
     found = saved(merged.repartition("bucket").sortWithinPartitions("bucket", "g", "c1", "c2").mapInArrow(compare, "c1 long, c2 long, lo int, hi int, h1 long, h2 long"))
     counted = found.where("h1 is not null")
-    twice = counted.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
-    spans = found.where("h1 is null").select("c1", "c2", "lo", "hi").union(counted.join(twice, ["h1", "h2"], "left_semi").select("c1", "c2", "lo", "hi"))
+    # equal strings have their anchor at the same place; at another place it is the same string seen from another anchor
+    twice = counted.groupBy("h1", "h2", "lo").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2", "lo")
+    spans = found.where("h1 is null").select("c1", "c2", "lo", "hi").union(counted.join(twice, ["h1", "h2", "lo"], "left_semi").select("c1", "c2", "lo", "hi"))
     spans = spans.groupBy("c1", "c2").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
