@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from structrank.operators import relational as X
-from structrank.plans.oracle import PAGES
+from structrank.plans.oracle import PAGES, doc_paths
 from structrank.streaming import arrivals as A
 
 QUERIES: dict = {}
@@ -330,3 +330,44 @@ def o_udtf(spark, d):
     spark.udtf.register("shred_page", shred_udtf())
     _t(spark, d, "pages").createOrReplaceTempView("pages_u")
     return spark.sql("select page_id, path, count(*) as n from pages_u, lateral shred_page(html) group by page_id, path")
+
+
+@query("with recursive " + doc_paths(("order",)) + " select doc_key, path from dp_all where regexp_matches(path, '(^|/)items/(.+/)?o$')")
+def o_sql_surface(spark, d):
+    """Matching from SQL, by the temporary function."""
+    from structrank.functions.sql import register
+    from structrank.sources import trees
+
+    register(spark)
+    trees.paths(spark, d, "order").createOrReplaceTempView("order_paths")
+    return spark.sql("select doc_key, path from order_paths where path_matches(path, '//items//o')")
+
+
+@query("select u::int as units, count(*) as forms from (select 3 - j + bit_count(w::int) + bit_count(x::int) as u from range(1, 4) a(j), range(8) b(w), range(4) c(x) where w < (1 << j) and x < (1 << (j - 1))) group by u")
+def o_relaxations(spark, d):
+    """Forms of a path expression by units, from the table function."""
+    from structrank.functions.sql import register
+
+    register(spark)
+    return spark.sql("select units, count(*) as forms from relaxations('//a/b/c', 9) group by units")
+
+
+@query()
+def o_content(spark, d):
+    """Passages nearest to words and to a path expression together."""
+    from structrank.operators import extensions as E
+    from structrank.sources import trees
+
+    b = _t(spark, d, "benchmark").select(F.concat(F.lit("passage:"), "item_id").alias("doc_key"), "text")
+    sims = E.content_similarity(E.terms(b, "doc_key", "text"), "doc_key", ["the", "and", "thble"])
+    far = trees.paths(spark, d, "passage").groupBy("doc_key").agg((1 - F.max((F.col("path") == "passage/content/body/para").cast("double"))).alias("dist"))
+    return E.combined(far, sims, "doc_key").select("doc_key", F.round("dist", 6).alias("dist"))
+
+
+@query()
+def o_overlay(spark, d):
+    """Hops of a message between clusters, by topology."""
+    from structrank.operators.extensions import hops
+
+    n = spark.createDataFrame([(c,) for c in (2, 4, 8, 16, 24)], "clusters int")
+    return n.select("clusters", *[F.round(hops(F.col("clusters"), t), 6).alias(t) for t in ("full", "ring", "star", "cube")])
