@@ -95,5 +95,19 @@ from dw d left join words using (r) left join items using (r)
 """
 
 
+OP2_SQL = r"""
+with recursive dw as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents),
+sh as materialized (select doc_id, unnest(list_distinct(case when len(w) = 0 then [] when len(w) < 4 then [array_to_string(w, ' ')]
+  else list_transform(range(len(w) - 3), lambda i: array_to_string(w[i + 1 : i + 4], ' ')) end)) as s from dw),
+size as (select doc_id, count(*) as n from sh group by 1),
+co as materialized (select a.doc_id as a, b.doc_id as b, count(*) as c from sh a join sh b on a.s = b.s and a.doc_id < b.doc_id group by 1, 2),
+link as materialized (select a, b from co join size x on x.doc_id = a join size y on y.doc_id = b where 100 * c >= 85 * (x.n + y.n - c)),
+step as (select a, b from link union all select b, a from link),
+reach(x, y) as (select doc_id, doc_id from dw union select r.x, s.b from reach r join step s on s.a = r.y)
+select d.doc_id, coalesce(size.n, 0)::bigint as n_shingles, m.c as component_id
+from dw d left join size using (doc_id) join (select x, min(y) as c from reach group by x) m on m.x = d.doc_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op7_decontaminate": OP7_SQL}
+    return {"op2_prefix_tree_join": OP2_SQL, "op7_decontaminate": OP7_SQL}
