@@ -16,12 +16,13 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     join that adaptive execution can split. Rounds grow with the logarithm of the size, and each is checkpointed.
     """
     edges = links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u != v").distinct()
-    edges, before = saved(edges), None
+    edges = saved(edges)
     while True:
-        now = tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        if now == before:
+        # stars around smallest nodes: every larger node has one edge, and none is the smaller end of another
+        ends = edges.select(F.col("u").alias("x"), F.lit(1).alias("larger")).union(edges.select("v", F.lit(0)))
+        per = ends.groupBy("x").agg(F.sum("larger").alias("n"), F.min("larger").alias("least"))
+        if not per.where("n > 1 or (n = 1 and least = 0)").limit(1).count():
             return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).union(edges.select("v", "v").distinct())
-        before = now
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
