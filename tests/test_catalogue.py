@@ -32,3 +32,35 @@ def test_query_equals_sql(spark, db, name):
 def test_entry(spark):
     rows = E.entry(spark).collect()
     assert len(rows) == 20 and rows[0]["units"] <= rows[-1]["units"]
+
+
+def test_stream_summary_equals_the_one_built_at_once(spark):
+    from pyspark.sql import functions as F
+
+    from structrank.functions import paths as P
+    from structrank.streaming import arrivals
+
+    e = spark.read.parquet(f"{SF}/events.parquet").select(F.concat(F.lit("event/"), F.regexp_replace(F.lower("event_type"), "[^a-z0-9]", "_")).alias("path"))
+    want = e.select(F.explode(P.bits(F.col("path"), 1024, 4)).alias("bit")).groupBy("bit").agg(F.count("*").alias("cnt"))
+    assert sorted(map(tuple, arrivals.summary(spark, SF).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_page_folder_source(spark, tmp_path):
+    from structrank.sources.web_pages import PageFolder
+
+    (tmp_path / "a.html").write_text("<p><b></b><br></p>")
+    spark.dataSource.register(PageFolder)
+    rows = spark.read.format("page_folder").load(str(tmp_path)).orderBy("node_id").collect()
+    assert [tuple(r) for r in rows] == [("a.html", 0, "p"), ("a.html", 1, "p/b"), ("a.html", 2, "p/br")]
+
+
+def test_clusters_by_affinity_keep_categories_together(spark):
+    from structrank.config import ClusterConfig
+    from structrank.operators import cluster as C
+    from structrank.session import saved
+    from structrank.sources import trees
+
+    p = saved(trees.collection(spark, SF, 80), 2)
+    got = C.bootstrap(p, ClusterConfig(clusters=8, iterations=2, sample=40)).join(C.documents(p), "doc_key").groupBy("owner").pivot("category").count().na.fill(0).collect()
+    pure = sum(max(r[1:]) for r in got)
+    assert pure >= 0.75 * sum(sum(r[1:]) for r in got)
