@@ -157,6 +157,8 @@ def reach(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: np.n
             r_class[ro] = np.cumsum(rc < LONG - at)
             b_class[bo] = np.cumsum(bc < at)
             own = np.flatnonzero((n_left >= at) & (n_right >= LONG - at))
+            if len(own) < 2:
+                continue
             key = r_class[own] * (m + 1) + b_class[own]
             by = np.argsort(key, kind="quicksort")
             same = key[by][1:] == key[by][:-1]

@@ -315,3 +315,15 @@ def test_filter_levels_have_no_false_negatives():
     assert (got >= levels).all() and (got == levels).mean() > 0.9
     absent = f.level(common.mix(np.arange(10_000, 20_000, dtype=np.uint64)))
     assert (absent > 0).mean() < 0.06
+
+
+def test_contexts_without_room_on_either_side():
+    rng = np.random.default_rng(3)
+    m, width = substrings.FEW + 10, substrings.WINDOW - 1
+    left, right = np.zeros((m, width), np.uint8), np.zeros((m, substrings.LONG), np.uint8)
+    n_left, n_right = np.zeros(m, np.int64), np.full(m, 100)
+    n_left[0], n_right[1] = 320, 400
+    right[:, :100] = rng.integers(1, 200, 100)
+    right[1, 100:] = 7
+    lo, hi = substrings.reach(left, right, n_left, n_right)
+    assert (lo > hi).all()
