@@ -2,9 +2,9 @@
 
 Counts of words and word pairs of the training rows are summed by shard (ranges of the hash). A count c is stored as its
 level 1 + floor(log_base c): the n-gram goes into the filter once for each level up to its own, and a reader asks for
-level after level until one is missing. Each shard fills its own segment of the filter, sized by what it holds, so nothing
-but the finished filter comes together; it is broadcast, with ``MOST_BITS`` as its bound (beyond it false hits grow, no
-n-gram is left out). Probabilities interpolate the pair's and the word's counts.
+level after level until one is missing. Each shard fills its own segment of the filter, sized by what it holds. A filter of
+up to ``MOST_BITS`` is broadcast; the segments of a larger one stay at their shards, which answer packed probes, with the
+same scores. Probabilities interpolate the pair's and the word's counts.
 
 The exact unigram score beside it never broadcasts the vocabulary: the ``HEAVY`` most frequent words go to all tasks, the
 rest of each text's words are asked for in packed requests by shard and answered where the shard's counts are.
@@ -14,16 +14,17 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from structrank.llm.common import U, as_long, hash_one, mix, saved, text_batches, text_buffers, word_hashes
 
-#: Ratio of neighbouring levels, bits and probes for each stored level, bound of the filter (128 MB), weight of pairs.
+#: Ratio of neighbouring levels, bits and probes for each stored level, bound of a filter that is broadcast (128 MB), weight of pairs.
 BASE, BITS, PROBES, MOST_BITS, WEIGHT = 1.5, 8, 4, 1 << 30, 0.7
 #: Words whose counts every task has, tokens counted at once by a task, rows in a request.
 HEAVY, TOKENS, ROWS = 1 << 17, 1 << 20, 50_000
@@ -78,6 +79,19 @@ def pairs(t: np.ndarray, bounds: np.ndarray, shift: int) -> np.ndarray:
     return h & ~U((1 << (64 - shift - KEPT)) - 1)
 
 
+def _packed(h: np.ndarray, shift: int) -> bytes:
+    """Pairs of one shard, five bytes each: the KEPT bits below the shard's."""
+    return np.ascontiguousarray(((h << U(shift)) >> U(64 - KEPT)).view(np.uint8).reshape(-1, 8)[:, : KEPT // 8]).tobytes()
+
+
+def _unpacked(x: bytes, s: int, shift: int) -> np.ndarray:
+    """The hashes again of what ``_packed`` packed at shard ``s``."""
+    wide = np.zeros((len(x) // (KEPT // 8), 8), np.uint8)
+    wide[:, : KEPT // 8] = np.frombuffer(x, np.uint8).reshape(-1, KEPT // 8)
+    h = wide.view(np.uint64).ravel() << U(64 - shift - KEPT)
+    return h | (U(s) << U(64 - shift) if shift else U(0))
+
+
 def _shards(h: np.ndarray, shift: int) -> Iterator[tuple[int, slice]]:
     """Runs of sorted hashes by shard."""
     edges = np.searchsorted(h >> U(64 - shift), np.arange((1 << shift) + 1, dtype=np.uint64)) if shift else np.array([0, len(h)])
@@ -115,7 +129,7 @@ class Filter:
         live = np.flatnonzero(bits)
         if len(live) < len(h):
             start, bits = start[live], bits[live]
-        for q in range(1, len(_LOW) + 1):
+        for q in range(1, len(_MID)):
             if not len(live):
                 break
             first, step = _hashes(h[live], q)
@@ -154,7 +168,7 @@ def _merge(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
 
 @dataclass
 class Model:
-    filter: Filter
+    filter: Filter | None  # none where it stays at its shards
     heavy: np.ndarray  # sorted hashes of frequent words
     heavy_counts: np.ndarray
     total: int  # N
@@ -163,13 +177,17 @@ class Model:
     def log_unit(self) -> float:
         return math.log10(self.total + 0.5 * (self.distinct + 1))
 
-    def score(self, t: np.ndarray, bounds: np.ndarray, one: np.ndarray, inverse: np.ndarray) -> np.ndarray:
-        """log10 probability of each row by the filter's counts; one, inverse: the distinct tokens and where they stand."""
-        c1 = self.filter.count(one)[inverse]
+    def near(self, t: np.ndarray, bounds: np.ndarray, one: np.ndarray, inverse: np.ndarray) -> np.ndarray:
+        """Scores by the filter at hand; one, inverse: the distinct tokens and where they stand."""
+        f = self.filter
+        return self.score(bounds, f.count(one)[inverse], f.count(np.array([END]))[0], f.count(pairs(t, bounds, f.shift)))
+
+    def score(self, bounds: np.ndarray, c1: np.ndarray, end: float, c2: np.ndarray) -> np.ndarray:
+        """log10 probability of each row by the filter's counts of its tokens, of the end token, and of its pairs."""
         before = np.empty_like(c1)
         before[1:] = c1[:-1]
-        before[bounds[:-1]] = self.filter.count(np.array([END]))[0]  # a start for each end
-        c2 = np.minimum(self.filter.count(pairs(t, bounds, self.filter.shift)), c1)
+        before[bounds[:-1]] = end  # a start for each end
+        c2 = np.minimum(c2, c1)
         word = (c1 + 0.5) / (self.total + 0.5 * (self.distinct + 1))
         p = np.where(before > 0, WEIGHT * np.minimum(1.0, c2 / np.maximum(before, 1)) + (1 - WEIGHT) * word, word)
         return np.add.reduceat(np.log10(p), bounds[:-1]) if len(bounds) > 1 else np.zeros(0)
@@ -185,10 +203,7 @@ def _counts(docs: DataFrame, shift: int) -> DataFrame:
             for kind, x in ((UNI, t), (PAIR, pairs(t, bounds, shift))):
                 h, n = np.unique(x, return_counts=True)
                 for s, run in _shards(h, shift):
-                    own = h[run]
-                    if kind == PAIR:  # KEPT bits below the shard's, five bytes each
-                        own = np.ascontiguousarray(((own << U(shift)) >> U(64 - KEPT)).view(np.uint8).reshape(-1, 8)[:, : KEPT // 8])
-                    rows.append((s, kind, own.tobytes(), n[run].astype(np.uint32).tobytes()))
+                    rows.append((s, kind, _packed(h[run], shift) if kind == PAIR else h[run].tobytes(), n[run].astype(np.uint32).tobytes()))
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate((pa.int32(), pa.int32(), pa.binary(), pa.binary()))], names=["shard", "kind", "a", "b"])
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -199,7 +214,7 @@ def _counts(docs: DataFrame, shift: int) -> DataFrame:
                 return
             (h1, n1), (h2, n2) = _merge(held[UNI]), _merge(held[PAIR])
             levels, h = level_of(np.concatenate([n1, n2])), np.concatenate([h1, h2])
-            bits = int(min(max(64, -(-int(levels.sum()) * BITS // 64) * 64), MOST_BITS >> shift))
+            bits = max(64, -(-int(levels.sum()) * BITS // 64) * 64)
             rows = [(shard, COUNTS, h1.tobytes(), n1.tobytes(), int(n1.sum()), len(h1)), (shard, PAIR, segment(h, levels, bits).tobytes(), None, bits, len(h2))]
             kinds = (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64(), pa.int64())
             for r in rows:
@@ -210,13 +225,7 @@ def _counts(docs: DataFrame, shift: int) -> DataFrame:
                 if s != shard:
                     yield from close()
                     shard, held, sizes = s, {UNI: [], PAIR: []}, {UNI: 0, PAIR: 0}
-                if kind == UNI:
-                    h = np.frombuffer(x, np.uint64)
-                else:
-                    wide = np.zeros((len(x) // (KEPT // 8), 8), np.uint8)
-                    wide[:, : KEPT // 8] = np.frombuffer(x, np.uint8).reshape(-1, KEPT // 8)
-                    h = wide.view(np.uint64).ravel() << U(64 - shift - KEPT)
-                    h |= U(s) << U(64 - shift) if shift else U(0)
+                h = np.frombuffer(x, np.uint64) if kind == UNI else _unpacked(x, s, shift)
                 held[kind].append((h, np.frombuffer(n, np.uint32).astype(np.int64)))
                 sizes[kind] += len(h)
                 if len(held[kind]) > 1 and sizes[kind] > 2 * len(held[kind][0][0]) + TOKENS:  # merge as it grows
@@ -230,12 +239,12 @@ def _counts(docs: DataFrame, shift: int) -> DataFrame:
 
 
 def fit(docs: DataFrame) -> tuple[Model, DataFrame, int]:
-    """(model, exact counts by shard, bits of the shard number). Learns from the rows that are not held out, all of them."""
+    """(model, exact counts and segments by shard, bits of the shard number). Learns from the rows that are not held out, all of them."""
     spark = docs.sparkSession
     shift = max(1, min(20, math.ceil(math.log2(max(2, int(spark.conf.get("spark.sql.shuffle.partitions")))))))
     made = saved(_counts(docs, shift))
     counts = made.where(F.col("kind") == COUNTS)
-    total, distinct = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).first()
+    total, distinct, room = made.agg(*[F.coalesce(F.sum(F.when(F.col("kind") == k, F.col(c))), F.lit(0)) for k, c in ((COUNTS, "n"), (COUNTS, "v"), (PAIR, "n"))]).first()
     most = max(1, HEAVY >> shift)
 
     def heaviest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -247,12 +256,90 @@ def fit(docs: DataFrame) -> tuple[Model, DataFrame, int]:
 
     heavy = [(np.frombuffer(r["a"], np.uint64), np.frombuffer(r["b"], np.int64)) for r in counts.select("a", "b").mapInArrow(heaviest, "a binary, b binary").toLocalIterator()]  # at most HEAVY words
     h, n = _merge(heavy)
+    if room > MOST_BITS:
+        return Model(None, h, n, int(total), int(distinct)), made, shift
     start, bits, words, at = np.zeros(1 << shift, np.int64), np.zeros(1 << shift, np.int64), [], 0
     for r in made.where(F.col("kind") == PAIR).select("shard", "a", "n").toLocalIterator():  # at most MOST_BITS
         start[r["shard"]], bits[r["shard"]] = at, r["n"]
         words.append(np.frombuffer(r["a"], np.uint8))
         at += 8 * len(words[-1])
-    return Model(Filter(shift, start, bits, np.concatenate(words) if words else np.zeros(0, np.uint8)), h, n, int(total), int(distinct)), counts, shift
+    return Model(Filter(shift, start, bits, np.concatenate(words) if words else np.zeros(0, np.uint8)), h, n, int(total), int(distinct)), made, shift
+
+
+def far(rows: DataFrame, model: Model, made: DataFrame, shift: int) -> DataFrame:
+    """(k1, k2, score) of each text of ``rows`` by a filter that stays at its shards.
+
+    The distinct words and pairs of a chunk of texts are asked for by shard; the levels come back in the order asked, to
+    the chunk's tokens, so that scores are those of a filter at hand.
+    """
+    names = ["chunk", "kind", "shard", "at", "a", "b", "c"]
+    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary()]
+    schema = "chunk long, kind int, shard int, at long, a binary, b binary, c binary"
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Of each chunk its row keys, ends and tokens (COUNTS), and its questions (ASK): the first's number, words, pairs."""
+        chunk = TaskContext.get().partitionId() << 32
+        for b in text_batches(batches, TOKENS * 6, ROWS):
+            t, bounds = tokens(*text_buffers(b.column("t")))
+            one, inverse = np.unique(t, return_inverse=True)
+            two = np.unique(pairs(t, bounds, shift))
+            k = np.stack([np.ascontiguousarray(b.column(c).to_numpy(zero_copy_only=False)).astype(np.int64) for c in ("k1", "k2")], axis=1)
+            out = [(chunk, COUNTS, None, len(one), k.tobytes() + bounds.astype(np.int64).tobytes(), one.tobytes(), inverse.astype(np.uint32).tobytes())]
+            out += [(chunk, ASK, s, run.start, one[run].tobytes(), None, None) for s, run in _shards(one, shift)]
+            out += [(chunk, ASK, s, len(one) + run.start, None, _packed(two[run], shift), None) for s, run in _shards(two, shift)]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], x) for i, x in enumerate(kinds)], names=names)
+            chunk += 1
+
+    def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Levels of what is asked (PAIR), a byte each."""
+        shard, f = None, Filter(shift, np.zeros(1 << shift, np.int64), np.zeros(1 << shift, np.int64), np.zeros(0, np.uint8))
+        for b in batches:
+            out = []
+            for chunk, kind, s, at, x, y, _ in zip(*[b.column(c).to_pylist() for c in names], strict=True):
+                if s != shard:
+                    if shard is not None:
+                        f.bits[shard] = 0
+                    shard = s
+                if kind == PAIR:
+                    f.words, f.bits[s] = np.frombuffer(x, np.uint8), at
+                    continue
+                out.append((chunk, PAIR, None, at, f.level(np.frombuffer(x, np.uint64) if y is None else _unpacked(y, s, shift)).astype(np.uint8).tobytes(), None, None))
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], x) for i, x in enumerate(kinds)], names=names)
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, got = None, []
+
+        def close() -> Iterator[pa.RecordBatch]:
+            if held is None:
+                return
+            e, head, one, inverse = held[0], np.frombuffer(held[1], np.int64), np.frombuffer(held[2], np.uint64), np.frombuffer(held[3], np.uint32)
+            rows_ = (len(head) - 1) // 3
+            k, bounds, t = head[: 2 * rows_].reshape(-1, 2), head[2 * rows_ :], one[inverse]
+            two, second = np.unique(pairs(t, bounds, shift), return_inverse=True)
+            levels = np.zeros(e + len(two), np.uint8)
+            for at, x in got:
+                levels[at : at + len(x)] = np.frombuffer(x, np.uint8)
+            c = _MID[levels]
+            scores = model.score(bounds, c[:e][inverse], c[int(np.searchsorted(one, END))], c[e:][second])
+            yield pa.RecordBatch.from_arrays([pa.array(k[:, 0].copy()), pa.array(k[:, 1].copy()), pa.array(scores)], names=["k1", "k2", "score"])
+
+        for b in batches:
+            for kind, at, *x in zip(*[b.column(c).to_pylist() for c in ("kind", "at", "a", "b", "c")], strict=True):
+                if kind == COUNTS:  # a chunk begins
+                    yield from close()
+                    held, got = (at, *x), []
+                else:
+                    got.append((at, x[0]))
+        yield from close()
+
+    asked = saved(rows.mapInArrow(ask, schema))
+    none = F.lit(None).cast("binary")
+    held = made.where(F.col("kind") == PAIR).select(F.lit(None).cast("long").alias("chunk"), "kind", "shard", F.col("n").alias("at"), "a", none.alias("b"), none.alias("c"))
+    told = held.union(asked.where(F.col("kind") == ASK)).repartition("shard").sortWithinPartitions("shard", "kind").mapInArrow(answer, schema)
+    # chunks are sorted so that each one's tokens come before its answers
+    order = F.when(F.col("kind") == COUNTS, 0).otherwise(1)
+    back = asked.where(F.col("kind") == COUNTS).union(told).withColumn("order", order).repartition("chunk").sortWithinPartitions("chunk", "order")
+    return back.mapInArrow(gather, "k1 long, k2 long, score double").dropDuplicates(["k1", "k2"])
 
 
 def score(docs: DataFrame) -> DataFrame:
@@ -262,7 +349,8 @@ def score(docs: DataFrame) -> DataFrame:
     training row. Words are named by 64-bit hashes in both scores.
     """
     spark = docs.sparkSession
-    model, counts, shift = fit(docs)
+    model, made, shift = fit(docs)
+    counts = made.where(F.col("kind") == COUNTS)
     shared = spark.sparkContext.broadcast(model)
     id_type = docs.schema["doc_id"].dataType.simpleString()
     rows = docs.select("doc_id", is_held_out(F.col("doc_id")).alias("held_out"), F.xxhash64("text").alias("k1"), F.xxhash64(F.lit("text"), F.col("text")).alias("k2"), F.col("text").alias("t"))
@@ -282,8 +370,8 @@ def score(docs: DataFrame) -> DataFrame:
             logs = np.where(frequent, np.log10((m.heavy_counts[own] if len(m.heavy) else np.zeros(len(one))) + 0.5), 0.0)[inverse]
             base, n_known = np.add.reduceat(logs, bounds[:-1]), np.add.reduceat(known.astype(np.int64), bounds[:-1])
             none = pa.nulls(b.num_rows, pa.binary())
-            cols = [n, n_known, base, m.score(t, bounds, one, inverse)]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), b.column("k1"), b.column("k2"), *[pa.array(c, k) for c, k in zip(cols, kinds[2:6], strict=True)], pa.nulls(b.num_rows, pa.int32()), none, none], names=names)
+            cols = [n, n_known, base, pa.nulls(b.num_rows, pa.float64()) if m.filter is None else m.near(t, bounds, one, inverse)]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), b.column("k1"), b.column("k2"), *[c if isinstance(c, pa.Array) else pa.array(c, k) for c, k in zip(cols, kinds[2:6], strict=True)], pa.nulls(b.num_rows, pa.int32()), none, none], names=names)
             # what the frequent words leave, asked for by shard: (row, word) each
             rare, of = t[~known], np.repeat(np.arange(len(n), dtype=np.uint32), n)[~known]
             by = np.argsort(rare, kind="stable")
@@ -320,6 +408,8 @@ def score(docs: DataFrame) -> DataFrame:
     asked = scored.where("shard is not null").select("shard", F.lit(ASK).alias("kind"), F.col("rows").alias("a"), F.col("words").alias("b"))
     both = counts.select("shard", "kind", "a", "b").union(asked).repartition("shard").sortWithinPartitions("shard", "kind")
     own = scored.where("shard is null")
+    if model.filter is None:
+        own = own.drop("score").join(far(rows.select("k1", "k2", "t"), replace(model, heavy=np.zeros(0, np.uint64), heavy_counts=np.zeros(0, np.int64)), made, shift), ["k1", "k2"])
     # each copy of a text asked for itself
     copies = own.groupBy("k1", "k2").agg(F.count("*").alias("copies"))
     answered = both.mapInArrow(answer, "k1 long, k2 long, s double, c long").groupBy("k1", "k2").agg(F.sum("s").alias("s"), F.sum("c").alias("c"))

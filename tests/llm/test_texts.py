@@ -317,6 +317,21 @@ def test_filter_levels_have_no_false_negatives():
     assert (absent > 0).mean() < 0.06
 
 
+def test_filter_beyond_what_is_broadcast_keeps_the_scores(docs, monkeypatch):
+    rng = random.Random(21)
+    rows = [(i, " ".join(f"w{int(rng.paretovariate(0.7)) % 900}" for _ in range(rng.randint(0, 60)))) for i in range(300)] + [(300, None), (301, ""), (7, "w1 w2"), (7, "w1 w2")]
+    monkeypatch.setattr(bloom_lm, "ROWS", 40)
+    near = sorted(tuple(r) for r in bloom_lm.score(docs(rows)).collect())
+    monkeypatch.setattr(bloom_lm, "MOST_BITS", 1 << 10)
+    far = sorted(tuple(r) for r in bloom_lm.score(docs(rows)).collect())
+    assert len(near) == len(rows) and near == far
+
+
+def test_full_filter_has_a_count():
+    f = bloom_lm.Filter(1, np.array([0, 0]), np.array([64, 64]), np.full(8, 255, np.uint8))
+    assert f.count(common.mix(np.arange(10, dtype=np.uint64))).max() == bloom_lm._MID[-1]
+
+
 def test_contexts_without_room_on_either_side():
     rng = np.random.default_rng(3)
     m, width = substrings.FEW + 10, substrings.WINDOW - 1
