@@ -1,12 +1,13 @@
 """Signature rules of the license scan: one line a license, from which its name, tag and address rules follow.
 
-NAMES: label, pattern of the license's name, a literal that each match of the pattern holds (lower case). In patterns a
+NAMES: label, pattern of the license's name, words that each match of the pattern holds (lower case). In patterns a
 space stands for any run of white space and comment marks; all are matched without regard to case.
 TAGS: label, identifiers used in ``SPDX-License-Identifier`` lines and in short notices. URLS: label, address patterns.
 """
 
 from __future__ import annotations
 
+import re
 from typing import NamedTuple
 
 V = r"(?:,? v(?:ersion |\.? ?)?)"
@@ -42,7 +43,7 @@ NAMES = [
     ("cpal-1.0", r"\bcommon public attribution licen[cs]e\b", "common public"), ("ipl-1.0", r"\bibm public licen[cs]e\b", "ibm public"), ("artistic-1.0", rf"\bartistic licen[cs]e{V}1(?:\.0)?\b", "artistic"),
     ("artistic-2.0", rf"\bartistic licen[cs]e{V}2(?:\.0)?\b", "artistic"), ("artistic", r"\bartistic licen[cs]e\b", "artistic"), ("bsl-1.0", r"\bboost software licen[cs]e\b", "boost"), ("busl-1.1", r"\bbusiness source licen[cs]e\b", "business source"),
     ("zlib", r"\bzlib(?:/libpng)? licen[cs]e\b", "zlib"), ("libpng", r"\blibpng licen[cs]e\b", "libpng"), ("unlicense", r"\bthe unlicen[cs]e\b", "unlicen"), ("unlicense", r"free and unencumbered software released into the public domain", "public domain"),
-    ("wtfpl", r"\bdo what the f\S* you want to public licen[cs]e\b", "do what the"), ("wtfpl", r"\bwtfpl\b", "wtfpl"), ("cc0-1.0", r"\b(?:cc0|creative commons zero)(?: 1\.0)?(?: universal)?(?: licen[cs]e)?\b", "cc"), ("cc0-1.0", r"\bcreative commons zero\b", "creative commons"),
+    ("wtfpl", r"\bdo what the f\S* you want to public licen[cs]e\b", "do what the want to public"), ("wtfpl", r"\bwtfpl\b", "wtfpl"), ("cc0-1.0", r"\bcc0(?: 1\.0)?(?: universal)?(?: licen[cs]e)?\b", "cc0"), ("cc0-1.0", r"\bcreative commons zero(?: 1\.0)?(?: universal)?(?: licen[cs]e)?\b", "creative commons zero"),
     ("cc-by", r"\bcreative commons attribution(?: \d\.\d)?(?: international)? licen[cs]e\b", "creative commons"), ("cc-by-sa", r"\bcreative commons attribution[- ]share-?alike\b", "creative commons"), ("cc-by-nc", r"\bcreative commons attribution[- ]non-?commercial\b", "creative commons"),
     ("cc-by-nd", r"\bcreative commons attribution[- ]no-?deriv\w*\b", "creative commons"), ("cc-by-nc-sa", r"\bcreative commons attribution[- ]non-?commercial[- ]share-?alike\b", "creative commons"), ("cc-by-nc-nd", r"\bcreative commons attribution[- ]non-?commercial[- ]no-?deriv\w*\b", "creative commons"),
     ("cc", r"\bcreative commons(?: public)? licen[cs]e\b", "creative commons"), ("openssl", r"\bopenssl licen[cs]e\b", "openssl"), ("python-2.0", r"\bpython(?: software foundation)? licen[cs]e\b", "python"), ("php-3.01", r"\bphp licen[cs]e\b", "php"),
@@ -74,18 +75,26 @@ URLS = [
     ("cc0-1.0", r"creativecommons\.org/publicdomain/zero/1\.0"), ("cc-by", r"creativecommons\.org/licen[cs]es/by/\d\.\d"), ("cc-by-sa", r"creativecommons\.org/licen[cs]es/by-sa/\d\.\d"), ("cc-by-nc", r"creativecommons\.org/licen[cs]es/by-nc/\d\.\d"),
     ("cc-by-nd", r"creativecommons\.org/licen[cs]es/by-nd/\d\.\d"), ("cc-by-nc-sa", r"creativecommons\.org/licen[cs]es/by-nc-sa/\d\.\d"), ("cc-by-nc-nd", r"creativecommons\.org/licen[cs]es/by-nc-nd/\d\.\d"), ("bsl-1.0", r"boost\.org/LICENSE_1_0"), ("unlicense", r"unlicen[cs]e\.org"),
 ]
-#: Every rule's matches hold one of these (lower case); a text without any of them is not looked at again.
-GATES = ("licen", "license", "spdx", "public domain", "permission", "redistribution", "rights reserved", "creative", "proprietary", "gpl", "bsd", "cc0", "cc by", "cc-by", "wtfpl", "same terms", "not evil", "open", "under", "mozilla.org", "eclipse.org", "no attribution")
+#: Every rule's matches hold the words of one of these (lower case); a text without any of them is not looked at again.
+GATES = ("licen", "license", "spdx", "public domain", "permission", "redistribution", "rights reserved", "creative", "proprietary", "gpl", "bsd", "cc0", "cc-by", "wtfpl", "same terms", "not evil", "open", "under", "mozilla.org", "eclipse.org", "no attribution")
 GAP = r"(?:[\\s*#/;-]+)"
 
 
 def _spaced(name: str) -> str:
     """Spaces of a name as any run of white space and comment marks; commas as optional."""
-    for a, b in (("[- ]", r"[-\s]"), (r"[\w ]", r"[\w\s]"), (" ?", r"[\s*#/;]*"), (", ", r",?[\s*#/;]+"), (" ", r"[\s*#/;]+")):
+    for a, b in (("[- ]", r"[-\s*#/;]+"), (r"[\w ]", r"[\w\s*#/;]"), (" ?", r"[\s*#/;]*"), (", ", r",?[\s*#/;]+"), (" ", r"[\s*#/;]+")):
         name = name.replace(a, b)
     return name
 
 
+def _needs_license(name: str) -> bool:
+    """Whether the word stands outside all groups, so that each match holds it."""
+    before = ""
+    while before != name:
+        before, name = name, re.sub(r"\(\?:[^()]*\)", "", name)
+    return "licen[cs]e" in name
+
+
 def rules() -> list[Rule]:
     """All rules in order. Priority: 4 tag line, 3 address or versioned name, 2 name, 1 generic notice."""
     out: list[Rule] = []
@@ -101,5 +110,5 @@ def rules() -> list[Rule]:
         add(label, {"mit": "opensource.org", "unlicense": "unlicen"}.get(label, url.replace("\\", "").split("/")[0]), url, 3, 0.95)
     for label, name, keyword in NAMES:
         generic = label in ("generic", "proprietary", "public-domain")
-        add(label, keyword, _spaced(name), 1 if label == "generic" else 3 if V in name else 2, 0.3 if label == "generic" else 0.5 if generic else 0.9)
+        add(label, f"{keyword} licen" if _needs_license(name) and "licen" not in keyword else keyword, _spaced(name), 1 if label == "generic" else 3 if V in name else 2, 0.3 if label == "generic" else 0.5 if generic else 0.9)
     return out

@@ -1,12 +1,14 @@
 """License scan with DataFrame functions only: ordered signature rules behind a keyword prefilter.
 
-A text is first tested for a few gate words, then for the rules' keywords; only (text, rule) pairs whose keyword occurs
-are matched, through a broadcast join with the rule table (its size is fixed by the code). A detection is dropped when it
+A text is first tested for a few gate words, then for the rules' keywords, word by word, as what stands between words may be
+any white space or comment marks; only (text, rule) pairs whose keyword occurs are matched, through a broadcast join with the rule table (its size is fixed by the code). A detection is dropped when it
 lies inside one of higher priority, or of the same priority that starts no later and ends no earlier (ties: the earlier rule).
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -24,19 +26,31 @@ RAW_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 LEVELS = (1, 2, 3, 4)
 
 
+def _words(keywords: Iterable[str]) -> list[tuple[str, list[str]]]:
+    return [(k, re.split("[ ,]+", k)) for k in sorted(set(keywords))]
+
+
+def gated(low: Column) -> Column:
+    """Whether a lowered text holds all words of some gate."""
+    # a lambda binds the lowered text, which a plain condition would make anew for each gate
+    return F.exists(F.array(low), lambda x: reduce(lambda a, b: a | b, [reduce(lambda a, b: a & b, [x.contains(w) for w in ws]) for _, ws in _words(GATES)]))
+
+
+def held(low: Column, keywords: Iterable[str]) -> Column:
+    """The keywords of which a lowered text holds all words."""
+    table = F.array(*[F.struct(F.lit(k).alias("k"), F.array(*map(F.lit, ws)).alias("w")) for k, ws in _words(keywords)])
+    return F.transform(F.filter(table, lambda x: F.forall(x["w"], lambda w: low.contains(w))), lambda x: x["k"])
+
+
 def detect(docs: DataFrame) -> DataFrame:
     """(k1, k2, rule, label, priority, confidence, s, e): the detections that stay, of each distinct row."""
     spark = docs.sparkSession
     k1, k2 = key_columns(F.col("doc_id"), F.col("text"))
     low = F.lower("text")
-    # a lambda binds the lowered text, which a plain condition would make anew for each gate
-    gate = F.exists(F.array(low), lambda x: reduce(lambda a, b: a | b, [x.contains(g) for g in GATES]))
-    gated = docs.where(gate).select(k1.alias("k1"), k2.alias("k2"), F.col("text"), low.alias("low"))
+    passed = docs.where(gated(low)).select(k1.alias("k1"), k2.alias("k2"), F.col("text"), low.alias("low"))
     table = rules()
-    words = sorted({r.keyword for r in table})
-    held = F.filter(F.array(*map(F.lit, words)), lambda k: F.col("low").contains(k))
     ruleset = F.broadcast(spark.createDataFrame(table, "rule int, label string, keyword string, pattern string, priority int, confidence double"))
-    pairs = gated.select("k1", "k2", "text", F.explode(held).alias("keyword")).join(ruleset, "keyword")
+    pairs = passed.select("k1", "k2", "text", F.explode(held(F.col("low"), [r.keyword for r in table])).alias("keyword")).join(ruleset, "keyword")
     found = pairs.select("k1", "k2", "rule", "label", "priority", "confidence", F.explode(places(F.col("text"), F.col("pattern"))).alias("p"))
     found = found.select("k1", "k2", "rule", "label", "priority", "confidence", "p.s", "p.e").dropDuplicates(["k1", "k2", "rule", "s"])
     before = Window.partitionBy("k1", "k2").orderBy("s", F.desc("e"), F.desc("priority"), "rule").rowsBetween(Window.unboundedPreceding, -1)

@@ -116,3 +116,60 @@ def test_rules_are_many_and_gated():
     for label, text in texts.items():
         hit = [r for r in table if r.label == label and re.search(r.pattern, text)]
         assert hit and all(r.keyword in text.lower() for r in hit) and any(g in text.lower() for g in GATES)
+
+
+def samples(pattern):
+    """Texts of a name's pattern: each branch, optional parts left out, and with them."""
+    from re import _constants as c
+    from re import _parser
+
+    def texts(parsed, full):
+        out = [""]
+        for op, arg in parsed:
+            if op is c.LITERAL:
+                more = [chr(arg)]
+            elif op is c.IN:
+                kind, x = arg[-1] if arg[-1][0] is c.LITERAL else arg[0]
+                more = [chr(x) if kind is c.LITERAL else chr(x[0]) if kind is c.RANGE else "1" if x is c.CATEGORY_DIGIT else "a"]
+            elif op is c.BRANCH:
+                more = [t for b in arg[1] for t in texts(b, full)]
+            elif op is c.SUBPATTERN:
+                more = texts(arg[-1], full)
+            elif op is c.MAX_REPEAT:
+                more = [t * max(arg[0], min(arg[1], int(full))) for t in texts(arg[2], full)]
+            else:
+                more = [""]
+            out = [a + b for a in out for b in dict.fromkeys(more)]
+        return out
+
+    return list(dict.fromkeys(t.replace("_", " ") for full in (False, True) for t in texts(_parser.parse(pattern), full)))
+
+
+def test_license_prefilter_passes_wrapped_names(spark):
+    from pyspark.sql import functions as F
+
+    from structrank.llm import license_rules, licenses
+
+    names = license_rules.rules()[-len(license_rules.NAMES) :]
+    rows = []
+    for rule, (_, name, _) in zip(names, license_rules.NAMES, strict=True):
+        for t in samples(name):
+            if re.search(rule.pattern, t):
+                for gap in (" ", "  ", "\n * ", " //\n# "):
+                    assert re.search(rule.pattern, t.replace(" ", gap)), (name, t, gap)
+                    rows.append((rule.id, rule.keyword, t.replace(" ", gap)))
+    assert {r[0] for r in rows} == {r.id for r in names}
+    low = F.lower("t")
+    tested = spark.createDataFrame(rows, "rule int, keyword string, t string").select("rule", "t", licenses.gated(low).alias("g"), F.array_contains(licenses.held(low, [r.keyword for r in names]), F.col("keyword")).alias("k"))
+    assert tested.where("not g or not k").collect() == []
+
+
+def test_license_names_in_comment_blocks(docs):
+    from structrank.llm import licenses
+
+    rows = [
+        (1, "/* under the terms of the GNU General\n * Public License, version 2\n */"), (2, "Creative\nCommons Attribution license"), (3, "used for\n# nothing; All  rights\n# reserved"),
+        (4, "The Software shall be used for Good,\n// not\n// Evil"), (5, "European\n * Union\n * Public\n * Licence v1.2"),
+    ]
+    got = {r["doc_id"]: r["labels"].split(",") for r in licenses.report(docs(rows)).collect()}
+    assert [w in got[i] for i, w in ((1, "gpl-2.0"), (2, "cc-by"), (3, "proprietary"), (4, "json"), (5, "eupl-1.2"))] == [True] * 5
