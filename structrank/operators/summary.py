@@ -295,3 +295,14 @@ def subtract(filters: DataFrame, vals: DataFrame, gone: Index) -> tuple[DataFram
     return f.select("owner", "level", "bucket", "bit", "cnt"), v.select("owner", "level", "bucket", (F.col("sum_freq") / F.col("n_paths")).alias("val"), "n_paths", "sum_freq")
 
 
+def replaced(filters: DataFrame, vals: DataFrame, gone: Index, came: Index, owners: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Counting filters and values of groups once summaries of their members are taken out (``gone``, as they were merged) and
+    others put in (``came``); owners(owner, to) tells the groups."""
+    (f1, v1), (f2, v2) = merge_weighted(gone, owners), merge_weighted(came, owners)
+    f = filters.select("owner", "level", "bucket", "bit", "cnt").union(f1.select("owner", "level", "bucket", "bit", -F.col("cnt"))).union(f2.select("owner", "level", "bucket", "bit", "cnt"))
+    v = vals.select("owner", "level", "bucket", "n_paths", "sum_freq").union(v1.select("owner", "level", "bucket", -F.col("n_paths"), -F.col("sum_freq"))).union(v2.select("owner", "level", "bucket", "n_paths", "sum_freq"))
+    f = f.groupBy("owner", "level", "bucket", "bit").agg(F.sum("cnt").alias("cnt")).where("cnt > 0")
+    v = v.groupBy("owner", "level", "bucket").agg(F.sum("n_paths").alias("n_paths"), F.sum("sum_freq").alias("sum_freq")).where("n_paths > 0")
+    return f, v.select("owner", "level", "bucket", (F.col("sum_freq") / F.col("n_paths")).alias("val"), "n_paths", "sum_freq")
+
+

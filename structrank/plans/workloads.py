@@ -266,15 +266,19 @@ def w_influence_k(spark: SparkSession, sf_dir: str, within: int = 2) -> DataFram
     return out
 
 
-def changed(spark: SparkSession, sf_dir: str, doc_paths: DataFrame, updates: int) -> DataFrame:
-    """The collection after ``updates`` updates: documents whose number divides by 3 (the first of them by hash) get the tree of the
-    next number in their category."""
+def drawn_updates(doc_paths: DataFrame, updates: int) -> DataFrame:
+    """(doc_key, next): documents whose number divides by 3 (the first of them by hash), and the next number in their category."""
     docs = doc_paths.select("doc_key", "category", "ord").distinct()
     from pyspark.sql import Window
 
     w = Window.partitionBy("category").orderBy("ord")
     nxt = docs.withColumn("next", F.lead("doc_key").over(w)).where("ord % 3 = 0 and next is not null")
-    chosen = nxt.orderBy(P.hash31(F.col("doc_key")), "doc_key").limit(updates).select("doc_key", "next")
+    return nxt.orderBy(P.hash31(F.col("doc_key")), "doc_key").limit(updates).select("doc_key", "next")
+
+
+def changed(spark: SparkSession, sf_dir: str, doc_paths: DataFrame, updates: int) -> DataFrame:
+    """The collection after ``updates`` updates: documents get the tree of the next number in their category."""
+    chosen = drawn_updates(doc_paths, updates)
     new = chosen.join(doc_paths.select(F.col("doc_key").alias("next"), "category", "ord", "path", "freq"), "next").select("doc_key", "category", "ord", "path", "freq")
     return doc_paths.join(chosen, "doc_key", "left_anti").unionByName(new)
 
@@ -282,14 +286,24 @@ def changed(spark: SparkSession, sf_dir: str, doc_paths: DataFrame, updates: int
 def w_updates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Recall of clusters kept up by subtracting and adding summaries, against clusters built anew, as updates grow.
 
-    Placement stays with the maintained index; the rebuilt one deals documents out again by affinity to the categories' clusters.
+    The maintained clusters are merged from documents' summaries; an update takes the document's old summary out of its
+    cluster and merges the new one in, in place. The rebuilt ones deal documents out again by affinity to the categories'
+    clusters, and are made from their paths.
     """
     s, out = Setup(spark, sf_dir), None
     home = C.by_category(C.documents(s.paths), 8).select("doc_key", F.concat(F.lit("clust/08/"), "owner").alias("owner"))
-    base = s.index(home)
+    base, to = s.index(home), home.select(F.col("doc_key").alias("owner"), F.col("owner").alias("to"))
+    docs = C.document_index(s.paths, s.cfg)
+    docs = replace(docs, filters=saved(docs.filters), vals=saved(docs.vals))
+    merged = [saved(x) for x in S.merge_weighted(docs, to)]
     for n in (0, 5, 10, 20):
         now = changed(spark, sf_dir, s.paths, n)
-        kept = C.cluster_index(now, home, s.cfg)
+        those = saved(drawn_updates(s.paths, n).select(F.col("doc_key").alias("owner")), 1)
+        new = C.document_index(now.join(those.withColumnRenamed("owner", "doc_key"), "doc_key", "left_semi"), s.cfg)
+        gone = replace(docs, filters=docs.filters.join(those, "owner", "left_semi"), vals=docs.vals.join(those, "owner", "left_semi"))
+        counts = S.path_counts(now, home, s.cfg.levels)
+        totals = counts.where("level = 0").groupBy("owner").agg(F.sum("freq").alias("total"))
+        kept = S.Index(docs.kind, s.cfg, *[saved(x) for x in S.replaced(*merged, gone, new, to)], counts, totals)
         again = C.nearest(C.document_index(now, s.cfg), base).select("doc_key", "owner")
         rebuilt = C.cluster_index(now, again, s.cfg)
         got, truth = T.merge(s.lists(kept), s.k), T.merge(s.lists(rebuilt), s.k)

@@ -117,6 +117,31 @@ def test_weighted_merge_does_not_depend_on_order_and_can_be_undone(spark):
     assert key(v2, ["level", "bucket", "val"]) == key(only("x").vals, ["level", "bucket", "val"])
 
 
+def test_updates_replace_summaries_of_their_own_cluster(spark):
+    rows = counts(spark, owner="x").union(counts(spark, {"a": 7, "z": 9}, "y")).union(counts(spark, {"a": 3}, "u"))
+    after = counts(spark, owner="x").union(counts(spark, {"a": 5, "q": 2}, "y")).union(counts(spark, {"a": 3}, "u"))
+    old, new = S.build(rows, CFG), S.build(after, CFG)
+    to = spark.createDataFrame([("x", "m"), ("y", "m"), ("u", "n")], "owner string, to string")
+    only = lambda i, o: S.Index(i.kind, i.cfg, i.filters.where(F.col("owner") == o), i.vals.where(F.col("owner") == o), i.counts, i.totals)
+    got, want = S.replaced(*S.merge_weighted(old, to), only(old, "y"), only(new, "y"), to), S.merge_weighted(new, to)
+    for a, b in zip(got, want, strict=True):
+        assert sorted(tuple(r) for r in a.collect()) == sorted(tuple(r) for r in b.select(*a.columns).collect())
+
+
+def test_update_experiment_maintains_summaries(spark, monkeypatch):
+    from structrank.plans import workloads
+
+    class Reached(Exception):
+        pass
+
+    def replaced(filters, vals, gone, came, owners):
+        raise Reached
+
+    monkeypatch.setattr(S, "replaced", replaced)
+    with pytest.raises(Reached):
+        workloads.w_updates(spark, "/root/testdata/sf0.001")
+
+
 def lists(spark, named):
     return spark.createDataFrame([("q", o, i + 1, u) for o, us in named.items() for i, u in enumerate(us)], "query_id string, owner string, pos int, units int")
 
