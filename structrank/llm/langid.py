@@ -21,6 +21,9 @@ ORDERS = (1, 2, 3)
 #: Start positions handled at once; longer texts are cut into overlapping segments that lose no n-gram.
 SEGMENT = 1 << 17
 UNKNOWN = "und"
+#: A language's floor is so far below what its n-grams give on average, in deviations of one; a text's n-grams, which are few
+#: and not independent, get so much more room over the root of their number.
+BELOW, SPREAD = 2.0, 8.0
 _LETTER: np.ndarray | None = None
 
 
@@ -95,6 +98,28 @@ class Model:
     prior: np.ndarray
     bits: int
     evidence: int
+    floor: np.ndarray  # familiarity below which a text is strange to each language
+
+    def strange(self, texts: list[str | None], names: list[str]) -> np.ndarray:
+        """Whether the n-grams of the highest order of each text are rarer in its language than those of labelled texts."""
+        fit_, n = self.familiarity(texts, names)
+        floor = np.array([self.floor[self.langs.index(x)] if x in self.langs else 0.0 for x in names])
+        return fit_ < floor - SPREAD / np.sqrt(np.maximum(n, 1))
+
+    def familiarity(self, texts: list[str | None], names: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Mean log probability, in the named language, of each text's n-grams of the highest order, and their number."""
+        place = {x: i for i, x in enumerate(self.langs)}
+        of = np.array([place.get(x, -1) for x in names], np.int64)
+        total, count, o = np.zeros(len(texts)), np.zeros(len(texts)), ORDERS[-1]
+        for cat, marks in _segments([t if k >= 0 else None for t, k in zip(texts, of, strict=True)]):
+            rows, a, b = _starts(marks, o)
+            if not len(rows):
+                continue
+            got = self.logp[(o - ORDERS[0] << self.bits) + _buckets(cat, o, self.bits)[_span_index(a, b)], np.repeat(of[rows], b - a)]
+            first = np.concatenate([[0], np.cumsum(b - a)[:-1]])
+            np.add.at(total, rows, np.add.reduceat(got, first, dtype=np.float64))
+            np.add.at(count, rows, b - a)
+        return total / np.maximum(count, 1), count
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         names, scores = [UNKNOWN] * len(texts), [0.0] * len(texts)
@@ -158,7 +183,11 @@ def fit(docs: DataFrame, bits: int = 15, max_train: int = 200_000, max_langs: in
     m = counts.reshape(len(langs), len(ORDERS), 1 << bits) if langs else counts.reshape(0, len(ORDERS), 1 << bits)
     p = np.log(m + alpha) - np.log((m + alpha).sum(axis=2, keepdims=True))
     prior = np.log(np.array([by[x] for x in langs]) / max(1, n)) if langs else np.zeros(0)
-    return Model(langs, np.ascontiguousarray(p.reshape(len(langs), width).T.astype(np.float32)), prior, bits, evidence)
+    # mean and deviation of an n-gram's log probability under its own language
+    own = p[:, -1]
+    mean = (np.exp(own) * own).sum(axis=1)
+    floor = mean - BELOW * np.sqrt((np.exp(own) * (own - mean[:, None]) ** 2).sum(axis=1))
+    return Model(langs, np.ascontiguousarray(p.reshape(len(langs), width).T.astype(np.float32)), prior, bits, evidence, floor)
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
@@ -175,12 +204,15 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
 
 def keep(docs: DataFrame, model: Model, least: float = 0.25, allowed: tuple[str, ...] | None = None) -> DataFrame:
-    """The rows of ``docs`` whose language is known with a score of ``least`` or more (and among ``allowed``), all columns as they are."""
+    """The rows of ``docs`` whose language is known with a score of ``least`` or more (and among ``allowed``), and whose n-grams are
+    not strange to it, all columns as they are. The score alone can not be under 1 / languages."""
     shared, flag = docs.sparkSession.sparkContext.broadcast(model), fresh(docs, "__kept")
 
     @F.arrow_udf("boolean")
     def ok(texts: pa.Array) -> pa.Array:
-        names, scores = shared.value.predict(texts.to_pylist())
-        return pa.array([n != UNKNOWN and s >= least and (allowed is None or n in allowed) for n, s in zip(names, scores, strict=True)], pa.bool_())
+        texts = texts.to_pylist()
+        names, scores = shared.value.predict(texts)
+        odd = shared.value.strange(texts, names)
+        return pa.array([bool(n != UNKNOWN and s >= least and (allowed is None or n in allowed) and not x) for n, s, x in zip(names, scores, odd, strict=True)], pa.bool_())
 
     return docs.withColumn(flag, ok(F.col("text"))).where(F.col(flag)).drop(flag)

@@ -305,6 +305,15 @@ def test_language_model_base_and_filter(docs):
     assert bloom_lm.score(docs([])).count() == 0
 
 
+def test_language_keep_drops_gibberish_and_foreign_scripts(spark):
+    rows = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    model, rng = langid.fit(rows), random.Random(1)
+    odd = ["".join(rng.choice("bcdfghjklmnpqrstvwxzaeiou     ") for _ in range(300)), "xqzj wvkp " * 30, "съешь же ещё этих мягких французских булок " * 4, "色は匂へど散りぬるを我が世誰ぞ常ならむ" * 8]
+    assert langid.keep(spark.createDataFrame([(t,) for t in odd], "text string"), model).count() == 0
+    clean = rows.where(langid.is_held_out(rows.doc_id) & rows.text.rlike("[A-Za-z]"))
+    assert clean.count() > 0 and langid.keep(clean, model).count() == clean.count()
+
+
 def test_filter_levels_have_no_false_negatives():
     h = common.mix(np.arange(5000, dtype=np.uint64))
     counts = np.random.default_rng(1).integers(1, 500, 5000)
