@@ -9,9 +9,11 @@ strings hold it at the same place. So it is enough to sort the suffixes that beg
 3. In a bucket, suffixes of one gram are sorted by multikey quicksort (8 bytes a character) and compared with their
    neighbours; the same is done with the bytes before the anchor, read backwards. For each anchor that gives the first and
    the last repeated string around it, and what those two and all between them cover is one run of bytes.
-4. A gram with more than ``CROWD`` different contexts is not held in memory: its strings are counted by their hashes.
+4. A gram of more than about ``CROWD`` different contexts is not held in memory: they are dealt over many tasks, and their
+   strings are counted by their hashes.
 
-Runs go back to their rows; only rows that may have one are shuffled with their text.
+Runs go back to their rows, those of a context with many places by salted keys; only rows that may have a run are shuffled with
+their text.
 """
 
 from __future__ import annotations
@@ -29,9 +31,12 @@ from structrank.llm.common import BLOCK, U, as_long, bloom, mix, saved, text_bat
 LONG = 400
 GRAM = 80
 WINDOW = LONG - GRAM + 1
-#: Contexts of one gram that are compared in memory, and those compared each with each.
+#: Contexts of one gram that are compared in memory, about, and those compared each with each.
 CROWD, FEW = 100_000, 24
-BUCKETS = 256
+#: Suffixes in a bucket, about, and the most splitters; buckets that crowded grams are dealt over.
+BUCKET, MOST_CUTS, DEALT = 20_000, 1 << 14, 1 << 10
+#: Places of one context beyond which its key is salted, and the salts.
+HOT, SALTS = 2_000, 64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _powers: tuple[np.ndarray, np.ndarray] | None = None
 
@@ -199,7 +204,20 @@ def repeated(docs: DataFrame) -> DataFrame:
 
     many = saved(text.select("t").mapInArrow(count, "g long, lead long, n long").groupBy("g").agg(F.min("lead").alias("lead"), F.sum("n").alias("n")).where("n > 1"))
     flt = spark.sparkContext.broadcast(bloom(many.select("g")))
-    cuts = many.agg(F.percentile_approx("lead", [k / BUCKETS for k in range(1, BUCKETS)], F.lit(10_000)).alias("c")).first()["c"]
+    crowds = many.where(F.col("n") > CROWD).select("g")
+    if crowds.limit(1).count():  # frequent grams: how many different contexts they have (a matter of cost, so about will do)
+        may = spark.sparkContext.broadcast(bloom(crowds))
+
+        def names(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in text_batches(batches):
+                own = np.array(list({(g, c1) for _, _, g, c1, *_ in _contexts(*text_buffers(b.column("t")), may.value)}), np.int64).reshape(-1, 2)
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(own[:, i])) for i in (0, 1)], names=["g", "c1"])
+
+        crowds = text.select("t").mapInArrow(names, "g long, c1 long").groupBy("g").agg(F.approx_count_distinct("c1").alias("k")).where(F.col("k") > CROWD).select("g")
+    crowded = spark.sparkContext.broadcast(bloom(crowds))
+    kept = many.agg(F.sum("n")).first()[0] or 0
+    buckets = max(1, min(MOST_CUTS, kept // BUCKET))
+    cuts = many.agg(F.percentile_approx("lead", [k / buckets for k in range(1, buckets)], F.lit(max(10_000, 10 * buckets))).alias("c")).first()["c"] if buckets > 1 else []
     splitters = np.unique(np.array(cuts or [], np.int64))
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -209,32 +227,26 @@ def repeated(docs: DataFrame) -> DataFrame:
                 own = held.setdefault((g, c1, c2), [0, left, right])
                 own[0] += 1
             lead = np.array([int.from_bytes(v[2][:8], "big") ^ (1 << 63) for v in held.values()], np.uint64).view(np.int64)
-            bucket = np.searchsorted(splitters, lead, "right")
-            cols = [pa.array([k[i] for k in held], pa.int64()) for i in range(3)]
+            keys = np.array(list(held), np.int64).reshape(-1, 3)
+            # a crowded gram's contexts need not meet: they are dealt out by name, into buckets below zero
+            bucket = np.where(crowded.value.contains(np.ascontiguousarray(keys[:, 0])), -1 - (keys[:, 1] & (DEALT - 1)), np.searchsorted(splitters, lead, "right"))
+            cols = [pa.array(np.ascontiguousarray(keys[:, i])) for i in range(3)]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(bucket.astype(np.int32)), pa.array([v[0] for v in held.values()], pa.int64()), *[pa.array([v[i] for v in held.values()], pa.binary()) for i in (1, 2)]], names=["g", "c1", "c2", "bucket", "n", "left", "right"])
 
     schema = "g long, c1 long, c2 long, bucket int, n long, left binary, right binary"
     merged = text.select("t").mapInArrow(contexts, schema).groupBy("bucket", "g", "c1", "c2").agg(F.sum("n").alias("n"), F.first("left").alias("left"), F.first("right").alias("right"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out: list[tuple] = []  # (c1, c2, lo, hi, hash, hash): a hash where the string is to be counted, at lo = hi
-        gram, own, crowd = None, [], False
-
-        def strings(rows: list[tuple]) -> None:
-            for c1, c2, n, left, right in rows:
-                whole = left + right
-                for at in range(max(0, LONG - len(right)), len(left) + 1):
-                    if n > 1:
-                        out.append((c1, c2, at, at, None, None))
-                    d = hashlib.blake2b(whole[len(left) - at : len(left) - at + LONG], digest_size=16).digest()
-                    out.append((c1, c2, at, at, int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True)))
+        out: list[tuple] = []  # (c1, c2, n, lo, hi, hash, hash): a hash where the string is to be counted, at lo = hi
+        gram, own = None, []
+
+        def strings(c1: int, c2: int, n: int, left: bytes, right: bytes) -> None:
+            whole = left + right
+            for at in range(max(0, LONG - len(right)), len(left) + 1):
+                d = hashlib.blake2b(whole[len(left) - at : len(left) - at + LONG], digest_size=16).digest()
+                out.append((c1, c2, n, at, at, int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True)))
 
         def close() -> None:
-            if not own:
-                return
-            for c1, c2, n, left, right in own:  # copies of the whole context repeat all of its strings
-                if n > 1 and len(left) + len(right) >= LONG:
-                    out.append((c1, c2, max(0, LONG - len(right)), len(left), None, None))
             if len(own) > 1:
                 m = len(own)
                 nl, nr = np.array([len(x[3]) for x in own]), np.array([len(x[4]) for x in own])
@@ -242,50 +254,56 @@ def repeated(docs: DataFrame) -> DataFrame:
                 right = np.frombuffer(b"".join(x[4].ljust(LONG, b"\0") for x in own), np.uint8).reshape(m, LONG)
                 lo, hi = reach(left, right, nl, nr)
                 for i in np.flatnonzero(lo <= hi).tolist():
-                    out.append((own[i][0], own[i][1], int(lo[i]), int(hi[i]), None, None))
+                    out.append((*own[i][:3], int(lo[i]), int(hi[i]), None, None))
 
         def flush() -> Iterator[pa.RecordBatch]:
-            kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate(kinds)], names=["c1", "c2", "lo", "hi", "h1", "h2"])
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate(kinds)], names=["c1", "c2", "n", "lo", "hi", "h1", "h2"])
             out.clear()
 
         for b in batches:
-            cols = [b.column(c).to_pylist() for c in ("g", "c1", "c2", "n", "left", "right")]
-            for g, *row in zip(*cols, strict=True):
-                if g != gram:
-                    if not crowd:
-                        close()
-                    gram, own, crowd = g, [], False
-                if crowd:
-                    strings([tuple(row)])
+            cols = [b.column(c).to_pylist() for c in ("bucket", "g", "c1", "c2", "n", "left", "right")]
+            for bucket, g, *row in zip(*cols, strict=True):
+                _, _, n, left, right = row
+                if n > 1 and len(left) + len(right) >= LONG:  # copies of the whole context repeat all of its strings
+                    out.append((*row[:3], max(0, LONG - len(right)), len(left), None, None))
+                if bucket < 0:
+                    strings(*row)
                 else:
+                    if g != gram:
+                        close()
+                        gram, own = g, []
                     own.append(tuple(row))
-                    if len(own) > CROWD:
-                        crowd = True
-                        for i in range(0, len(own), 1000):
-                            strings(own[i : i + 1000])
-                            yield from flush()
-                        own = []
                 if len(out) > 20_000:
                     yield from flush()
-        if not crowd:
-            close()
+        close()
         yield from flush()
 
-    found = saved(merged.repartition("bucket").sortWithinPartitions("bucket", "g", "c1", "c2").mapInArrow(compare, "c1 long, c2 long, lo int, hi int, h1 long, h2 long"))
+    found = saved(merged.repartition("bucket").sortWithinPartitions("bucket", "g", "c1", "c2").mapInArrow(compare, "c1 long, c2 long, n long, lo int, hi int, h1 long, h2 long"))
     counted = found.where("h1 is not null")
     # equal strings have their anchor at the same place; at another place it is the same string seen from another anchor
-    twice = counted.groupBy("h1", "h2", "lo").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2", "lo")
-    spans = found.where("h1 is null").select("c1", "c2", "lo", "hi").union(counted.join(twice, ["h1", "h2", "lo"], "left_semi").select("c1", "c2", "lo", "hi"))
-    spans = spans.groupBy("c1", "c2").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    twice = counted.groupBy("h1", "h2", "lo").agg(F.count("*").alias("k")).where("k > 1").select("h1", "h2", "lo")
+    spans = found.where("h1 is null").select("c1", "c2", "n", "lo", "hi").union(counted.join(twice, ["h1", "h2", "lo"], "left_semi").select("c1", "c2", "n", "lo", "hi"))
+    spans = spans.groupBy("c1", "c2").agg(F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    hot = spark.sparkContext.broadcast(bloom(found.where(F.col("n") > HOT).select("c1").distinct()))
+
+    @F.arrow_udf("boolean")
+    def is_hot(c1: pa.Array) -> pa.Array:
+        return pa.array(hot.value.contains(np.ascontiguousarray(c1.to_numpy(zero_copy_only=False)).astype(np.int64)))
+
+    # both sides ask the same filter, so one that it takes for hot without being so is salted on both
+    salts = F.when(is_hot("c1"), F.lit(SALTS)).otherwise(F.lit(1))
+    spans = spans.select("c1", "c2", "lo", "hi", F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
 
     def places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in text_batches(batches):
             k1, k2 = b.column("k1").to_pylist(), b.column("k2").to_pylist()
-            rows = [(k1[r], k2[r], p, c1, c2) for r, p, _, c1, c2, _, _ in _contexts(*text_buffers(b.column("t")), flt.value)]
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(5)], names=["k1", "k2", "p", "c1", "c2"])
+            rows = np.array([(k1[r], k2[r], p, c1, c2) for r, p, _, c1, c2, _, _ in _contexts(*text_buffers(b.column("t")), flt.value)], np.int64).reshape(-1, 5)
+            cols = [np.ascontiguousarray(rows[:, i]) for i in range(5)]
+            salt = np.where(hot.value.contains(cols[3]), (cols[0] ^ cols[2]) & (SALTS - 1), 0)
+            yield pa.RecordBatch.from_arrays([*map(pa.array, cols), pa.array(salt.astype(np.int32))], names=["k1", "k2", "p", "c1", "c2", "salt"])
 
-    at = text.mapInArrow(places, "k1 long, k2 long, p long, c1 long, c2 long").join(spans, ["c1", "c2"])
+    at = text.mapInArrow(places, "k1 long, k2 long, p long, c1 long, c2 long, salt int").join(spans, ["c1", "c2", "salt"])
     run = F.struct((F.col("p") - F.col("hi")).alias("a"), (F.col("p") - F.col("lo") + LONG).alias("b"))
     return at.groupBy("k1", "k2").agg(F.collect_set(run).alias("runs"))
 

@@ -148,6 +148,24 @@ def test_repeated_substrings_against_a_dictionary(docs, monkeypatch, crowd):
     assert [got[i] for i, _ in rows] == want and sum(w[1] for w in want) > 10_000
 
 
+def test_repeated_substrings_over_many_partitions_and_hot_contexts(spark, docs, monkeypatch):
+    """Copies in their hundreds, passages in many contexts and a line repeated within texts, over 32 partitions, with salted keys."""
+    monkeypatch.setattr(substrings, "HOT", 20)
+    monkeypatch.setattr(substrings, "BUCKET", 50)
+    rng = random.Random(9)
+    prose = lambda n: " ".join("".join(rng.choice("abcdefghijkl") for _ in range(rng.randint(2, 9))) for _ in range(n))
+    copy, passage, line = prose(150), prose(75), "the same line again and again\n"
+    texts = [copy] * 150 + [prose(rng.randint(0, 60)) + passage + prose(rng.randint(0, 60)) for _ in range(150)] + [prose(20) + line * rng.randint(1, 60) for _ in range(40)] + [prose(90) for _ in range(150)]
+    rng.shuffle(texts)
+    rows = list(enumerate(texts))
+    got = {r["doc_id"]: tuple(r)[1:] for r in substrings.report(docs(rows).repartition(32)).collect()}
+    assert [got[i] for i, _ in rows] == plain_removal([t.encode() for t in texts])
+
+
+def test_repeated_substrings_of_an_empty_table(docs):
+    assert substrings.report(docs([])).collect() == []
+
+
 def test_multikey_sort_sorts():
     rng = np.random.default_rng(0)
     rows = rng.integers(0, 2, (500, 21)).astype(np.uint8)
