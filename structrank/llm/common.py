@@ -14,6 +14,8 @@ MASK64 = (1 << 64) - 1
 SPACES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
 #: Bytes of text handled at once by the vectorised code; bounds its temporaries, not what it covers.
 BLOCK = 1 << 20
+#: Keys of a filter that the driver takes in one piece.
+FEW_KEYS = 1 << 16
 
 
 def fresh(df: DataFrame, base: str) -> str:
@@ -190,6 +192,13 @@ def bloom(keys: DataFrame, most_bits: int = 1 << 27) -> Bloom:
     """
     n = keys.count()
     bits = max(64, min(most_bits, 1 << max(1, 16 * n).bit_length()) // Bloom.BLOCKS)
+    if n <= FEW_KEYS:  # a bounded number of keys: set here, without another shuffle
+        out = np.zeros(Bloom.BLOCKS * (bits // 8), np.uint8)
+        if n:
+            block, probes = Bloom.places(np.array([r[0] for r in keys.where(F.col(keys.columns[0]).isNotNull()).collect()], np.int64), bits)
+            for p in probes:
+                np.bitwise_or.at(out, (block * bits + p) >> 3, np.uint8(1) << (p & 7).astype(np.uint8))
+        return Bloom(bits, out)
     name = keys.columns[0]
     spread = keys.select(F.col(name).alias("key"))
 

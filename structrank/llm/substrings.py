@@ -285,7 +285,7 @@ def repeated(docs: DataFrame) -> DataFrame:
     twice = counted.groupBy("h1", "h2", "lo").agg(F.count("*").alias("k")).where("k > 1").select("h1", "h2", "lo")
     spans = found.where("h1 is null").select("c1", "c2", "n", "lo", "hi").union(counted.join(twice, ["h1", "h2", "lo"], "left_semi").select("c1", "c2", "n", "lo", "hi"))
     spans = spans.groupBy("c1", "c2").agg(F.max("n").alias("n"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
-    hot = spark.sparkContext.broadcast(bloom(found.where(F.col("n") > HOT).select("c1").distinct()))
+    hot = spark.sparkContext.broadcast(bloom(found.where(F.col("n") > HOT).select("c1")))
 
     @F.arrow_udf("boolean")
     def is_hot(c1: pa.Array) -> pa.Array:
