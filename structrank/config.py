@@ -40,5 +40,6 @@ class ClusterConfig:
     eps: float = 0.05
     max_docs: int = 50
     max_fpr: float = 0.2
+    min_docs: int = 10
     iterations: int = 10
     sample: int = 120

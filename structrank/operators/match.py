@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from structrank.functions import paths as P
 from structrank.functions.grammar import parse, split_twig
+from structrank.operators.summary import Index
+from structrank.session import small
 
 
 def queries(spark, texts: list[str]) -> DataFrame:
@@ -24,7 +26,7 @@ def matching_paths(doc_paths: DataFrame, forms: DataFrame, steps: str = "steps")
 def evaluate(doc_paths: DataFrame, forms: DataFrame) -> DataFrame:
     """(query_id, doc_key, category, fragments): the documents that match, with the number of nodes that do."""
     hit = matching_paths(doc_paths, forms.select("query_id", "steps")).select("query_id", "path")
-    return doc_paths.join(F.broadcast(hit), "path").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
+    return doc_paths.join(small(hit), "path").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
 
 
 def matches(doc_paths: DataFrame, forms: DataFrame) -> DataFrame:
@@ -43,4 +45,13 @@ def filtered(doc_paths: DataFrame, gate: DataFrame, forms: DataFrame) -> DataFra
     """evaluate, but only for (query_id, doc_key) pairs that a summary lets pass: gate(query_id, owner, est)."""
     may = gate.where("est > 0").select("query_id", F.col("owner").alias("doc_key"))
     hit = matching_paths(doc_paths, forms.select("query_id", "steps")).select("query_id", "path")
-    return doc_paths.join(F.broadcast(hit), "path").join(may, ["query_id", "doc_key"], "left_semi").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
+    return doc_paths.join(small(hit), "path").join(may, ["query_id", "doc_key"], "left_semi").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
+
+
+def twig_estimate(index: Index, text: str, spark) -> DataFrame:
+    """(owner, est): the least estimate among the linear pieces of a branching pattern, each split at wildcards and inner ``//``."""
+    from structrank.operators import relax as R
+
+    q = queries(spark, split_twig(text)).select("query_id", "steps")
+    est = R.estimated(q, R.lattice(q).where("units = 0"), index)
+    return est.groupBy("owner").agg(F.min("est").alias("est"))

@@ -14,8 +14,9 @@ from pyspark.sql import functions as F
 from structrank.config import RelaxConfig
 from structrank.functions import paths as P
 from structrank.operators.summary import Index, estimates, lookups
+from structrank.session import saved, small
 
-#: Steps beyond which the whole lattice is refused (it grows as 4 to their number).
+#: Steps beyond which the whole lattice is not made at once (it grows as 4 to their number); ``expanded`` goes by units.
 MOST_STEPS = 10
 
 
@@ -35,7 +36,7 @@ def _bits_where(steps: Column, test) -> Column:
 def lattice(queries: DataFrame, axis_cost: int = 1, max_units: int | None = None) -> DataFrame:
     """(query_id, n, j, w, d, units, form): the forms of queries(query_id, steps). j: steps kept; w: mask of wild tags; d: mask of descendant axes."""
     q = queries.select("query_id", "steps", F.size("steps").alias("n"), _bits_where(F.col("steps"), lambda s, i: s["tag"] == "*").alias("w0"), _bits_where(F.col("steps"), lambda s, i: (s["axis"] == "//") & (i > 0)).alias("d0"))
-    q = q.where(F.when(F.col("n") <= MOST_STEPS, F.lit(True)).otherwise(F.raise_error(F.lit(f"a query has more than {MOST_STEPS} steps")).cast("boolean")))
+    q = q.where(F.when(F.col("n") <= MOST_STEPS, F.lit(True)).otherwise(F.raise_error(F.lit(f"a query has more than {MOST_STEPS} steps: use expanded()")).cast("boolean")))
     q = q.select("*", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("j"))
     whole = _shl(F.lit(1), F.col("j")) - 1
     q = q.select("*", F.explode(F.sequence(F.lit(0), whole)).alias("w1")).where(F.col("w1").bitwiseAND(F.col("w0")) == 0)
@@ -50,6 +51,38 @@ def lattice(queries: DataFrame, axis_cost: int = 1, max_units: int | None = None
     return q.select("query_id", "n", "j", "w", "d", "units", kept.alias("form"))
 
 
+def expanded(queries: DataFrame, max_units: int, axis_cost: int = 1) -> DataFrame:
+    """The forms of queries of any length that cost at most ``max_units``, found edit by edit: what ``lattice`` gives up to there."""
+    shape = F.transform("steps", lambda s: F.struct(s["axis"].alias("axis"), s["tag"].alias("tag")))
+    last = queries.select("query_id", "steps", F.size("steps").alias("n"), F.lit(0).alias("units"), shape.alias("form"))
+    levels = [saved(last)]
+    for units in range(1, max_units + 1):
+        moves = []
+        for cost in {1, axis_cost}:
+            if units - cost < 0:
+                continue
+            before = levels[units - cost].withColumn("size", F.size("form"))
+            if cost == 1:
+                moves.append(before.where("size > 1").withColumn("form", P.drop_last(F.col("form"))))
+                each = before.withColumn("i", F.explode(F.sequence(F.lit(1), F.col("size"))))
+                moves.append(each.where(F.element_at("form", F.col("i"))["tag"] != "*").withColumn("form", P.wild_tag(F.col("form"), F.col("i"))).drop("i"))
+            if cost == axis_cost:
+                each = before.where("size > 1").withColumn("i", F.explode(F.sequence(F.lit(2), F.col("size"))))
+                moves.append(each.where(F.element_at("form", F.col("i"))["axis"] == "/").withColumn("form", P.loosen_axis(F.col("form"), F.col("i"))).drop("i"))
+        found = moves[0]
+        for m in moves[1:]:
+            found = found.unionByName(m)
+        found = found.select("query_id", "steps", "n", F.lit(units).alias("units"), "form").distinct()
+        for known in levels:
+            found = found.join(known.select("query_id", "form"), ["query_id", "form"], "left_anti").select("query_id", "steps", "n", "units", "form")
+        levels.append(saved(found))
+    out = levels[0]
+    for level in levels[1:]:
+        out = out.unionByName(level)
+    j = F.size("form")
+    return out.select("query_id", "n", j.alias("j"), _bits_where(F.col("form"), lambda s, i: s["tag"] == "*").alias("w"), _bits_where(F.col("form"), lambda s, i: (s["axis"] == "//") & (i > 0)).alias("d"), "units", "form")
+
+
 def windows(queries: DataFrame, levels: int) -> DataFrame:
     """(query_id, i, k, sub, level): runs of steps i..k (from 0) of a query, up to ``levels`` of them, as label paths."""
     q = queries.select("query_id", "steps", F.explode(F.sequence(F.lit(0), F.size("steps") - 1)).alias("i"))
@@ -71,7 +104,7 @@ def estimated(queries: DataFrame, forms: DataFrame, index: Index) -> DataFrame:
         return (r["k"] < F.col("j")) & (_shr(F.col("w"), r["i"]).bitwiseAND(ones) == 0) & (_shr(F.col("d"), r["i"]).bitwiseAND(inner) == 0)
 
     least = F.array_min(F.transform(F.filter("runs", usable), lambda r: r["est"]))
-    return forms.join(F.broadcast(held), "query_id").select(*forms.columns, "owner", F.coalesce(least, F.col("total").cast("double")).alias("est"))
+    return forms.join(small(held), "query_id").select(*forms.columns, "owner", F.coalesce(least, F.col("total").cast("double")).alias("est"))
 
 
 def best_first(est_forms: DataFrame, cfg: RelaxConfig = RelaxConfig()) -> DataFrame:
@@ -102,7 +135,7 @@ def search_cost(est_forms: DataFrame, lists: DataFrame, index: Index, k: int) ->
     return f.groupBy("query_id", "owner").agg(F.count("*").alias("forms"), F.sum(cost).alias("lookups"))
 
 
-_TRACE = "query_id long, owner string, walk int, step int, j int, w int, d int, units int, est double, have double, asked int"
+_TRACE = "query_id string, owner string, walk int, step int, j int, w int, d int, units int, est double, have double, asked int"
 
 
 def _edits(j: int, w: int, d: int, axis_cost: int) -> list[tuple[int, int, int, int]]:
@@ -169,7 +202,7 @@ def greedy(est_forms: DataFrame, cfg: RelaxConfig = RelaxConfig()) -> DataFrame:
         rows = _follow(est, start, 0, n, cfg, lambda have: have >= cfg.k)
         return pd.DataFrame([(pdf["query_id"].iloc[0], pdf["owner"].iloc[0], 0, i, *r) for i, r in enumerate(rows)], columns=[c.split()[0] for c in _TRACE.split(", ")])
 
-    return est_forms.select("query_id", "owner", "n", "j", "w", "d", "units", "est").groupBy("query_id", "owner").applyInPandas(run, _TRACE)
+    return est_forms.select(F.col("query_id").cast("string"), "owner", "n", "j", "w", "d", "units", "est").groupBy("query_id", "owner").applyInPandas(run, _TRACE)
 
 
 def _form_distance(a: tuple[int, int, int], b: tuple[int, int, int]) -> float:
@@ -211,7 +244,7 @@ def walks(est_forms: DataFrame, cfg: RelaxConfig = RelaxConfig()) -> DataFrame:
                 turn += 1
         return pd.DataFrame([(pdf["query_id"].iloc[0], pdf["owner"].iloc[0], *r) for r in out], columns=[c.split()[0] for c in _TRACE.split(", ")])
 
-    return est_forms.select("query_id", "owner", "n", "j", "w", "d", "units", "est").groupBy("query_id", "owner").applyInPandas(run, _TRACE)
+    return est_forms.select(F.col("query_id").cast("string"), "owner", "n", "j", "w", "d", "units", "est").groupBy("query_id", "owner").applyInPandas(run, _TRACE)
 
 
 def trace_cost(trace: DataFrame, index: Index) -> DataFrame:

@@ -20,11 +20,36 @@ from structrank.functions import paths as P
 KINDS = ("level_freq", "freq", "freq_level", "counts")
 
 
-def path_counts(doc_paths: DataFrame, owners: DataFrame, levels: int) -> DataFrame:
-    """Counts of all label paths of up to ``levels`` labels under each owner; owners(doc_key, owner). One shuffle, combined before."""
-    sub = doc_paths.join(owners, "doc_key").select("owner", "doc_key", "freq", F.explode(P.suffixes(F.col("path"), levels)).alias("s"))
-    per = sub.groupBy("owner", F.col("s.level").alias("level"), F.col("s.path").alias("path"), "doc_key").agg(F.sum("freq").alias("freq"))
-    return per.groupBy("owner", "level", "path").agg(F.sum("freq").alias("freq"), F.count("*").alias("docs"))
+def owned(doc_paths: DataFrame, owners: DataFrame | Column) -> DataFrame:
+    """doc_paths with ``owner``: from owners(doc_key, owner), or a column of its own (one that may explode into several)."""
+    return doc_paths.join(owners, "doc_key") if isinstance(owners, DataFrame) else doc_paths.select("*", owners.alias("owner"))
+
+
+def _cut(rows: DataFrame, levels: int) -> DataFrame:
+    """(owner, level, path, freq) of label paths of up to ``levels`` labels that end where a root path ends."""
+    sub = rows.select("owner", "freq", F.explode(P.suffixes(F.col("path"), levels)).alias("s"))
+    return sub.groupBy("owner", F.col("s.level").alias("level"), F.col("s.path").alias("path")).agg(F.sum("freq").alias("freq"))
+
+
+def path_counts(doc_paths: DataFrame, owners: DataFrame | Column, levels: int) -> DataFrame:
+    """(owner, level, path, freq): counts of label paths under each owner. Root paths are summed where they are before they are
+    cut into label paths, so that what is shuffled is a row for each owner and distinct root path."""
+    return _cut(owned(doc_paths, owners).groupBy("owner", "path").agg(F.sum("freq").alias("freq")), levels)
+
+
+def document_counts(doc_paths: DataFrame, levels: int) -> DataFrame:
+    """path_counts with each document as its own owner; root paths are not summed first, as they are distinct."""
+    return _cut(doc_paths.withColumn("owner", F.col("doc_key")), levels)
+
+
+def path_documents(doc_paths: DataFrame, owners: DataFrame | Column, levels: int) -> DataFrame:
+    """(owner, level, path, freq, docs): path_counts with the number of documents that have a label path. A document's root paths meet
+    once, uncut; its label paths are marked where they come first."""
+    each = owned(doc_paths, owners).groupBy("owner", "doc_key").agg(F.collect_list(F.struct("path", "freq")).alias("p"))
+    subs = F.flatten(F.transform("p", lambda x: F.transform(P.suffixes(x["path"], levels), lambda s: F.struct(s["level"].alias("level"), s["path"].alias("path"), x["freq"].alias("freq")))))
+    rows = each.select("owner", subs.alias("s")).select("owner", "s", F.posexplode("s").alias("at", "x"))
+    new = (F.array_position(F.transform("s", lambda y: y["path"]), F.col("x.path")) == F.col("at") + 1).cast("long")
+    return rows.groupBy("owner", F.col("x.level").alias("level"), F.col("x.path").alias("path")).agg(F.sum("x.freq").alias("freq"), F.sum(new).alias("docs"))
 
 
 def _split(freqs: list[tuple[float, int]], b: int) -> list[int]:
@@ -129,7 +154,7 @@ def estimates(index: Index, subs: DataFrame) -> DataFrame:
     A bucket matches if it holds all of the path's bits; several matching buckets give their average.
     """
     subs = subs.select("sub", "level").distinct()
-    every = index.totals.select("owner").crossJoin(F.broadcast(subs)) if index.kind != "counts" else index.totals.select("owner").crossJoin(subs)
+    every = index.totals.select("owner").crossJoin(subs)  # asked for by definition: an estimate for each owner and path; the planner picks the smaller side
     if index.kind == "counts":
         hit = index.counts.select("owner", F.col("path").alias("sub"), F.col("freq").cast("double").alias("est"))
     else:

@@ -6,9 +6,12 @@ exchanged is a row for each query and cluster.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from structrank.operators import match as M
+from structrank.session import small
+
 
 def eliminate_first(lists: DataFrame, k: int) -> DataFrame:
     """Drops what lies beyond the least distance of a k-th result; a list shorter than k tells nothing."""
@@ -61,6 +64,21 @@ def fetch(final: DataFrame, entries: DataFrame, capable: DataFrame) -> DataFrame
     return got.select("query_id", "rank", "doc_key", "site_id", F.when(F.coalesce("capable", F.lit(True)), "site").otherwise("coordinator").alias("via"))
 
 
+def entries(doc_paths: DataFrame, owners: Column, forms: DataFrame, final: DataFrame, k: int) -> DataFrame:
+    """(query_id, owner, pos, doc_key): the first k documents of each owner that match a query's edited forms, by the least units of a
+    matching form, then key. Only forms up to the units of the query's last result are matched; query_id as in ``final``."""
+    number = F.substring_index("query_id", "#", -1).cast("long")
+    need = final.groupBy(number.alias("query_id")).agg(F.max("units").alias("last"))
+    near = forms.join(F.broadcast(need), "query_id").where("units <= last").select("query_id", "units", "form")
+    hit = M.matching_paths(doc_paths, near, "form").groupBy("query_id", "path").agg(F.min("units").alias("units"))
+    docs = doc_paths.join(small(hit), "path").groupBy("query_id", "doc_key", "category").agg(F.min("units").alias("units"))
+    own = docs.select("query_id", "doc_key", "units", owners.alias("owner"))
+    asked = final.select("query_id", "owner").distinct()
+    named = own.withColumn("query_id", F.concat(F.substring_index("owner", "/", 2), F.lit("#"), "query_id")).join(small(asked), ["query_id", "owner"], "left_semi")
+    w = Window.partitionBy("query_id", "owner").orderBy("units", "doc_key")
+    return named.withColumn("pos", F.row_number().over(w)).where(F.col("pos") <= k).select("query_id", "owner", "pos", "doc_key")
+
+
 def order_by_distance(lists: DataFrame) -> DataFrame:
     """(query_id, owner, visit): clusters by the mean distance of their own lists; ties by name."""
     m = lists.groupBy("query_id", "owner").agg(F.round(F.avg("units"), 9).alias("mean"))

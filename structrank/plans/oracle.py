@@ -85,8 +85,15 @@ def doc_paths(categories: tuple[str, ...] | None = None) -> str:
     return f"{pages}dp_all as materialized (select doc_key, category, ord::bigint as ord, path, freq::bigint as freq from ({body}) where freq > 0)"
 
 
-def collection(n: int = 500) -> str:
-    """CTEs dp_all and dp: the first n/8 documents of each category."""
+def everything(categories: tuple[str, ...] | None = None) -> str:
+    """CTEs dp_all and dp: all documents."""
+    return doc_paths(categories) + ",\ndp as (select * from dp_all)"
+
+
+def collection(n: int | None = None) -> str:
+    """CTEs dp_all and dp: all documents, or the first n/8 of each category."""
+    if n is None:
+        return everything()
     return doc_paths() + f""",
 dp as materialized (select doc_key, category, ord, path, freq from (select *, dense_rank() over (partition by category order by ord) as r from dp_all) where r <= {n // 8})"""
 
@@ -124,21 +131,24 @@ def bits(x: str, size: int, hashes: int = 4) -> str:
     return f"list_distinct(list_transform(range({hashes}), lambda k: ({md5n(x)} + k * ({h2} + (1 - {h2} % 2))) % {size}))"
 
 
-def summary(kind: str = "level_freq", buckets: int = 4, size: int = 1024, levels: int = 3, hashes: int = 4) -> str:
+def summary(kind: str = "level_freq", buckets: int = 4, size: int = 1024, levels: int = 3, hashes: int = 4, policy: str = "ceil_rank") -> str:
     """CTEs bk (bucketed paths), vals, filt(owner, level, bucket, bits list)."""
     part = "owner, level" if kind == "level_freq" else "owner"
     level = "-1" if kind == "freq" else "level"
     s = size * levels if kind == "freq" else size
     val = "owner, bucket" if kind == "freq_level" else "owner, level, bucket"
+    bucket = f"ceil(rank() over (partition by {part} order by freq) * {buckets} / count(*) over (partition by {part}))::int"
+    if policy == "geometric":
+        bucket = f"least({buckets}, 1 + floor(round(log2(freq) / log2(max(freq) over (partition by {part}) + 1) * {buckets}, 9)))::int"
     return f"""
-bk as materialized (select owner, {level} as level, path, freq, ceil(rank() over (partition by {part} order by freq) * {buckets} / count(*) over (partition by {part}))::int as bucket from cnt),
+bk as materialized (select owner, {level} as level, path, freq, {bucket} as bucket from cnt),
 vals as (select {val}, avg(freq) as val, count(*) as n_paths, sum(freq) as sum_freq from bk group by all),
 filt as materialized (select owner, level, bucket, list_sort(list_distinct(flatten(list({bits('path', s, hashes)})))) as b from bk group by all),
 tot as (select owner, sum(freq) as total from cnt where level = 0 group by owner)"""
 
 
 QUERIES = f"""
-ranked as (select path, row_number() over (order by f desc, path) as rank, count(*) over () as most from (select path, sum(freq) as f from dp where len(string_split(path, '/')) between 4 and 5 group by path)),
+ranked as (select path, row_number() over (order by f desc, path) as rank, count(*) over () as most from (select path, sum(freq) as f from dp where len(string_split(path, '/')) between 4 and 6 group by path)),
 drawn as (select q as query_id, string_split(path, '/') as t from range(12) r(q) join ranked on rank = least(most, ceil(pow(most::double, ({hash31('q::varchar')} + 0.5) / 2147483648)))),
 qs as materialized (select query_id, case query_id % 3
     when 1 then list_concat(list_append(t[1 : ix], 'foo'), t[ix + 2 : len(t)]) when 2 then list_concat(list_append(t[1 : ix], 'foo'), t[ix + 1 : len(t)]) else t end as t
@@ -197,11 +207,15 @@ r{r} as materialized (select query_id, owner, pos, units from r{r - 1} join m{r}
     return ",\n".join(out)
 
 
+def dropped(n: int = 2) -> str:
+    """Query of (round, query_id, dropped)."""
+    return " union all ".join(f"select {r} as round, query_id, (select count(*) from {a} a where a.query_id = q.query_id) - (select count(*) from r{r} b where b.query_id = q.query_id) as dropped from (select distinct query_id from ls) q" for r, a in [(r, "ls" if r == 1 else f"r{r - 1}") for r in range(1, n + 1)])
+
+
 def degrees(n: int = 2, k: int = 20, queries: int = 12) -> str:
     """CTE deg(placement, clusters, round, degree)."""
-    per = " union all ".join(f"select {r} as round, query_id, (select count(*) from {a} a where a.query_id = q.query_id) - (select count(*) from r{r} b where b.query_id = q.query_id) as dropped from (select distinct query_id from ls) q" for r, a in [(r, "ls" if r == 1 else f"r{r - 1}") for r in range(1, n + 1)])
     return f"""
-per as (select {CONF}, round, dropped from ({per})),
+per as (select {CONF}, round, dropped from ({dropped(n)})),
 deg as (select placement, clusters, round, round(sum(dropped) / ({queries} * {k} * clusters), 6) as degree from per group by placement, clusters, round)"""
 
 
@@ -212,5 +226,68 @@ def merged(source: str = "r2", k: int = 20, name: str = "fin") -> str:
     return f"{name} as materialized (select query_id, rank::int as rank, owner, pos, units from (select *, row_number() over (partition by query_id order by units, owner, pos) as rank from {source}) where rank <= {k})"
 
 
+#: Look-ups of a form of j labels with three levels and four buckets.
+LOOKUPS = "4 * (j + greatest(0, j - 1) + greatest(0, j - 2))"
+CID = "array_to_string(string_split(owner, '/')[:2], '/') || '#' || query_id"
+
+
+def costs(k: int = 20, rounds_: int = 2) -> str:
+    """CTE qc(query_id, placement, clusters, lookups, merged, processing, bytes): the work and the messages of each query."""
+    return f"""
+ended as (select query_id, owner, max(units) as last, count(*) as got from ls group by all),
+asked as (select f.cid as query_id, f.owner, sum({LOOKUPS}) as lookups from (select *, {CID} as cid from ef) f left join ended e on e.query_id = f.cid and e.owner = f.owner where coalesce(e.got, 0) < {k} or f.units <= e.last group by all),
+left_ as (select query_id, owner, count(*) as kept from r{rounds_} group by all),
+qw as (select query_id, max(lookups)::bigint as lookups, sum(coalesce(kept, 0))::bigint as merged, coalesce(max(kept), 0)::bigint as most from asked left join left_ using (query_id, owner) group by query_id),
+qc as (select query_id, {CONF}, lookups, merged, lookups + merged as processing from qw),
+qb as (select qc.*, (clusters - 1) * 64 + clusters * (clusters - 1) * (8 + 12 * {rounds_ - 1}) + (qw.merged - qw.most) * 64 as bytes from qc join qw using (query_id))"""
+
+
+def recalls(got: str, keys: str = "query_id, visited") -> str:
+    """CTE rec(keys, recall, strict) of got(query_id, visited, units) against fin."""
+    return f"""
+last_ as (select query_id, max(units) as last, count(*) as n from fin group by 1),
+near_ as (select {keys}, count(*) as hit from {got} join last_ using (query_id) where units <= last group by all),
+same_ as (select {keys}, sum(least(g, t)) as same from (select {keys}, units, count(*) as g from {got} group by all) join (select query_id, units, count(*) as t from fin group by all) using (query_id, units) group by all),
+rec as (select query_id, visited, least(1, coalesce(hit, 0) / n::double) as recall, coalesce(same, 0) / n::double as strict from last_ cross join (select distinct visited from {got}) left join near_ using (query_id, visited) left join same_ using (query_id, visited))"""
+
+
+def query_affinity(size: int = 1024) -> str:
+    """CTE qa(query_id, owner, sim): affinity of each query's own bits to those of an owner, by level."""
+    return f"""
+qbits as (select query_id, level, list_distinct(flatten(list({bits('sub', size)}))) as b from (select distinct query_id, level, sub from runs) group by all),
+obits as (select owner, level, list_distinct(flatten(list(b))) as b from filt group by all),
+qk as (select query_id, owner, len(list_intersect(q.b, o.b)) as k, len(q.b) + len(o.b) as n from qbits q join obits o using (level)),
+qs_ as (select query_id, owner, sum(k / (n - k)::double) as sim from qk group by all),
+qa as (select {CID} as query_id, owner, coalesce(sim, 0) as sim from (select distinct query_id from qs) cross join tot left join qs_ using (query_id, owner))"""
+
+
+def distances(owners: str = "") -> str:
+    """CTE dist(a, b, dist) of the owners of filt and vals."""
+    return f"""
+cb as (select owner, level, list_distinct(flatten(list(b))) as cb from filt group by all),
+ov as (select f.owner as a, c.owner as b, f.level, f.bucket, len(list_intersect(f.b, c.cb)) as k, len(f.b) + len(c.cb) as n from filt f join cb c using (level){owners}),
+pr as (select o.a, o.b, sum(v.val * (k / (n - k)::double)) as s from ov o join vals v on v.owner = o.a and v.level = o.level and v.bucket = o.bucket group by all),
+rel as (select a, b, s / t.t as r from pr join (select owner, sum(val) as t from vals group by owner) t on t.owner = a),
+dist as (select x.a, x.b, 1 - (x.r + y.r) / 2 as dist from rel x join rel y on x.a = y.b and x.b = y.a where x.a < x.b)"""
+
+
+def quality(kind: str = "level_freq", size: int = 1024, levels: int = 3, hashes: int = 4) -> str:
+    """CTE qual(owner, queries, absent, fp, error, relative) over probes: all label paths of up to three labels, with a foreign label
+    after them, and read backwards."""
+    level = "-1" if kind == "freq" else "s.level"
+    s = size * levels if kind == "freq" else size
+    val = "v.bucket = f.bucket and v.owner = f.owner" + ("" if kind == "freq_level" else " and v.level = f.level")
+    return f"""
+base as (select distinct array_to_string(t[len(t) - n + 1 : len(t)], '/') as p from (select distinct string_split(path, '/') as t from dp), range(1, 4) r(n) where n <= len(t)),
+probe as materialized (select distinct p from (select p from base union all select p || '/x' || {hash31('p')} from base union all select array_to_string(list_reverse(string_split(p, '/')), '/') from base)),
+prun as (select distinct p, array_to_string(t[i + 1 : k + 1], '/') as sub, k - i as level from (select p, t, i, unnest(range(i, least(len(t), i + {levels}))) as k from (select p, string_split(p, '/') as t, unnest(range(len(string_split(p, '/')))) as i from probe))),
+subs as (select distinct sub, level, {bits('sub', s, hashes)} as b from prun),
+hit as (select f.owner, s.sub, avg(v.val) as est from subs s join filt f on f.level = {level} and list_has_all(f.b, s.b) join vals v on {val} group by 1, 2),
+pest as (select p, owner, min(coalesce(est, 0)) as est from prun cross join tot left join hit using (owner, sub) group by all),
+ends4 as (select owner, array_to_string(t[len(t) - n + 1 : len(t)], '/') as p, sum(freq) as true_ from (select owner, string_split(path, '/') as t, freq from dp join own using (doc_key)), range(1, 5) r(n) where n <= len(t) group by all),
+qual as (select owner, count(*) as queries, sum((true_ is null)::int)::bigint as absent, sum((true_ is null and est > 0)::int) / nullif(sum((true_ is null)::int), 0)::double as fp, avg(abs(est - coalesce(true_, 0))) as error
+  from pest left join ends4 using (owner, p) group by owner)"""
+
+
 def sql(*ctes: str, out: str) -> str:
     return "with recursive " + ",\n".join(c.strip() for c in ctes) + "\n" + out

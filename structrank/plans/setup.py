@@ -11,7 +11,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from structrank.config import IndexConfig
+from structrank.config import ClusterConfig, IndexConfig
 from structrank.functions import paths as P
 from structrank.operators import cluster as C
 from structrank.operators import relax as R
@@ -19,9 +19,9 @@ from structrank.operators import summary as S
 from structrank.session import saved
 from structrank.sources import trees
 
-#: Labels of the paths that queries are drawn from; longer ones make lattices that are slow on small machines.
-SHORTEST, LONGEST = 4, 5
-QUERIES, DOCS, K = 12, 500, 20
+#: Labels of the paths that queries are drawn from (a parameter of the experiments; ``relax.expanded`` takes longer queries).
+SHORTEST, LONGEST = 4, 6
+QUERIES, K = 12, 20
 FOREIGN = "foo"
 
 
@@ -44,26 +44,37 @@ def query_set(doc_paths: DataFrame, n: int = QUERIES) -> DataFrame:
 
 @dataclass
 class Setup:
-    """A collection and its queries, each computed once for a query of the catalogue."""
+    """A collection and its queries, each computed once for a query of the catalogue. All documents, unless an experiment varies
+    their number (``docs``)."""
 
     spark: SparkSession
     sf_dir: str
-    docs: int = DOCS
+    docs: int | None = None
     cfg: IndexConfig = field(default_factory=IndexConfig)
     k: int = K
     n_queries: int = QUERIES
 
     def __post_init__(self) -> None:
-        self.paths = saved(trees.collection(self.spark, self.sf_dir, self.docs), 8)
+        self.paths = saved(trees.all_paths(self.spark, self.sf_dir) if self.docs is None else trees.collection(self.spark, self.sf_dir, self.docs))
         self.queries = saved(query_set(self.paths, self.n_queries), 1)
         self.forms = R.lattice(self.queries)
 
-    def placed(self, clusters: tuple[int, ...], placements: tuple[str, ...] = ("rand", "clust")) -> DataFrame:
-        """(doc_key, owner) for all configurations."""
+    def placed(self, clusters: tuple[int, ...], placements: tuple[str, ...] = ("rand", "clust")) -> Column:
+        """The owners of a document in all configurations, one row each."""
         owners = [F.concat(F.lit(f"{p}/{c:02d}/"), (C.random_owner if p == "rand" else C.category_owner)(c)) for p in placements for c in clusters]
-        return C.documents(self.paths).select("doc_key", F.explode(F.array(*owners)).alias("owner"))
-
-    def index(self, assigned: DataFrame, kind: str = "level_freq", cfg: IndexConfig | None = None) -> S.Index:
+        return F.explode(F.array(*owners))
+
+    def by_affinity(self, clusters: tuple[int, ...], sample: int = 240) -> DataFrame:
+        """(doc_key, owner): the placement that clustering by affinity gives, without a look at categories: K-means over a bounded
+        sample of documents, then every document to the nearest cluster."""
+        few = C.documents(self.paths).orderBy(P.hash31(F.col("doc_key")), "doc_key").limit(sample).select("doc_key")
+        index = C._kept(C.document_index(self.paths.join(few, "doc_key", "left_semi"), self.cfg))
+        rows = C._rows(index)  # ``sample`` documents
+        own = [(d, f"affin/{c:02d}/{o}") for c in clusters for d, o in C.kmeans(rows, ClusterConfig(clusters=c)).items()]
+        assigned = self.spark.createDataFrame(own, "doc_key string, owner string")
+        return saved(C.by_affinity(self.paths, C._kept(C._merged(index, assigned)), self.cfg, F.substring_index("cluster", "/", 2)))
+
+    def index(self, assigned: DataFrame | Column, kind: str = "level_freq", cfg: IndexConfig | None = None) -> S.Index:
         """The index of all configurations, each frame computed once."""
         counts = saved(S.path_counts(self.paths, assigned, (cfg or self.cfg).levels))
         i = S.build(counts, cfg or self.cfg, kind)

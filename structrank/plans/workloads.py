@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from structrank.config import ClusterConfig, IndexConfig, RelaxConfig
@@ -27,13 +27,15 @@ def _r(c, name: str):
     return F.round(c, 6).alias(name)
 
 
-def estimate_quality(index: S.Index, queries: DataFrame, doc_paths: DataFrame, owners: DataFrame) -> DataFrame:
+def estimate_quality(index: S.Index, queries: DataFrame, doc_paths: DataFrame, owners: DataFrame | Column) -> DataFrame:
     """(owner, queries, absent, fp, error, relative): false positives among absent paths, and errors against the exact number of
     matching nodes under the owner."""
     forms = queries.select("query_id", F.size("steps").alias("n"), F.size("steps").alias("j"), F.lit(0).alias("w"), F.lit(0).alias("d"), F.lit(0).alias("units"), F.col("steps").alias("form"))
     est = R.estimated(queries, forms, index).select("query_id", "owner", "est")
-    hit = M.matching_paths(doc_paths, queries.select("query_id", "steps")).select("query_id", "path")
-    true = doc_paths.join(F.broadcast(hit), "path").join(owners, "doc_key").groupBy("query_id", "owner").agg(F.sum("freq").alias("true"))
+    # root paths are summed by owner before they are matched
+    whole = saved(S.owned(doc_paths, owners).groupBy("owner", "path").agg(F.sum("freq").alias("freq")))
+    hit = M.matching_paths(whole, queries.select("query_id", "steps")).select("query_id", "path")
+    true = whole.join(hit, "path").groupBy("query_id", "owner").agg(F.sum("freq").alias("true"))
     both = est.join(true, ["query_id", "owner"], "left").withColumn("true", F.coalesce("true", F.lit(0)))
     return both.groupBy("owner").agg(
         F.count("*").alias("queries"), F.sum((F.col("true") == 0).cast("int")).alias("absent"), F.sum(((F.col("true") == 0) & (F.col("est") > 0)).cast("int")).alias("false"),
@@ -49,17 +51,23 @@ def probes(doc_paths: DataFrame, levels: int) -> DataFrame:
     swapped = subs.select(F.concat_ws("/", F.reverse(F.split("p", "/"))).alias("p"))
     every = subs.union(foreign).union(swapped).distinct()
     steps = F.transform(F.split("p", "/"), lambda t, i: F.struct(F.when(i == 0, "//").otherwise("/").alias("axis"), t.alias("tag")))
-    return every.select(P.hash31(F.col("p")).alias("query_id"), steps.alias("steps"))
+    return every.select(F.col("p").alias("query_id"), steps.alias("steps"))
 
 
-def _summary_sizes(s: Setup, doc_paths: DataFrame, owners: DataFrame, bits: tuple[int, ...]) -> DataFrame:
-    counts = saved(S.path_counts(doc_paths, owners, s.cfg.levels))
-    q = saved(probes(doc_paths, s.cfg.levels), 4)
+#: Bits of a filter in the size sweeps; the share of the exact counts' bytes that they come to is in the result.
+SIZES = (8, 16, 32, 64, 128)
+
+
+def _summary_sizes(s: Setup, owners: Column, bits: tuple[int, ...] = SIZES) -> DataFrame:
+    counts = saved(S.path_counts(s.paths, owners, s.cfg.levels))
+    q = saved(probes(s.paths, s.cfg.levels), 4)
+    exact = S.size_bytes(S.build(counts, s.cfg, "counts")).withColumnRenamed("bytes", "exact")
     out = None
     for b in bits:
         for kind in ("level_freq", "freq_level", "freq"):
             idx = S.build(counts, replace(s.cfg, bits=b), kind)
-            one = estimate_quality(idx, q, doc_paths, owners).join(S.size_bytes(idx), "owner").select("owner", F.lit(kind).alias("kind"), F.lit(b).alias("bits"), "bytes", "absent", _r(F.col("fp"), "fp"), _r(F.col("error"), "error"))
+            one = estimate_quality(idx, q, s.paths, owners).join(S.size_bytes(idx), "owner").join(exact, "owner")
+            one = one.select("owner", F.lit(kind).alias("kind"), F.lit(b).alias("bits"), _r(F.col("bytes"), "bytes"), F.round(F.col("bytes") / F.col("exact"), 4).alias("share"), "absent", _r(F.col("fp"), "fp"), F.round("error", 5).alias("error"))
             one = saved(one, 1)
             out = one if out is None else out.union(one)
     return out
@@ -67,40 +75,45 @@ def _summary_sizes(s: Setup, doc_paths: DataFrame, owners: DataFrame, bits: tupl
 
 def w_summary_clustered(spark: SparkSession, sf_dir: str) -> DataFrame:
     """False positives and error of the summaries of one category's documents, at equal room and growing sizes."""
-    s = Setup(spark, sf_dir)
-    docs = C.documents(s.paths).select("doc_key", F.col("category").alias("owner"))
-    return _summary_sizes(s, s.paths, docs, (16, 32, 64, 128))
+    return _summary_sizes(Setup(spark, sf_dir), F.col("category"))
 
 
 def w_summary_random(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same of random documents of all categories, at the same sizes."""
+    return _summary_sizes(Setup(spark, sf_dir), C.random_owner(len(trees.CATEGORIES)))
+
+
+def category_quality(spark: SparkSession, sf_dir: str, bits: int = 64) -> DataFrame:
+    """estimate_quality of each category's summary."""
     s = Setup(spark, sf_dir)
-    return _summary_sizes(s, s.paths, C.random(C.documents(s.paths), len(trees.CATEGORIES)), (16, 32, 64, 128))
+    idx = S.build(saved(S.path_counts(s.paths, F.col("category"), s.cfg.levels)), replace(s.cfg, bits=bits))
+    return estimate_quality(idx, saved(probes(s.paths, s.cfg.levels), 4), s.paths, F.col("category"))
 
 
-def _construction(doc_paths: DataFrame, cfg: IndexConfig, clusters: tuple[int, ...], keys: tuple[str, ...] = ()) -> DataFrame:
+def construction(doc_paths: DataFrame, cfg: IndexConfig, clusters: tuple[int, ...]) -> DataFrame:
     """Bytes to build the index: each document's summary goes to one cluster and on to the others, which reply."""
-    own = doc_paths.select("doc_key", F.col("doc_key").alias("owner"), *keys).distinct()
-    idx = C.document_index(doc_paths.drop(*keys), cfg)
+    idx = C._kept(C.document_index(doc_paths, cfg))
     exact = S.size_bytes(S.Index("counts", cfg, None, None, idx.counts, idx.totals)).select("owner", F.col("bytes").alias("counts"))
-    sparse = idx.filters.groupBy("owner").agg((F.count("*") * 4).alias("sparse")).join(idx.vals.groupBy("owner").agg((F.count("*") * 8).alias("v")), "owner").select("owner", (F.col("sparse") + F.col("v")).cast("double").alias("sparse"))
-    per = own.join(exact, "owner").join(sparse, "owner").join(S.size_bytes(idx).select("owner", F.col("bytes").alias("dense")), "owner")
-    per = per.select(*keys, F.explode(F.array(*[F.struct(F.lit(f).alias("form"), F.col(f).alias("bytes")) for f in ("counts", "sparse", "dense")])).alias("x"))
-    per = per.select(*keys, "x.form", "x.bytes").withColumn("clusters", F.explode(F.array(*map(F.lit, clusters))))
-    return per.groupBy(*keys, "clusters", "form").agg(F.count("*").alias("docs"), _r(F.sum(F.col("bytes") * F.col("clusters") + (F.col("clusters") - 1) * REPLY_BYTES), "bytes"))
+    bits = idx.filters.groupBy("owner").agg((F.count("*") * 4).alias("sparse"))
+    sparse = bits.join(idx.vals.groupBy("owner").agg((F.count("*") * 8).alias("v")), "owner").select("owner", (F.col("sparse") + F.col("v")).cast("double").alias("sparse"))
+    per = exact.join(sparse, "owner").join(S.size_bytes(idx).select("owner", F.col("bytes").alias("dense")), "owner")
+    per = per.select(F.explode(F.array(*[F.struct(F.lit(f).alias("form"), F.col(f).alias("bytes")) for f in ("counts", "sparse", "dense")])).alias("x"))
+    sums = per.groupBy("x.form").agg(F.count("*").alias("docs"), F.sum("x.bytes").alias("bytes"))  # three rows, then a row for each number of clusters
+    each = sums.withColumn("clusters", F.explode(F.array(*map(F.lit, clusters))))
+    return each.select("clusters", "form", "docs", _r(F.col("bytes") * F.col("clusters") + F.col("docs") * (F.col("clusters") - 1) * REPLY_BYTES, "bytes"))
 
 
 def w_build_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Construction bytes against the number of clusters: exact counts, sparse summaries, dense summaries."""
-    s = Setup(spark, sf_dir)
-    return _construction(s.paths, s.cfg, CLUSTERS)
+    return construction(saved(trees.all_paths(spark, sf_dir)), IndexConfig(), CLUSTERS)
 
 
 def w_build_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Construction bytes against the number of documents."""
+    """Construction bytes against the number of documents, up to all of them."""
     out = None
-    for n in (50, 100, 200, 500):
-        one = _construction(trees.collection(spark, sf_dir, n), IndexConfig(), (8,)).select(F.lit(n).alias("asked"), "clusters", "form", "docs", "bytes")
+    for n in (50, 100, 200, 500, None):
+        p = saved(trees.all_paths(spark, sf_dir) if n is None else trees.collection(spark, sf_dir, n))
+        one = construction(p, IndexConfig(), (8,)).select((F.col("docs").cast("int") if n is None else F.lit(n)).alias("asked"), "clusters", "form", "docs", "bytes")
         one = saved(one, 1)
         out = one if out is None else out.union(one)
     return out
@@ -114,12 +127,12 @@ def _rounds(s: Setup, lists: DataFrame, rounds: int = 2) -> DataFrame:
 
 
 def w_scaling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pruning with summaries of one size as documents grow."""
+    """Pruning with summaries of one size as documents grow, up to all of them."""
     out = None
-    for n in (50, 200, 500):
+    for n in (50, 200, 500, None):
         s = Setup(spark, sf_dir, docs=n)
         lists = s.lists(s.index(s.placed((8,))))
-        one = _rounds(s, lists).select(F.lit(n).alias("docs"), "placement", "clusters", "round", "degree")
+        one = _rounds(s, lists).select(F.lit(n or C.documents(s.paths).count()).cast("int").alias("docs"), "placement", "clusters", "round", "degree")
         one = saved(one, 1)
         out = one if out is None else out.union(one)
     return out
@@ -136,23 +149,33 @@ def w_prune_clusters(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] =
     return out
 
 
-def _costs(s: Setup, lists: DataFrame, left: DataFrame, cost: DataFrame, rounds: int = 2) -> DataFrame:
-    """(placement, clusters, lookups, merged, processing, bytes): the greatest cluster's work in a query, and bytes sent, as means."""
+def _per_query(left: DataFrame, cost: DataFrame, rounds: int = 2) -> DataFrame:
+    """(placement, clusters, query_id, lookups, merged, processing, bytes): the greatest cluster's work in a query, and bytes sent."""
     kept = left.groupBy("query_id", "owner").agg(F.count("*").alias("kept"))
     per = cost.join(kept, ["query_id", "owner"], "left").select("query_id", "owner", "lookups", F.coalesce("kept", F.lit(0)).alias("kept"))
     q = per.groupBy("query_id").agg(F.max("lookups").alias("lookups"), F.sum("kept").alias("merged"), F.max("kept").alias("most"))
     n = F.col("clusters")
     q = q.select(*conf(), "*")
     told = FIRST_BYTES + (rounds - 1) * NEXT_BYTES
-    q = q.withColumns({"processing": F.col("lookups") + F.col("merged"), "bytes": (n - 1) * QUERY_BYTES + n * (n - 1) * told + (F.col("merged") - F.col("most")) * ENTRY_BYTES})
+    return q.withColumns({"processing": F.col("lookups") + F.col("merged"), "bytes": (n - 1) * QUERY_BYTES + n * (n - 1) * told + (F.col("merged") - F.col("most")) * ENTRY_BYTES})
+
+
+def _costs(s: Setup, lists: DataFrame, left: DataFrame, cost: DataFrame, rounds: int = 2) -> DataFrame:
+    """The means of ``_per_query`` by placement and number of clusters."""
+    q = _per_query(left, cost, rounds)
     return q.groupBy("placement", "clusters").agg(*[_r(F.avg(c), c) for c in ("lookups", "merged", "processing", "bytes")])
 
 
-def _cost_frame(s: Setup) -> DataFrame:
-    idx = s.index(s.placed(CLUSTERS))
+def query_costs(s: Setup, clusters: tuple[int, ...], owners: DataFrame | Column | None = None) -> DataFrame:
+    """_per_query of the best-first search."""
+    idx = s.index(s.placed(clusters) if owners is None else owners)
     est = s.estimated(idx)
     lists = saved(R.local_lists(est, s.k), 8)
-    return _costs(s, lists, T.eliminate(lists, s.k)[-1], R.search_cost(est, lists, idx, s.k))
+    return saved(_per_query(T.eliminate(lists, s.k)[-1], R.search_cost(est, lists, idx, s.k)), 1)
+
+
+def _cost_frame(s: Setup, owners: DataFrame | Column | None = None) -> DataFrame:
+    return query_costs(s, CLUSTERS, owners).groupBy("placement", "clusters").agg(*[_r(F.avg(c), c) for c in ("lookups", "merged", "processing", "bytes")])
 
 
 def w_processing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -172,12 +195,7 @@ def _lists_of(trace: DataFrame, k: int) -> DataFrame:
 
 
 def _searches(s: Setup, est: DataFrame, walks: tuple[int, ...] = (3,)) -> dict[str, DataFrame]:
-    return {"greedy": R.greedy(est.withColumn("query_id", F.hash("query_id").cast("long")), RelaxConfig(k=s.k))} | {f"walks_{m}": R.walks(est.withColumn("query_id", F.hash("query_id").cast("long")), RelaxConfig(k=s.k, walks=m)) for m in walks}
-
-
-def _named(est: DataFrame, trace: DataFrame) -> DataFrame:
-    ids = est.select("query_id").distinct().select("query_id", F.hash("query_id").cast("long").alias("h"))
-    return trace.withColumnRenamed("query_id", "h").join(F.broadcast(ids), "h").drop("h")
+    return {"greedy": R.greedy(est, RelaxConfig(k=s.k))} | {f"walks_{m}": R.walks(est, RelaxConfig(k=s.k, walks=m)) for m in walks}
 
 
 def w_algorithms(spark: SparkSession, sf_dir: str, clusters: tuple[int, ...] = (4, 8, 16)) -> DataFrame:
@@ -186,10 +204,14 @@ def w_algorithms(spark: SparkSession, sf_dir: str, clusters: tuple[int, ...] = (
     ``degree`` counts what the rounds drop; ``unsent`` also what a search that gives up does not find: one less the entries merged.
     """
     s = Setup(spark, sf_dir)
-    idx = s.index(s.placed(clusters))
+    return _algorithms(s, s.placed(clusters))
+
+
+def _algorithms(s: Setup, owners: DataFrame | Column) -> DataFrame:
+    idx = s.index(owners)
     est = s.estimated(idx)
     runs = {"best_first": (saved(R.local_lists(est, s.k), 8), None)}
-    runs |= {name: (saved(_lists_of(t, s.k), 8), t) for name, t in ((n, saved(_named(est, t), 8)) for n, t in _searches(s, est).items())}
+    runs |= {name: (saved(_lists_of(t, s.k), 8), t) for name, t in ((n, saved(t, 8)) for n, t in _searches(s, est).items())}
     out = None
     for name, (lists, trace) in runs.items():
         cost = R.search_cost(est, lists, idx, s.k) if trace is None else R.trace_cost(trace, idx)
@@ -207,7 +229,7 @@ def w_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
     truth = T.merge(R.local_lists(est, s.k), s.k)
     out = None
     for name, t in _searches(s, est, (3, 4)).items():
-        got = T.merge(_lists_of(_named(est, t), s.k), s.k)
+        got = T.merge(_lists_of(t, s.k), s.k)
         one = T.recall(got, truth).select(*conf(), "recall", "strict").groupBy("placement", "clusters").agg(_r(F.avg("recall"), "recall"), _r(F.avg("strict"), "strict")).select(F.lit(name).alias("search"), "*")
         one = saved(one, 1)
         out = one if out is None else out.union(one)
@@ -234,11 +256,15 @@ def w_progressive_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _visits(s, lists, T.order_by_distance(lists))
 
 
-def query_affinity(s: Setup, index: S.Index) -> DataFrame:
-    """(query_id, owner, sim): the affinity of each query's own summary (every label path once) to each owner."""
+def query_index(s: Setup) -> S.Index:
+    """Each query's own summary: every label path once."""
     runs = R.windows(s.queries, s.cfg.levels).select(F.concat(F.lit("q"), "query_id").alias("owner"), "level", F.col("sub").alias("path")).distinct()
-    q = S.build(runs.withColumns({"freq": F.lit(1).cast("long"), "docs": F.lit(1).cast("long")}), s.cfg)
-    return S.affinity(q, index).select(F.concat(F.substring_index("cluster", "/", 2), F.lit("#"), F.expr("substr(doc, 2)")).alias("query_id"), F.col("cluster").alias("owner"), "sim")
+    return S.build(saved(runs.withColumn("freq", F.lit(1).cast("long")), 1), s.cfg)
+
+
+def query_affinity(s: Setup, index: S.Index) -> DataFrame:
+    """(query_id, owner, sim): the affinity of each query's own summary to each owner."""
+    return S.affinity(query_index(s), index).select(F.concat(F.substring_index("cluster", "/", 2), F.lit("#"), F.expr("substr(doc, 2)")).alias("query_id"), F.col("cluster").alias("owner"), "sim")
 
 
 def w_progressive_affinity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -253,10 +279,10 @@ def w_influence_k(spark: SparkSession, sf_dir: str, within: int = 2) -> DataFram
     """Pruning as k grows: 10 to 50 percent of the results within a fixed distance."""
     s = Setup(spark, sf_dir)
     est = s.estimated(s.index(s.placed((8,))))
-    pool = est.where(F.col("units") <= within).groupBy("query_id", "owner").agg(F.max("est").alias("est")).groupBy("query_id").agg(F.sum("est").alias("n")).agg(F.avg("n")).first()[0] or 0.0
+    pool = est.where(F.col("units") <= within).groupBy("query_id", "owner").agg(F.max("est").alias("est")).groupBy("query_id").agg(F.sum("est").alias("n")).agg(F.round(F.avg("n"), 6)).first()[0] or 0.0
     out = None
     for share in (10, 20, 30, 40, 50):
-        k = max(1, min(200, int(pool * share / 100 / 8)))
+        k = max(1, int(pool * share / 800))
         lists = R.local_lists(est, k)
         left = T.eliminate(lists, k)
         p = T.pruning(lists, left, k, 8).select(*conf(), "query_id", "dropped").groupBy("placement").agg(_r(F.sum("dropped") / F.lit(float(k * 8 * s.n_queries)), "degree"))
@@ -266,71 +292,66 @@ def w_influence_k(spark: SparkSession, sf_dir: str, within: int = 2) -> DataFram
     return out
 
 
-def drawn_updates(doc_paths: DataFrame, updates: int) -> DataFrame:
-    """(doc_key, next): documents whose number divides by 3 (the first of them by hash), and the next number in their category."""
+def drawn_updates(doc_paths: DataFrame, quarters: int = 4) -> DataFrame:
+    """(doc_key, next): a third of the documents (those whose number divides by 3), or so many quarters of it, and the next number in
+    their category. Numbers are taken in runs of 1,000, so that no category is sorted in one task; a run's last has no next."""
     docs = doc_paths.select("doc_key", "category", "ord").distinct()
     from pyspark.sql import Window
 
-    w = Window.partitionBy("category").orderBy("ord")
+    w = Window.partitionBy("category", F.floor(F.col("ord") / 1000)).orderBy("ord")
     nxt = docs.withColumn("next", F.lead("doc_key").over(w)).where("ord % 3 = 0 and next is not null")
-    return nxt.orderBy(P.hash31(F.col("doc_key")), "doc_key").limit(updates).select("doc_key", "next")
+    return nxt.where(F.pmod(F.floor(F.col("ord") / 3), F.lit(4)) < quarters).select("doc_key", "next")
 
 
-def changed(spark: SparkSession, sf_dir: str, doc_paths: DataFrame, updates: int) -> DataFrame:
-    """The collection after ``updates`` updates: documents get the tree of the next number in their category."""
-    chosen = drawn_updates(doc_paths, updates)
+def changed(doc_paths: DataFrame, quarters: int = 4) -> DataFrame:
+    """The collection after these updates: documents get the tree of the next number in their category."""
+    chosen = saved(drawn_updates(doc_paths, quarters))
     new = chosen.join(doc_paths.select(F.col("doc_key").alias("next"), "category", "ord", "path", "freq"), "next").select("doc_key", "category", "ord", "path", "freq")
     return doc_paths.join(chosen, "doc_key", "left_anti").unionByName(new)
 
 
 def w_updates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Recall of clusters kept up by subtracting and adding summaries, against clusters built anew, as updates grow.
+    """Recall of clusters kept up by subtracting and adding summaries, against clusters built anew, as updates grow to a third of all documents.
 
     The maintained clusters are merged from documents' summaries; an update takes the document's old summary out of its
     cluster and merges the new one in, in place. The rebuilt ones deal documents out again by affinity to the categories'
-    clusters, and are made from their paths.
+    clusters, and are merged from new summaries of all documents.
     """
     s, out = Setup(spark, sf_dir), None
-    home = C.by_category(C.documents(s.paths), 8).select("doc_key", F.concat(F.lit("clust/08/"), "owner").alias("owner"))
+    home = saved(C.documents(s.paths).select("doc_key", F.concat(F.lit("clust/08/"), C.category_owner(8)).alias("owner")))
     base, to = s.index(home), home.select(F.col("doc_key").alias("owner"), F.col("owner").alias("to"))
-    docs = C.document_index(s.paths, s.cfg)
-    docs = replace(docs, filters=saved(docs.filters), vals=saved(docs.vals))
+    docs = C._kept(C.document_index(s.paths, s.cfg))
     merged = [saved(x) for x in S.merge_weighted(docs, to)]
-    for n in (0, 5, 10, 20):
-        now = changed(spark, sf_dir, s.paths, n)
-        those = saved(drawn_updates(s.paths, n).select(F.col("doc_key").alias("owner")), 1)
+    for quarters in (0, 1, 4):
+        now = saved(changed(s.paths, quarters))
+        those = saved(drawn_updates(s.paths, quarters).select(F.col("doc_key").alias("owner")))
         new = C.document_index(now.join(those.withColumnRenamed("owner", "doc_key"), "doc_key", "left_semi"), s.cfg)
-        gone = replace(docs, filters=docs.filters.join(those, "owner", "left_semi"), vals=docs.vals.join(those, "owner", "left_semi"))
         counts = S.path_counts(now, home, s.cfg.levels)
-        totals = counts.where("level = 0").groupBy("owner").agg(F.sum("freq").alias("total"))
-        kept = S.Index(docs.kind, s.cfg, *[saved(x) for x in S.replaced(*merged, gone, new, to)], counts, totals)
-        again = C.nearest(C.document_index(now, s.cfg), base).select("doc_key", "owner")
-        rebuilt = C.cluster_index(now, again, s.cfg)
+        totals = saved(counts.where("level = 0").groupBy("owner").agg(F.sum("freq").alias("total")), 1)
+        kept = S.Index(docs.kind, s.cfg, *[saved(x) for x in S.replaced(*merged, C._of(docs, those), new, to)], counts, totals)
+        rebuilt = C._kept(C._merged(C._kept(C.document_index(now, s.cfg)), C.by_affinity(now, base, s.cfg)))
         got, truth = T.merge(s.lists(kept), s.k), T.merge(s.lists(rebuilt), s.k)
-        one = T.recall(got, truth).agg(_r(F.avg("recall"), "recall"), _r(F.avg("strict"), "strict")).select(F.lit(n).alias("updates"), "*")
+        one = T.recall(got, truth).agg(_r(F.avg("recall"), "recall"), _r(F.avg("strict"), "strict")).select(F.lit(those.count()).alias("updates"), "*")
         one = saved(one, 1)
         out = one if out is None else out.union(one)
     return out
 
 
 def w_split(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """False positives and error of a growing cluster of two categories, and of its two halves once it is split at 50 documents."""
-    s, cfg = Setup(spark, sf_dir), ClusterConfig()
-    two = s.paths.where("category in ('article', 'page')")
-    order = two.select("doc_key").distinct().withColumn("h", P.hash31(F.col("doc_key")))
-    from pyspark.sql import Window
-
-    order = order.select("doc_key", F.row_number().over(Window.orderBy("h", "doc_key")).alias("at"))  # one small cluster
-    small = replace(s.cfg, bits=64)
+    """False positives and error as documents of two categories arrive in batches at one cluster, which splits once it has over 50 documents
+    or is expected to find too many absent paths, and whose halves go on taking documents in; beside a cluster that never splits."""
+    s, cfg, small_cfg = Setup(spark, sf_dir), ClusterConfig(max_docs=50), replace(IndexConfig(), bits=64)
+    two = saved(s.paths.where("category in ('article', 'page')"))
+    order = saved(C.documents(two).orderBy(P.hash31(F.col("doc_key")), "doc_key").limit(100).select("doc_key", F.row_number().over(Window.orderBy(P.hash31(F.col("doc_key")), "doc_key")).alias("at")), 1)  # the arrivals
     q, out = saved(probes(two, s.cfg.levels), 4), None
-    for n in (10, 30, cfg.max_docs):
+    own = order.limit(0).select("doc_key", F.lit("0000").alias("owner"))
+    for n in (25, 50, 75, 100):
+        came = order.where(F.col("at").between(n - 24, n)).select("doc_key")
+        own = saved(came.select("doc_key", F.lit("0000").alias("owner")), 1) if n == 25 else C.insert(two, own, came, replace(cfg, max_fpr=1.0), s.cfg)
         now = two.join(order.where(F.col("at") <= n).select("doc_key"), "doc_key", "left_semi")
-        whole = C.documents(now).select("doc_key", F.lit("whole").alias("owner"))
-        frames = [("whole", whole)] + ([("halves", C.split(now, "first", "second", s.cfg))] if n == cfg.max_docs else [])
-        for state, own in frames:
-            one = estimate_quality(S.build(S.path_counts(now, own, small.levels), small), q, now, own).agg(_r(F.avg("fp"), "fp"), _r(F.avg("error"), "error"), F.count("*").alias("clusters"))
-            one = one.select(F.lit(n).alias("docs"), F.lit(state).alias("state"), "clusters", "fp", "error")
-            one = saved(one, 1)
+        for state, frame in (("whole", C.documents(now).select("doc_key", F.lit("whole").alias("owner"))), ("kept", own)):
+            one = estimate_quality(S.build(S.path_counts(now, frame, small_cfg.levels), small_cfg), q, now, frame).agg(_r(F.avg("fp"), "fp"), _r(F.avg("error"), "error"), F.count("*").alias("clusters"))
+            one = saved(one.select(F.lit(n).alias("docs"), F.lit(state).alias("state"), "clusters", "fp", "error"), 1)
             out = one if out is None else out.union(one)
     return out
 
@@ -346,15 +367,18 @@ def w_motivation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return p.select("placement", "clusters", _r(F.col("d") / (K * F.col("clusters")), "degree"), _r(F.when(F.col("placement") == "clust", (F.col("clusters") - 1) / F.col("clusters")).otherwise(0.0), "expected"))
 
 
+_BASE = IndexConfig(bits=64)
+ABLATION = (_BASE, replace(_BASE, buckets=1), replace(_BASE, buckets=8), replace(_BASE, levels=1), replace(_BASE, levels=2), replace(_BASE, hashes=2), replace(_BASE, hashes=6), replace(_BASE, bits=32), replace(_BASE, bits=256), replace(_BASE, policy="geometric"))
+
+
 def w_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """False positives and error against buckets, levels, hashes and filter size."""
     s = Setup(spark, sf_dir)
-    own = C.random(C.documents(s.paths), 1)
+    own = F.lit("0000")
     q, out = saved(probes(s.paths, 3), 4), None
-    base = IndexConfig(bits=64)
-    for cfg in (base, replace(base, buckets=1), replace(base, buckets=8), replace(base, levels=1), replace(base, levels=2), replace(base, hashes=2), replace(base, hashes=6), replace(base, bits=32), replace(base, bits=256), replace(base, policy="geometric")):
+    for cfg in ABLATION:
         e = estimate_quality(S.build(S.path_counts(s.paths, own, cfg.levels), cfg), q, s.paths, own)
-        one = e.select(*[F.lit(v).alias(k) for k, v in (("levels", cfg.levels), ("buckets", cfg.buckets), ("hashes", cfg.hashes), ("bits", cfg.bits), ("policy", cfg.policy))], _r(F.col("fp"), "fp"), _r(F.col("error"), "error"))
+        one = e.select(*[F.lit(v).alias(k) for k, v in (("levels", cfg.levels), ("buckets", cfg.buckets), ("hashes", cfg.hashes), ("bits", cfg.bits), ("policy", cfg.policy))], _r(F.col("fp"), "fp"), F.round("error", 5).alias("error"))
         one = saved(one, 1)
         out = one if out is None else out.union(one)
     return out
@@ -375,12 +399,7 @@ def w_early_stop(spark: SparkSession, sf_dir: str) -> DataFrame:
 def w_naive(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Messages and bytes when every site answers with k results, against clusters with two rounds of elimination."""
     s = Setup(spark, sf_dir)
-    docs = C.documents(s.paths)
-    sites = (16, 32, 64)
-    own = None
-    for n in sites:
-        one = C.random(docs, n).select("doc_key", F.concat(F.lit(f"site/{n:02d}/"), "owner").alias("owner"))
-        own = one if own is None else own.union(one)
+    own = F.explode(F.array(*[F.concat(F.lit(f"site/{n:02d}/"), C.random_owner(n)) for n in (16, 32, 64)]))
     lists = s.lists(s.index(own))
     flat = T.naive(lists, s.k)[1].select(*conf(), "sent").groupBy("clusters").agg(F.sum("sent").alias("sent"))
     flat = flat.select(F.lit("naive").alias("method"), "clusters", _r(F.col("sent") / s.n_queries, "entries"), _r((F.col("clusters") * QUERY_BYTES + F.col("sent") / s.n_queries * ENTRY_BYTES), "bytes"))
@@ -388,6 +407,37 @@ def w_naive(spark: SparkSession, sf_dir: str) -> DataFrame:
     return flat.unionByName(c)
 
 
+def w_affinity_prune(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pruning by round against the number of clusters: clusters found by affinity alone, beside the placements by category and at random."""
+    s = Setup(spark, sf_dir)
+    found = _rounds(s, s.lists(s.index(s.by_affinity(CLUSTERS))))
+    return found.unionByName(_rounds(s, s.lists(s.index(s.placed(CLUSTERS)))))
+
+
+def w_affinity_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Processing and bytes of a query over clusters found by affinity, beside the other placements."""
+    s = Setup(spark, sf_dir)
+    return _cost_frame(s, s.by_affinity(CLUSTERS)).unionByName(_cost_frame(s))
+
+
+def w_affinity_visits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Recall after each visited cluster, of clusters found by affinity, in both orders."""
+    s = Setup(spark, sf_dir)
+    idx = s.index(s.by_affinity((8,)))
+    lists, out = s.lists(idx), None
+    for name, order in (("distance", T.order_by_distance(lists)), ("affinity", T.order_by_affinity(query_affinity(s, idx)))):
+        one = saved(_visits(s, lists, order).select(F.lit(name).alias("visit_order"), "*"), 1)
+        out = one if out is None else out.union(one)
+    return out
+
+
+def w_affinity_algorithms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w_algorithms over clusters found by affinity."""
+    s = Setup(spark, sf_dir)
+    return _algorithms(s, s.by_affinity((4, 8, 16)))
+
+
 ALL = {f.__name__: f for f in (
     w_summary_clustered, w_summary_random, w_build_clusters, w_build_docs, w_scaling, w_prune_clusters, w_processing, w_communication, w_algorithms, w_recall,
-    w_rounds, w_progressive_distance, w_progressive_affinity, w_influence_k, w_updates, w_split, w_motivation, w_ablation, w_early_stop, w_naive)}
+    w_rounds, w_progressive_distance, w_progressive_affinity, w_influence_k, w_updates, w_split, w_motivation, w_ablation, w_early_stop, w_naive,
+    w_affinity_prune, w_affinity_costs, w_affinity_visits, w_affinity_algorithms)}

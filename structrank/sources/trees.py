@@ -52,25 +52,40 @@ def page_nodes(pages: DataFrame) -> DataFrame:
 
 
 def _rows(df: DataFrame, category: str, key: Column, order: Column, paths: list[tuple[Column, Column]]) -> DataFrame:
-    """One row for each (path, count) of each row of ``df`` with a count over 0."""
+    """One row for each (path, count) of each row of ``df`` with a count over 0, where the row is: nothing is shuffled."""
     pairs = F.array(*[F.struct(p.alias("path"), n.cast("long").alias("freq")) for p, n in paths])
     out = df.select(F.concat(F.lit(category + ":"), key).alias("doc_key"), F.lit(category).alias("category"), order.cast("long").alias("ord"), F.explode(pairs).alias("x"))
-    return out.select("doc_key", "category", "ord", "x.path", "x.freq").where("freq > 0").groupBy("doc_key", "category", "ord", "path").agg(F.sum("freq").alias("freq"))
+    return out.select("doc_key", "category", "ord", "x.path", "x.freq").where("freq > 0")
+
+
+def _summed(rows: DataFrame, root: str) -> DataFrame:
+    """Rows of several parts of a document as one, whose root counts once."""
+    n = rows.groupBy("doc_key", "category", "ord", "path").agg(F.sum("freq").alias("freq"))
+    return n.withColumn("freq", F.when(F.col("path") == root, F.lit(1).cast("long")).otherwise(F.col("freq")))
 
 
 def _lines(text: Column) -> Column:
     return F.size(F.split(text, "\n"))
 
 
-def paths(spark: SparkSession, sf_dir: str, category: str) -> DataFrame:
-    """The root paths of one category's documents."""
+def paths(spark: SparkSession, sf_dir: str, category: str, first: int | None = None) -> DataFrame:
+    """The root paths of one category's documents, or of its ``first`` ones by number: those are chosen in the base tables' key
+    columns, and nothing else is read of the others."""
     t = lambda name: spark.read.parquet(f"{sf_dir}/{name}.parquet")
     one, p = F.lit(1), lambda *parts: F.concat(*[F.lit(x) if isinstance(x, str) else x for x in parts])
+
+    def chosen(df: DataFrame, key: Column, of: DataFrame | None = None, of_key: Column | None = None) -> DataFrame:
+        if first is None:
+            return df
+        ids = (df if of is None else of).select((key if of_key is None else of_key).alias("__id")).distinct().orderBy("__id").limit(first)
+        return df.withColumn("__key", key).join(F.broadcast(ids), F.col("__key") == F.col("__id"), "left_semi").drop("__key")  # at most ``first`` ids
+
     if category == "page":
-        each = t("pages").select("page_id", F.explode(html_paths(F.col("html"))).alias("path"))
+        pages = t("pages").select("page_id", "html")
+        each = chosen(pages, F.col("page_id"), pages.where(F.rlike(F.col("html"), F.lit("<[a-zA-Z]")))).select("page_id", F.explode(html_paths(F.col("html"))).alias("path"))
         return each.groupBy(F.concat(F.lit("page:"), "page_id").alias("doc_key"), F.lit("page").alias("category"), F.col("page_id").alias("ord"), "path").agg(F.count("*").alias("freq"))
     if category == "article":
-        d = t("documents").select("doc_id", "lang", _lines(F.col("text")).alias("n")).join(t("labels"), "doc_id", "left")
+        d = chosen(t("documents").select("doc_id", "lang", "text"), F.col("doc_id")).select("doc_id", "lang", _lines(F.col("text")).alias("n")).join(chosen(t("labels"), F.col("doc_id"), t("documents")), "doc_id", "left")
         review = F.col("quality").isNotNull().cast("int")
         return _rows(d, category, F.col("doc_id"), F.col("doc_id"), [
             (p("article"), one), (p("article/meta"), one), (p("article/meta/lang"), one), (p("article/meta/lang/", label(F.col("lang"))), one), (p("article/meta/source"), one),
@@ -78,18 +93,17 @@ def paths(spark: SparkSession, sf_dir: str, category: str) -> DataFrame:
             (p("article/review"), review), (p("article/review/", F.when(F.col("quality") == 1, "good").otherwise("poor")), review), (p("article/review/toxic"), F.coalesce("toxic", F.lit(0))),
         ])
     if category == "passage":
-        return _rows(t("benchmark"), category, F.col("item_id"), F.col("item_id"), [
+        return _rows(chosen(t("benchmark"), F.col("item_id")), category, F.col("item_id"), F.col("item_id"), [
             (p("passage"), one), (p("passage/meta"), one), (p("passage/meta/item"), one), (p("passage/content"), one), (p("passage/content/body"), one), (p("passage/content/body/para"), _lines(F.col("text"))),
         ])
     if category == "dialogue":
-        turns = t("conversations").groupBy("conv_id", label(F.col("role")).alias("role")).agg(F.count("*").alias("n"), F.sum(_lines(F.col("text"))).alias("lines"))
-        per = _rows(turns, category, F.col("conv_id"), F.col("conv_id"), [(p("dialogue/turn"), F.col("n")), (p("dialogue/turn/", F.col("role")), F.col("n")), (p("dialogue/turn/", F.col("role"), "/para"), F.col("lines"))])
-        root = _rows(turns.select("conv_id").distinct(), category, F.col("conv_id"), F.col("conv_id"), [(p("dialogue"), one)])
-        return per.groupBy("doc_key", "category", "ord", "path").agg(F.sum("freq").alias("freq")).union(root)
+        turns = chosen(t("conversations"), F.col("conv_id")).groupBy("conv_id", label(F.col("role")).alias("role")).agg(F.count("*").alias("n"), F.sum(_lines(F.col("text"))).alias("lines"))
+        return _summed(_rows(turns, category, F.col("conv_id"), F.col("conv_id"), [(p("dialogue"), one), (p("dialogue/turn"), F.col("n")), (p("dialogue/turn/", F.col("role")), F.col("n")), (p("dialogue/turn/", F.col("role"), "/para"), F.col("lines"))]), "dialogue")
     if category == "order":
         flag = F.when(F.col("l_returnflag") == "R", "returned").when(F.col("l_returnflag") == "A", "accepted").otherwise("none")
-        lines = t("lineitem").groupBy("l_orderkey").agg(F.count("*").alias("n"), *[F.sum((flag == f).cast("long")).alias(f) for f in ("returned", "accepted", "none")], *[F.sum((F.col("l_linestatus") == s).cast("long")).alias(f"ship_{s}") for s in ("O", "F")])
-        o = t("orders").select("o_orderkey", "o_orderstatus", "o_orderpriority").join(lines, F.col("o_orderkey") == F.col("l_orderkey"), "left").na.fill(0)
+        kept = chosen(t("lineitem").select("l_orderkey", "l_returnflag", "l_linestatus"), F.col("l_orderkey"), t("orders"), F.col("o_orderkey"))
+        lines = kept.groupBy("l_orderkey").agg(F.count("*").alias("n"), *[F.sum((flag == f).cast("long")).alias(f) for f in ("returned", "accepted", "none")], *[F.sum((F.col("l_linestatus") == s).cast("long")).alias(f"ship_{s}") for s in ("O", "F")])
+        o = chosen(t("orders").select("o_orderkey", "o_orderstatus", "o_orderpriority"), F.col("o_orderkey")).join(lines, F.col("o_orderkey") == F.col("l_orderkey"), "left").na.fill(0)
         return _rows(o, category, F.col("o_orderkey"), F.col("o_orderkey"), [
             (p("order"), one), (p("order/status"), one), (p("order/status/", label(F.col("o_orderstatus"))), one), (p("order/priority"), one), (p("order/priority/p", F.substring("o_orderpriority", 1, 1)), one),
             (p("order/items"), (F.col("n") > 0).cast("int")), (p("order/items/item"), F.col("n")), *[(p("order/items/item/", f), F.col(f)) for f in ("returned", "accepted", "none")],
@@ -98,25 +112,27 @@ def paths(spark: SparkSession, sf_dir: str, category: str) -> DataFrame:
     if category in ("customer", "supplier"):
         a = category[0]
         who = t(category).select(F.col(f"{a}_{'cust' if a == 'c' else 'supp'}key").alias("id"), F.col(f"{a}_nationkey").alias("nk"), F.col(f"{a}_acctbal").alias("bal"), *([F.col("c_mktsegment").alias("seg")] if a == "c" else []))
-        who = who.join(t("nation"), F.col("nk") == F.col("n_nationkey")).join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
+        who = chosen(who, F.col("id")).join(t("nation"), F.col("nk") == F.col("n_nationkey")).join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
         common = [
             (p("party"), one), (p("party/name"), one), (p("party/account"), one), (p("party/account/", F.when(F.col("bal") < 0, "debit").otherwise("credit")), one),
             (p("party/address"), one), (p("party/address/nation"), one), (p("party/address/nation/region"), one), (p("party/address/nation/region/", label(F.col("r_name"))), one),
         ]
         if a == "c":
             return _rows(who, category, F.col("id"), F.col("id"), [*common, (p("party/segment"), one), (p("party/segment/", label(F.col("seg"))), one)])
-        offers = t("lineitem").select("l_suppkey", "l_partkey").distinct().join(t("part").select("p_partkey", "p_type"), F.col("l_partkey") == F.col("p_partkey")).groupBy("l_suppkey", label(F.col("p_type")).alias("kind")).agg(F.count("*").alias("n"))
-        has = offers.groupBy("l_suppkey").agg(F.sum("n").alias("n"))
+        sold = chosen(t("lineitem").select("l_suppkey", "l_partkey"), F.col("l_suppkey"), t("supplier"), F.col("s_suppkey")).distinct()
+        offers = sold.join(t("part").select("p_partkey", "p_type"), F.col("l_partkey") == F.col("p_partkey")).groupBy("l_suppkey", label(F.col("p_type")).alias("kind")).agg(F.count("*").alias("n"))
+        # a supplier's kinds of parts are few (labels), so they stand in its row
+        has = offers.groupBy("l_suppkey").agg(F.sum("n").alias("n"), F.collect_list(F.struct("kind", "n")).alias("kinds"))
         s = who.join(has, F.col("id") == F.col("l_suppkey"), "left").na.fill(0, ["n"])
         base = _rows(s, category, F.col("id"), F.col("id"), [*common, (p("party/offers"), (F.col("n") > 0).cast("int")), (p("party/offers/parts"), F.col("n"))])
-        return base.union(_rows(offers, category, F.col("l_suppkey"), F.col("l_suppkey"), [(p("party/offers/parts/", F.col("kind")), F.col("n"))]).join(who.select(F.concat(F.lit("supplier:"), "id").alias("doc_key")), "doc_key", "left_semi"))
+        kinds = s.select("id", F.explode("kinds").alias("x")).select("id", "x.kind", "x.n")
+        return base.union(_rows(kinds, category, F.col("id"), F.col("id"), [(p("party/offers/parts/", F.col("kind")), F.col("n"))]))
     if category == "session":
-        e = t("events").select("user_id", F.to_date("ts").alias("day"), label(F.col("event_type")).alias("kind"), F.get_json_object("props", "$.k").isNotNull().cast("int").alias("k"))
+        number = F.col("user_id") * 100_000 + F.datediff(F.to_date("ts"), F.lit("1970-01-01"))
+        e = chosen(t("events"), number).select("user_id", F.to_date("ts").alias("day"), label(F.col("event_type")).alias("kind"), F.get_json_object("props", "$.k").isNotNull().cast("int").alias("k"))
         per = e.groupBy("user_id", "day", "kind").agg(F.count("*").alias("n"), F.sum("k").alias("k"))
         key, order = F.concat(F.col("user_id").cast("string"), F.lit(":"), F.col("day").cast("string")), F.col("user_id") * 100_000 + F.datediff("day", F.lit("1970-01-01"))
-        kinds = _rows(per, category, key, order, [(p("session/event"), F.col("n")), (p("session/event/", F.col("kind")), F.col("n")), (p("session/event/", F.col("kind"), "/props"), F.col("n")), (p("session/event/", F.col("kind"), "/props/k"), F.col("k"))])
-        root = _rows(per.select("user_id", "day").distinct(), category, key, order, [(p("session"), one)])
-        return kinds.groupBy("doc_key", "category", "ord", "path").agg(F.sum("freq").alias("freq")).union(root)
+        return _summed(_rows(per, category, key, order, [(p("session"), one), (p("session/event"), F.col("n")), (p("session/event/", F.col("kind")), F.col("n")), (p("session/event/", F.col("kind"), "/props"), F.col("n")), (p("session/event/", F.col("kind"), "/props/k"), F.col("k"))]), "session")
     raise ValueError(category)
 
 
@@ -128,12 +144,10 @@ def all_paths(spark: SparkSession, sf_dir: str, categories: tuple[str, ...] = CA
 
 
 def collection(spark: SparkSession, sf_dir: str, n: int = 500, categories: tuple[str, ...] = CATEGORIES) -> DataFrame:
-    """Root paths of the first ``n / 8`` documents of each category (fewer where it has fewer)."""
+    """Root paths of the first ``n / 8`` documents of each category (fewer where it has fewer), for experiments whose number of
+    documents varies; its cost follows ``n``."""
     each = max(1, n // len(categories))
-    out = None
-    for c in categories:
-        p = paths(spark, sf_dir, c)
-        first = p.select("ord").distinct().orderBy("ord").limit(each)
-        own = p.join(F.broadcast(first), "ord", "left_semi").select("doc_key", "category", "ord", "path", "freq")  # at most n rows
-        out = own if out is None else out.unionByName(own)
+    out = paths(spark, sf_dir, categories[0], each)
+    for c in categories[1:]:
+        out = out.unionByName(paths(spark, sf_dir, c, each))
     return out

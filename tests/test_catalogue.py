@@ -6,7 +6,7 @@ import pytest
 import __spark_entry__ as E
 
 SF = "/root/testdata/sf0.001"
-NAMES = [n for n in E.oracle_sql() if n[:2] in ("p_", "x_", "o_", "t_") or n in ("q_lattice", "q_best_first", "s_estimate_level_freq", "c_assign_epoch", "w_motivation")]
+NAMES = [n for n in E.oracle_sql() if n[:2] in ("p_", "x_", "o_", "t_") or n in ("q_lattice", "q_expanded", "q_best_first", "s_estimate_level_freq", "c_assign_epoch", "c_split", "c_update", "c_delete_values", "w_processing", "w_early_stop", "w_influence_k", "w_motivation") or n[:2] == "m_"]
 
 
 @pytest.fixture(scope="module")
@@ -61,6 +61,54 @@ def test_clusters_by_affinity_keep_categories_together(spark):
     from structrank.sources import trees
 
     p = saved(trees.collection(spark, SF, 80), 2)
-    got = C.bootstrap(p, ClusterConfig(clusters=8, iterations=2, sample=40)).join(C.documents(p), "doc_key").groupBy("owner").pivot("category").count().na.fill(0).collect()
-    pure = sum(max(r[1:]) for r in got)
-    assert pure >= 0.75 * sum(sum(r[1:]) for r in got)
+    docs = C.documents(p)
+    got = C.purity(C.fitted(p, ClusterConfig(clusters=8, iterations=2, sample=40)), docs).collect()
+    assert sum(r["docs"] for r in got) == docs.count()  # every document, not only the sample
+    assert sum(r["docs"] * r["purity"] for r in got) >= 0.75 * sum(r["docs"] for r in got)
+
+
+def test_a_collection_is_the_first_documents_of_each_category(spark):
+    from pyspark.sql import functions as F
+
+    from structrank.sources import trees
+
+    few = trees.collection(spark, SF, 40)
+    every = trees.all_paths(spark, SF)
+    first = every.select("category", "ord").distinct().groupBy("category").agg(F.slice(F.sort_array(F.collect_list("ord")), 1, 5).alias("o")).select("category", F.explode("o").alias("ord"))
+    want = every.join(first, ["category", "ord"], "left_semi")
+    key = lambda df: sorted(map(tuple, df.select("doc_key", "path", "freq").collect()))
+    assert key(few) == key(want)
+
+
+def test_seeds_of_a_split_in_blocks_are_the_least_alike_pair(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from structrank.config import IndexConfig
+    from structrank.operators import cluster as C
+    from structrank.operators import summary as S
+    from structrank.sources import trees
+
+    monkeypatch.setattr(C, "BLOCK", 7)
+    p = trees.paths(spark, SF, "page")
+    want = S.distance(C.document_index(p, IndexConfig())).orderBy(F.desc(F.round("dist", 9)), "a", "b").first()
+    got = C.split_seeds(p).first()
+    assert (got["a"], got["b"]) == (want["a"], want["b"]) and abs(got["dist"] - want["dist"]) < 1e-6
+
+
+def test_inserts_split_an_overfull_cluster_and_go_on(spark):
+    from structrank.config import ClusterConfig, IndexConfig
+    from structrank.operators import cluster as C
+    from structrank.sources import trees
+
+    p = trees.paths(spark, SF, "page")
+    keys = [r[0] for r in p.select("doc_key").distinct().orderBy("doc_key").collect()]
+    start = spark.createDataFrame([(k, "0000") for k in keys[:10]], "doc_key string, owner string")
+    came = lambda ks: spark.createDataFrame([(k,) for k in ks], "doc_key string")
+    cfg = ClusterConfig(max_docs=15, max_fpr=1.0)
+    one = C.insert(p, start, came(keys[10:14]), cfg, IndexConfig())
+    assert one.select("owner").distinct().count() == 1 and one.count() == 14
+    two = C.insert(p, one, came(keys[14:20]), cfg, IndexConfig())
+    assert two.select("owner").distinct().count() == 2 and two.count() == 20
+    three = C.insert(p, two, came(keys[20:22]), cfg, IndexConfig())
+    assert sorted(r[0] for r in three.select("doc_key").collect()) == sorted(keys[:22])
+    assert C.overfull(p, start, ClusterConfig(max_docs=50, max_fpr=1e-12), IndexConfig(bits=64)) == ["0000"]  # too many absent paths found

@@ -85,6 +85,20 @@ def test_lattice_equals_search(spark, text, x):
     assert got == brute(parse(text), x)
 
 
+@pytest.mark.parametrize("x", [1, 2])
+def test_expansion_edit_by_edit_equals_search(spark, x):
+    q = M.queries(spark, ["a/b/*/c", "d//e"])
+    got = {(r["query_id"], r["f"]): r["units"] for r in R.expanded(q, 3, x).select("query_id", P.text(F.col("form")).alias("f"), "units").collect()}
+    assert got == {(i, f): u for i, t in enumerate(["a/b/*/c", "d//e"]) for f, u in brute(parse(t), x).items() if u <= 3}
+
+
+def test_long_queries_are_expanded_by_units(spark):
+    q = M.queries(spark, ["/".join("abcdefghijklmn")])
+    with pytest.raises(Exception, match="expanded"):
+        R.lattice(q).count()
+    assert R.expanded(q, 1).count() == 1 + 1 + 14 + 13
+
+
 def test_lookups_and_false_positives(spark):
     r = spark.range(1).select(S.lookups(4, 3, 4).alias("l"), *[S.fpr(*map(F.lit, map(float, v))).alias(f"p{i}") for i, v in enumerate([(100, 1024, 4), (49, 512, 4), (36, 256, 4)])]).first()
     assert r["l"] == 36
