@@ -56,7 +56,30 @@ NAMES = [
     ("json", r"\bthe software shall be used for good, not evil\b", "for good, not evil"), ("beerware", r"\bbeer-?ware licen[cs]e\b", "beer"), ("blueoak-1.0.0", r"\bblue oak model licen[cs]e\b", "blue oak"), ("mulanpsl-2.0", r"\bmulan permissive software licen[cs]e\b", "mulan"),
     ("sspl-1.0", r"\bserver side public licen[cs]e\b", "server side"), ("elastic-2.0", r"\belastic licen[cs]e\b", "elastic"), ("polyform", r"\bpolyform [\w ]{4,40}licen[cs]e\b", "polyform"), ("openrail", r"\b(?:creativeml )?open ?rail(?:-[ms]+)?(?: licen[cs]e)?\b", "rail"),
     ("public-domain", r"\b(?:is|are|placed|released|dedicated) (?:in|into|to) the public domain\b", "public domain"), ("proprietary", r"\ball rights reserved\b", "all rights reserved"), ("proprietary", r"\bproprietary and confidential\b", "proprietary and"),
-    ("proprietary", r"\bend[- ]user licen[cs]e agreement\b", "licen"), ("generic", r"\b(?:released|licen[cs]ed|distributed|available) under\b", "under"), ("generic", r"\bsee (?:the )?licen[cs]e(?: file)?\b", "licen"),
+    ("proprietary", r"\bend[- ]user licen[cs]e agreement\b", "licen"), ("apsl-1.0", rf"\bapple public source licen[cs]e{V}1(?:\.\d)?\b", "apple public source"), ("apsl-2.0", rf"\bapple public source licen[cs]e{V}2(?:\.0)?\b", "apple public source"),
+    ("apsl", r"\bapple public source licen[cs]e\b", "apple public source"), ("rpl-1.5", r"\breciprocal public licen[cs]e\b", "reciprocal public"), ("spl-1.0", r"\bsun public licen[cs]e\b", "sun public"), ("sissl", r"\bsun industry standards source licen[cs]e\b", "industry standards"),
+    ("bcl", r"\bbinary code licen[cs]e agreement\b", "binary code"), ("intel", r"\bintel open source licen[cs]e\b", "intel"), ("nokia", r"\bnokia open source licen[cs]e\b", "nokia"), ("lpl-1.02", r"\blucent public licen[cs]e\b", "lucent"),
+    ("rscpl", r"\bricoh source code public licen[cs]e\b", "ricoh"), ("npl-1.0", rf"\bnetscape public licen[cs]e{V}1\.0\b", "netscape"), ("npl-1.1", rf"\bnetscape public licen[cs]e{V}1\.1\b", "netscape"), ("npl", r"\bnetscape public licen[cs]e\b", "netscape"),
+    ("motosoto", r"\bmotosoto open source licen[cs]e\b", "motosoto"), ("cvw", r"\bmitre collaborative virtual workspace licen[cs]e\b", "mitre"), ("jabber", r"\bjabber open source licen[cs]e\b", "jabber"), ("naumen", r"\bnaumen public licen[cs]e\b", "naumen"),
+    ("ngpl", r"\bnethack general public licen[cs]e\b", "nethack"), ("oclc-2.0", r"\boclc research public licen[cs]e\b", "oclc"), ("ogtsl", r"\bopen group test suite licen[cs]e\b", "open group"), ("frameworx-1.0", r"\bframeworx open licen[cs]e\b", "frameworx"),
+    ("fair", r"\bthe fair licen[cs]e\b", "fair"), ("entessa", r"\bentessa public licen[cs]e\b", "entessa"), ("efl-2.0", rf"\beiffel forum licen[cs]e{V}2\b", "eiffel"), ("efl", r"\beiffel forum licen[cs]e\b", "eiffel"), ("ecl-1.0", rf"\beducational community licen[cs]e{V}1(?:\.0)?\b", "educational"),
+    ("ecl-2.0", rf"\beducational community licen[cs]e{V}2(?:\.0)?\b", "educational"), ("ecl", r"\beducational community licen[cs]e\b", "educational"), ("catosl-1.1", r"\bcomputer associates trusted open source licen[cs]e\b", "computer associates"),
+    ("cua-opl", r"\bcua office public licen[cs]e\b", "cua office"), ("aal", r"\battribution assurance licen[cs]e\b", "attribution assurance"), ("adobe", r"\badobe (?:systems )?(?:open )?source code licen[cs]e(?: agreement)?\b", "adobe source code"),
+    ("aladdin", r"\baladdin free public licen[cs]e\b", "aladdin"), ("condor-1.1", r"\bcondor public licen[cs]e\b", "condor"), ("cnri-python", r"\bcnri(?: python)?(?: open source)? licen[cs]e\b", "cnri"), ("zpl-1.1", rf"\bzope public licen[cs]e{V}1\.1\b", "zope"),
+    ("zpl-2.0", rf"\bzope public licen[cs]e{V}2\.0\b", "zope"), ("zpl-2.1", rf"\bzope public licen[cs]e{V}2\.1\b", "zope"), ("zpl", r"\bzope public licen[cs]e\b", "zope"), ("wxwindows", r"\bwxwindows library licen[cs]e\b", "wxwindows"),
+    ("watcom-1.0", r"\bsybase open watcom public licen[cs]e\b", "watcom"), ("vsl-1.0", r"\bvovida software licen[cs]e\b", "vovida"), ("xnet", r"\bx\.net licen[cs]e\b", "x.net"), ("ijg", r"\bindependent jpeg group licen[cs]e\b", "jpeg group"), ("curl", r"\bcurl licen[cs]e\b", "curl"),
+    ("ftl", r"\bfreetype(?: project)? licen[cs]e\b", "freetype"), ("bitstream-vera", r"\bbitstream vera(?: fonts?)? licen[cs]e\b", "bitstream"), ("gust-font", r"\bgust font licen[cs]e\b", "gust"), ("lppl-1.3", rf"\blatex project public licen[cs]e{V}1\.3[a-c]?\b", "latex project"),
+    ("lppl", r"\blatex project public licen[cs]e\b", "latex project"), ("info-zip", r"\binfo-zip licen[cs]e\b", "info-zip"), ("tcl", r"\btcl/tk licen[cs]e\b", "tcl/tk"), ("icu", r"\bicu licen[cs]e\b", "icu"), ("unicode", r"\bunicode(?: data files and software)? licen[cs]e\b", "unicode"),
+    ("hpnd", r"\bhistorical permission notice and disclaimer\b", "historical permission"), ("ntp", r"\bntp licen[cs]e\b", "ntp"), ("nlod-1.0", r"\bnorwegian licen[cs]e for open government data\b", "norwegian"), ("ogl-uk-3.0", rf"\bopen government licen[cs]e{V}3(?:\.0)?\b", "open government"),
+    ("ogl-uk", r"\bopen government licen[cs]e\b", "open government"), ("etalab-2.0", r"\blicen[cs]e ouverte\b", "ouverte"), ("cdla-permissive-1.0", r"\bcommunity data licen[cs]e agreement[- ]+permissive\b", "community data permissive"),
+    ("cdla-sharing-1.0", r"\bcommunity data licen[cs]e agreement[- ]+sharing\b", "community data sharing"), ("cal-1.0", r"\bcryptographic autonomy licen[cs]e\b", "cryptographic"), ("cern-ohl", r"\bcern open hardware licen[cs]e\b", "cern"), ("shl-0.5", r"\bsolderpad hardware licen[cs]e\b", "solderpad"),
+    ("tapr-ohl-1.0", r"\btapr open hardware licen[cs]e\b", "tapr"), ("parity-7.0.0", r"\bparity public licen[cs]e\b", "parity"), ("prosperity", r"\bprosperity public licen[cs]e\b", "prosperity"), ("hippocratic-2.1", r"\bhippocratic licen[cs]e\b", "hippocratic"),
+    ("anti-996", r"\banti-996 licen[cs]e\b", "anti-996"), ("commons-clause", r"\bcommons clause licen[cs]e condition\b", "commons clause"), ("confluent", r"\bconfluent community licen[cs]e\b", "confluent"), ("rsal", r"\bredis source available licen[cs]e\b", "redis"),
+    ("timescale", r"\btimescale licen[cs]e\b", "timescale"), ("fsl-1.1", r"\bfunctional source licen[cs]e\b", "functional source"), ("llama", r"\bllama(?: \d(?:\.\d)?)? community licen[cs]e(?: agreement)?\b", "llama community"), ("nvidia", r"\bnvidia (?:source code|software) licen[cs]e\b", "nvidia"),
+    ("otn", r"\boracle technology network licen[cs]e(?: agreement)?\b", "oracle"), ("ms-lpl", r"\bmicrosoft limited public licen[cs]e\b", "microsoft limited"), ("egenix-1.1.0", r"\begenix(?:\.com)? public licen[cs]e\b", "egenix"), ("erlpl-1.1", r"\berlang public licen[cs]e\b", "erlang"),
+    ("sgi-b-2.0", rf"\bsgi free software licen[cs]e(?: b)?{V}2(?:\.0)?\b", "sgi free"), ("sgi-b", r"\bsgi free software licen[cs]e\b", "sgi free"), ("plexus", r"\bplexus classworlds licen[cs]e\b", "plexus"), ("miros", r"\bmir-?os licen[cs]e\b", "mir"), ("gl2ps", r"\bgl2ps licen[cs]e\b", "gl2ps"),
+    ("nasa-1.3", r"\bnasa open source agreement\b", "nasa open source"), ("rpsl-1.0", r"\brealnetworks public source licen[cs]e\b", "realnetworks"), ("simpl-2.0", r"\bsimple public licen[cs]e\b", "simple public"), ("oset-2.1", r"\boset(?: foundation)? public licen[cs]e\b", "oset"),
+    ("liliq", r"\blicen[cs]e libre du qu[eé]bec\b", "libre du"), ("ppl", r"\bpeer production licen[cs]e\b", "peer production"), ("gpl-classpath", r"\bgnu classpath exception to the licen[cs]e\b", "classpath"), ("apafml", r"\badobe postscript afm licen[cs]e\b", "postscript"),
 ]
 TAGS = [
     ("mit", "MIT"), ("mit-0", "MIT-0"), ("apache-1.0", "Apache-1.0"), ("apache-1.1", "Apache-1.1"), ("apache-2.0", "Apache-2.0"), ("gpl-1.0", "GPL-1.0"), ("gpl-2.0", "GPL-2.0"), ("gpl-3.0", "GPL-3.0"), ("lgpl-2.0", "LGPL-2.0"),
@@ -76,8 +99,7 @@ URLS = [
     ("cc-by-nd", r"creativecommons\.org/licen[cs]es/by-nd/\d\.\d"), ("cc-by-nc-sa", r"creativecommons\.org/licen[cs]es/by-nc-sa/\d\.\d"), ("cc-by-nc-nd", r"creativecommons\.org/licen[cs]es/by-nc-nd/\d\.\d"), ("bsl-1.0", r"boost\.org/LICENSE_1_0"), ("unlicense", r"unlicen[cs]e\.org"),
 ]
 #: Every rule's matches hold the words of one of these (lower case); a text without any of them is not looked at again.
-GATES = ("licen", "license", "spdx", "public domain", "permission", "redistribution", "rights reserved", "creative", "proprietary", "gpl", "bsd", "cc0", "cc-by", "wtfpl", "same terms", "not evil", "open", "under", "mozilla.org", "eclipse.org", "no attribution")
-GAP = r"(?:[\\s*#/;-]+)"
+GATES = ("licen", "spdx", "public domain", "permission", "redistribution", "rights reserved", "creative", "proprietary", "gpl", "bsd", "cc0", "cc-by", "wtfpl", "same terms", "not evil", "open", "under", "mozilla.org", "eclipse.org", "no attribution")
 
 
 def _spaced(name: str) -> str:
@@ -96,7 +118,7 @@ def _needs_license(name: str) -> bool:
 
 
 def rules() -> list[Rule]:
-    """All rules in order. Priority: 4 tag line, 3 address or versioned name, 2 name, 1 generic notice."""
+    """All rules in order. Priority: 4 tag line, 3 address or versioned name, 2 name."""
     out: list[Rule] = []
 
     def add(label: str, keyword: str, pattern: str, priority: int, confidence: float) -> None:
@@ -109,6 +131,6 @@ def rules() -> list[Rule]:
     for label, url in URLS:
         add(label, {"mit": "opensource.org", "unlicense": "unlicen"}.get(label, url.replace("\\", "").split("/")[0]), url, 3, 0.95)
     for label, name, keyword in NAMES:
-        generic = label in ("generic", "proprietary", "public-domain")
-        add(label, f"{keyword} licen" if _needs_license(name) and "licen" not in keyword else keyword, _spaced(name), 1 if label == "generic" else 3 if V in name else 2, 0.3 if label == "generic" else 0.5 if generic else 0.9)
+        loose = label in ("proprietary", "public-domain")
+        add(label, f"{keyword} licen" if _needs_license(name) and "licen" not in keyword else keyword, _spaced(name), 3 if V in name else 2, 0.5 if loose else 0.9)
     return out

@@ -23,7 +23,7 @@ from structrank.llm.spans import places
 PHRASES = (("mit", ("mit", "license")), ("apache", ("apache", "license")), ("gpl", ("general", "public", "license")))
 #: Separators of words before A-Z are lowered.
 RAW_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-LEVELS = (1, 2, 3, 4)
+LEVELS = (2, 3, 4)
 
 
 def _words(keywords: Iterable[str]) -> list[tuple[str, list[str]]]:
