@@ -1,6 +1,6 @@
 """Language-model scoring with a log-frequency Bloom filter.
 
-Counts of words and word pairs of the training rows are summed by shard (ranges of the hash). A count c is stored as its
+Counts of words and word pairs of the training rows are summed by shard (ranges of the hash, as many as the bytes of text ask for). A count c is stored as its
 level 1 + floor(log_base c): the n-gram goes into the filter once for each level up to its own, and a reader asks for
 level after level until one is missing. Each shard fills its own segment of the filter, sized by what it holds. A filter of
 up to ``MOST_BITS`` is broadcast; the segments of a larger one stay at their shards, which answer packed probes, with the
@@ -28,6 +28,8 @@ from structrank.llm.common import U, as_long, hash_one, mix, saved, text_batches
 BASE, BITS, PROBES, MOST_BITS, WEIGHT = 1.5, 8, 4, 1 << 30, 0.7
 #: Words whose counts every task has, tokens counted at once by a task, rows in a request.
 HEAVY, TOKENS, ROWS = 1 << 17, 1 << 20, 50_000
+#: Bytes of text whose words and pairs share a shard, about; bounds a shard's cells and the memory of its task.
+SHARD_BYTES = 16 << 20
 #: Bits of a pair's hash that are kept beside its shard.
 KEPT = 40
 END, START = U(hash_one(b" end ")), U(hash_one(b" start "))
@@ -241,7 +243,8 @@ def _counts(docs: DataFrame, shift: int) -> DataFrame:
 def fit(docs: DataFrame) -> tuple[Model, DataFrame, int]:
     """(model, exact counts and segments by shard, bits of the shard number). Learns from the rows that are not held out, all of them."""
     spark = docs.sparkSession
-    shift = max(1, min(20, math.ceil(math.log2(max(2, int(spark.conf.get("spark.sql.shuffle.partitions")))))))
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    shift = max(1, min(20, math.ceil(math.log2(max(2, int(spark.conf.get("spark.sql.shuffle.partitions")), size / SHARD_BYTES)))))
     made = saved(_counts(docs, shift))
     counts = made.where(F.col("kind") == COUNTS)
     total, distinct, room = made.agg(*[F.coalesce(F.sum(F.when(F.col("kind") == k, F.col(c))), F.lit(0)) for k, c in ((COUNTS, "n"), (COUNTS, "v"), (PAIR, "n"))]).first()

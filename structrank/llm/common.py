@@ -27,10 +27,13 @@ def fresh(df: DataFrame, base: str) -> str:
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder, which all executors share; one of our own only where none is set, as in tests."""
+    """The session's checkpoint folder, which all executors share. One of our own only in local mode; a cluster must name one."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+        at = spark.conf.get("spark.checkpoint.dir", None)
+        if not at and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        sc.setCheckpointDir(at or "/tmp/checkpoints")
     return sc.getCheckpointDir()
 
 

@@ -75,9 +75,12 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int
         grams = [r[0] for r in wins.select(F.explode(F.transform(F.sequence(F.lit(1), F.col("len") - q + 1), lambda i: _gram(F.col("words"), i, q)))).distinct().collect()]
         suspect = (n >= q) & F.exists(F.sequence(F.lit(1), F.greatest(n - q + 1, F.lit(1)), F.lit(stride)), lambda i: _gram(F.col("w"), i, q).isin(grams))
         return rows.select("doc_id", "k1", "k2", n.cast("long").alias("n_words"), F.when(suspect, probes(known)).otherwise(none).alias("found"))
-    seen = rows.select("k1", "k2", F.explode(probes()).alias("f"))
-    some = seen.join(wins.select(F.col("h").alias("bh")).distinct(), F.col("f.h") == F.col("bh"), "left_semi").groupBy("k1", "k2").agg(F.collect_set("f").alias("found"))
-    return rows.select("doc_id", "k1", "k2", n.cast("long").alias("n_words")).join(some, ["k1", "k2"], "left").select("doc_id", "k1", "k2", "n_words", F.coalesce("found", none).alias("found"))
+    # without a set at hand: places and hashes leave the rows, and the words of what is found are taken from them again
+    place = lambda x: F.struct(x["at"].alias("at"), x["len"].alias("len"), x["h"].alias("h"))
+    seen = rows.select("k1", "k2", F.explode(F.transform(probes(), place)).alias("f"))
+    some = seen.join(wins.select(F.col("h").alias("bh")).distinct(), F.col("f.h") == F.col("bh"), "left_semi").groupBy("k1", "k2").agg(F.collect_set("f").alias("f"))
+    worded = F.transform("f", lambda x: F.struct(x["at"].alias("at"), x["len"].alias("len"), x["h"].alias("h"), F.slice("w", x["at"], x["len"]).alias("words")))
+    return rows.join(some, ["k1", "k2"], "left").select("doc_id", "k1", "k2", n.cast("long").alias("n_words"), F.coalesce(worded, none).alias("found"))
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_grams: int = 200_000) -> DataFrame:
@@ -125,7 +128,8 @@ def report(docs: DataFrame, benchmark: DataFrame, window: int = 10) -> DataFrame
 
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = 10, mode: str = "documents") -> DataFrame:
     """``docs`` without leaks. mode 'documents' drops each document with a hit; 'spans' cuts the hit words (with the
-    separators that follow each) out of the text and keeps the rest; columns are those of ``docs``.
+    separators that follow each) out of the text and keeps the rest; columns are those of ``docs``. Null and empty texts stay;
+    repeated rows share their fate; null ids do not matter; an empty table or benchmark changes nothing.
     """
     if mode not in ("documents", "spans"):
         raise ValueError(mode)

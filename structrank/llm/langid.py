@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from structrank.llm.common import fresh
+from structrank.llm.common import fresh, text_batches
 
 ORDERS = (1, 2, 3)
 #: Start positions handled at once; longer texts are cut into overlapping segments that lose no n-gram.
@@ -149,7 +149,8 @@ def is_held_out(doc_id: Column) -> Column:
 
 
 def fit(docs: DataFrame, bits: int = 15, max_train: int = 200_000, max_langs: int = 256, evidence: int = 200, alpha: float = 0.1) -> Model:
-    """Learns from text and lang of rows that are not held out.
+    """Learns from text and lang of rows that are not held out; rows without either, and texts without letters, teach nothing. From an
+    empty table comes a model that knows no language. Repeated rows count as often as they occur, a null doc_id as a training row.
 
     ``max_train``: bound of labelled rows learned from; with more, a hash of doc_id picks that many of them. Buckets:
     ``2**bits`` for each n-gram order. ``evidence``: n-grams that count in full towards a score. ``max_langs``: an error beyond.
@@ -165,7 +166,7 @@ def fit(docs: DataFrame, bits: int = 15, max_train: int = 200_000, max_langs: in
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = np.zeros(width * len(langs), np.int64)
-        for b in batches:
+        for b in text_batches(batches):
             texts, of = b.column("t").to_pylist(), np.array([place[x] for x in b.column("l").to_pylist()], np.int64)
             for cat, marks in _segments(texts):
                 for o in ORDERS:
@@ -195,7 +196,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in text_batches(batches):
             names, scores = shared.value.predict(b.column("t").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(names, pa.string()), pa.array(scores, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
 
@@ -205,7 +206,8 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
 def keep(docs: DataFrame, model: Model, least: float = 0.25, allowed: tuple[str, ...] | None = None) -> DataFrame:
     """The rows of ``docs`` whose language is known with a score of ``least`` or more (and among ``allowed``), and whose n-grams are
-    not strange to it, all columns as they are. The score alone can not be under 1 / languages."""
+    not strange to it, all columns as they are. The score alone can not be under 1 / languages. Null, empty and letterless texts go;
+    repeated rows share their fate, null ids do not matter, and a model without languages keeps nothing."""
     shared, flag = docs.sparkSession.sparkContext.broadcast(model), fresh(docs, "__kept")
 
     @F.arrow_udf("boolean")

@@ -12,36 +12,48 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Secrets of every text, and weak parts linked to complementary ones. Null is empty; empty texts have no spans; repeated rows and null ids
+    get a row each; positions are code points, in texts of any length; an empty table gives no rows."""
     from structrank.llm import secrets
 
     return secrets.report(_table(spark, sf_dir, "documents"))
 
 
 def op2_prefix_tree_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of documents whose 4-word shingle sets overlap by 85 % or more. Null, empty and blank texts are their own component; repeated
+    rows get equal results; a row without doc_id gets its class' component or null; an empty table gives no rows."""
     from structrank.llm import trie_join
 
     return trie_join.report(_table(spark, sf_dir, "documents"))
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Word-piece counts of every text by a public vocabulary. Null is empty and has no tokens; repeated rows and null ids get a row each; an
+    empty table gives no rows."""
     from structrank.llm import word_pieces
 
     return word_pieces.count_tokens(_table(spark, sf_dir, "documents"))
 
 
 def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Where every piece of every document stands. Null and empty texts hold their end token; texts beyond the greatest capacity are cut;
+    repeated rows are packed each for itself; null ids are kept; an empty table gives no rows."""
     from structrank.llm import packing
 
     return packing.pack(_table(spark, sf_dir, "documents"))
 
 
 def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What is left of every text without strings of 400 bytes that occur anywhere else. Null is empty; repeated rows count as occurrences;
+    null ids are kept; an empty table gives no rows."""
     from structrank.llm import substrings
 
     return substrings.report(_table(spark, sf_dir, "documents"))
 
 
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every text by a model of the rows that are not held out. Null and letterless texts are ``und`` with score 0; equal texts get
+    equal results; null ids count as training rows; an empty table gives no rows."""
     from structrank.llm import langid
 
     docs = _table(spark, sf_dir, "documents")
@@ -49,24 +61,32 @@ def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of every text that lie in windows of benchmark items. Null has no words; repeated rows and null ids get a row each; items without
+    words are no windows; an empty table gives no rows, an empty benchmark no hits."""
     from structrank.llm import decontaminate
 
     return decontaminate.report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
 
 def op8_transport_streams(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every text as a transport stream, read back. Null is empty (64 bytes of padding); repeated rows and null ids get a row each; an empty table
+    gives no rows."""
     from structrank.llm import transport
 
     return transport.report(_table(spark, sf_dir, "documents"))
 
 
 def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """License phrases and detections of every text. Null and empty texts have none; repeated rows and null ids get a row each; an empty table gives
+    no rows."""
     from structrank.llm import licenses
 
     return licenses.report(_table(spark, sf_dir, "documents"))
 
 
 def op10_bloom_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scores of every text by a unigram base and a Bloom-filter model. Null and empty texts are one end token; repeated rows get equal results; a
+    null id counts as a training row; an empty table gives no rows."""
     from structrank.llm import bloom_lm
 
     return bloom_lm.score(_table(spark, sf_dir, "documents"))

@@ -9,7 +9,8 @@ work, and a subtree is left as soon as what remains on either side cannot reach
 All pairs of a group of like texts are never made. Exact copies of a set are one class. In each group of a shared shingle
 all members are first linked to the one that has the shingle first, the least edited, if they are similar to it (one candidate a member, in as many
 stars as a frequent shingle has salts). Components that still share a group's shingles are then joined as wholes: the larger
-one stands in tries, the sets of the smaller one walk them until a link is found.
+one stands in tries, the sets of the smaller one walk them until a link is found. In a group of more than ``CROWDED``
+components they are not paired either: all of its sets stand in tries, and each one walks them for links to other components.
 """
 
 from __future__ import annotations
@@ -32,6 +33,8 @@ SHARED = 3
 STAR = 20_000
 #: Sets in one trie, about.
 CHUNK = 512
+#: Components of one shingle's group that are paired; more of them meet in the group's tries.
+CROWDED = 200
 _MULT = mix(np.arange(1, 65, dtype=np.uint64) * U(0xC2B2AE3D27D4EB4F)) | U(1)
 
 
@@ -141,8 +144,9 @@ class PrefixTree:
                 child = upper
             node, at = child, at + k
 
-    def similar(self, x: np.ndarray, percent: int, first: bool = False) -> list[tuple[object, int, int]]:
-        """(key, size, overlap) of each stored set whose Jaccard similarity to ``x`` is ``percent`` or more, or of the first found."""
+    def similar(self, x: np.ndarray, percent: int, first: bool = False, skip=None) -> list[tuple[object, int, int]]:
+        """(key, size, overlap) of each stored set whose Jaccard similarity to ``x`` is ``percent`` or more, or of the first found;
+        keys that ``skip`` holds true are passed over."""
         out, nx = [], len(x)
         stack = [(child, 0, 0) for child in self.root.below.values()]
         while stack:
@@ -151,7 +155,7 @@ class PrefixTree:
             got += int((x[np.minimum(at, nx - 1)] == node.seg).sum()) if nx else 0
             used = int(np.searchsorted(x, node.seg[-1], side="right"))
             for key, n in node.ends:
-                if (100 + percent) * got >= percent * (nx + n):
+                if (100 + percent) * got >= percent * (nx + n) and not (skip and skip(key)):
                     out.append((key, n, got))
                     if first:
                         return out
@@ -172,12 +176,13 @@ class Join:
         if not 50 < percent <= 100:
             raise ValueError("percent must be over 50, at most 100")
         self.words, self.percent = words, percent
-        self.docs = docs.select(F.col("doc_id").cast("long").alias("d"), F.col("text").alias("t"))
+        k1, k2 = F.xxhash64("text"), F.xxhash64(F.lit("text"), F.col("text"))
+        self.docs = docs.select(F.col("doc_id").cast("long").alias("d"), k1.alias("k1"), k2.alias("k2"), F.col("text").alias("t"))
         self.level, self.salts = _levels(_sketch(self.docs.select(F.col("t").alias("text")), words))
         self.shared = docs.sparkSession.sparkContext.broadcast((self.level, self.salts))
 
     def rows(self) -> DataFrame:
-        """(d, n, c1, c2, head, hot): each row's set size, its set's 128-bit name, and the first shingles with their salts."""
+        """(d, k1, k2, n, c1, c2, head, hot): each row's text by two hashes, set size, its set's 128-bit name, and the first shingles with their salts."""
         words, percent, shared = self.words, self.percent, self.shared
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -195,9 +200,9 @@ class Join:
                     hots.append(salts[(head & U(SLOTS - 1)).astype(np.int64)])
                 offs = pa.array(np.concatenate([[0], np.cumsum([len(x) for x in heads])]).astype(np.int32))
                 flat = lambda xs, kind: pa.ListArray.from_arrays(offs, pa.array(np.concatenate(xs) if xs else np.zeros(0), kind))
-                yield pa.RecordBatch.from_arrays([b.column("d"), pa.array(n, pa.int64()), pa.array(c1, pa.int64()), pa.array(c2, pa.int64()), flat(heads, pa.int64()), flat(hots, pa.int32())], names=["d", "n", "c1", "c2", "head", "hot"])
+                yield pa.RecordBatch.from_arrays([b.column("d"), b.column("k1"), b.column("k2"), pa.array(n, pa.int64()), pa.array(c1, pa.int64()), pa.array(c2, pa.int64()), flat(heads, pa.int64()), flat(hots, pa.int32())], names=["d", "k1", "k2", "n", "c1", "c2", "head", "hot"])
 
-        return self.docs.mapInArrow(run, "d long, n long, c1 long, c2 long, head array<long>, hot array<int>")
+        return self.docs.mapInArrow(run, "d long, k1 long, k2 long, n long, c1 long, c2 long, head array<long>, hot array<int>")
 
     def sets(self, wanted: DataFrame) -> DataFrame:
         """(d, n, s) of the documents in ``wanted`` (one column): read again, only they leave the scan."""
@@ -217,13 +222,15 @@ class Join:
         """(a, b): each probe that is similar to a member of its key, with that member; only one of them with ``first``.
 
         members(key, d), probes(key, label, d). A key's members stand in tries of about ``CHUNK`` sets each; every probe of the
-        key walks them. What leaves the tasks is links, and with ``first`` one for each label and trie.
+        key walks them. What leaves the tasks is links, and with ``first`` one for each label and trie. Members that have a label
+        too are linked to probes of smaller labels only, once for each two labels and trie.
         """
+        apart = "label" in members.columns
         percent = self.percent
         members, probes = saved(members.distinct()), saved(probes.distinct())
         held = saved(self.sets(members.select("d").union(probes.select("d")).distinct()))
         sizes = members.groupBy("key").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
-        stored = members.join(sizes, "key").select("key", F.pmod(F.xxhash64("d"), F.col("chunks")).cast("int").alias("chunk"), F.lit(0).alias("role"), F.lit(0).cast("long").alias("label"), "d")
+        stored = members.join(sizes, "key").select("key", F.pmod(F.xxhash64("d"), F.col("chunks")).cast("int").alias("chunk"), F.lit(0).alias("role"), (F.col("label") if apart else F.lit(0)).cast("long").alias("label"), "d")
         asking = probes.join(sizes, "key").select("key", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.lit(1).alias("role"), "label", "d")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,10 +242,15 @@ class Join:
                         key, tree, linked = (k, chunk), PrefixTree(), set()
                     s = np.frombuffer(raw, np.uint64)
                     if role == 0:
-                        tree.add(d, s)
+                        tree.add((d, label), s)
+                    elif apart:
+                        for (b, other), _, _ in tree.similar(s, percent, skip=lambda x, own=label, done=linked: x[1] <= own or (own, x[1]) in done):
+                            if (label, other) not in linked:
+                                linked.add((label, other))
+                                found.append((d, b))
                     elif not first or label not in linked:
                         hit = tree.similar(s, percent, first)
-                        found += [(d, b) for b, _, _ in hit]
+                        found += [(d, b) for (b, _), _, _ in hit]
                         if hit:
                             linked.add(label)
                 yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], names=["a", "b"])
@@ -273,8 +285,11 @@ class Join:
         placed = grouped.select("g", "rep", "n", "p").join(label, "rep", "left").withColumn("c", F.coalesce("c", "rep"))
         need = F.least(F.lit(SHARED).cast("long"), F.ceil(F.col("n") * percent / 100))
         inside = placed.groupBy("g", "c").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.max(F.col("n") - F.col("p")).alias("rest"), F.min(need).alias("need"))
-        inside = saved(inside.withColumn("several", F.count("*").over(Window.partitionBy("g"))).where("several > 1").drop("several"))
-        x, y = (inside.select("g", *[F.col(k).alias(f"{side}{k}") for k in ("c", "lo", "hi", "rest", "need")]) for side in "xy")
+        inside = saved(inside.withColumn("several", F.count("*").over(Window.partitionBy("g"))).where("several > 1"))
+        crowds = saved(inside.where(F.col("several") > CROWDED).select("g").distinct())
+        crowded = crowds.limit(1).count() > 0
+        few = inside.where(F.col("several") <= CROWDED)
+        x, y = (few.select("g", *[F.col(k).alias(f"{side}{k}") for k in ("c", "lo", "hi", "rest", "need")]) for side in "xy")
         alike = (100 * F.col("xhi") >= percent * F.col("ylo")) & (100 * F.col("yhi") >= percent * F.col("xlo"))
         # of the shingles that similar sets share, the i-th leaves room for what is left from there on and i - 1 before it
         room = lambda before: (100 + percent) * (F.least("xrest", "yrest") + before) >= percent * (F.col("xlo") + F.col("ylo"))
@@ -288,31 +303,41 @@ class Join:
         rest = saved(rest.select(F.when(F.col("xs") >= F.col("ys"), F.col("xc")).otherwise(F.col("yc")).alias("key"), F.when(F.col("xs") >= F.col("ys"), F.col("yc")).otherwise(F.col("xc")).alias("label")))
         stored = rest.select("key").distinct().join(every.withColumnRenamed("c", "key"), "key").select("key", F.col("rep").alias("d"))
         asking = rest.join(every.withColumnRenamed("c", "label"), "label").select("key", "label", F.col("rep").alias("d"))
-        more = saved(self.verify(stored, asking, first=True))
+        more = self.verify(stored, asking, first=True)
+        if crowded:  # pairs that share such a group's shingle meet there, all others above
+            own = saved(placed.join(crowds, "g", "left_semi").select(F.col("g").alias("key"), F.col("c").alias("label"), F.col("rep").alias("d")))
+            more = more.union(self.verify(own, own, first=False))
+        more = saved(more)
         joined = components(links.union(more)) if more.limit(1).count() else known
         return rows, classes.select("c1", "c2", "n", "rep").join(joined.withColumnRenamed("node", "rep"), "rep", "left").select("c1", "c2", "n", F.coalesce("component", "rep").alias("component_id"))
 
 
+def _placed(docs: DataFrame, words: int, percent: int) -> DataFrame:
+    """(d, k1, k2, n, component_id) of each row."""
+    rows, found = Join(docs, words, percent).run()
+    return rows.select("d", "k1", "k2", "n", "c1", "c2").join(found, ["c1", "c2", "n"], "left").select("d", "k1", "k2", "n", F.coalesce("component_id", F.col("d")).alias("component_id"))
+
+
 def report(docs: DataFrame, words: int = 4, percent: int = 85) -> DataFrame:
     """(doc_id, n_shingles, component_id) of each row: words are runs of other than ASCII white space, A-Z lowered.
 
     Null, empty and blank texts have no shingles and are their own component. A row without a doc_id cannot be named by a
-    link; it gets the component of its set's class where there is one, else null. Repeated rows get equal results.
+    link; it gets the component of its set's class where there is one, else null. Repeated rows get equal results, an empty table none.
     """
-    rows, found = Join(docs, words, percent).run()
-    return rows.select("d", "n", "c1", "c2").join(found, ["c1", "c2", "n"], "left").select(
-        F.col("d").cast(docs.schema["doc_id"].dataType).alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("component_id", F.col("d")).alias("component_id"),
-    )
+    return _placed(docs, words, percent).select(F.col("d").cast(docs.schema["doc_id"].dataType).alias("doc_id"), F.col("n").alias("n_shingles"), "component_id")
 
 
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest doc_id, and one of exactly repeated rows; all columns as
-    they are. Rows without shingles and rows without a doc_id stay."""
-    rank, d, drop = fresh(docs, "__rank"), fresh(docs, "__d"), fresh(docs, "__drop")
-    found = report(docs, words, percent).where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("c"), F.min("component_id").alias("component"), F.max("n_shingles").alias("n"))
-    # ids to drop, and ids of several rows; a filter of them keeps all other texts out of the shuffle
-    goes = (F.col("n") > 0) & (F.col("component") != F.col("doc_id"))
-    odd = saved(found.where(goes | (F.col("c") > 1)).select(F.col("doc_id").cast("long").alias(d), goes.alias(drop)))
+    """``docs`` with one row of each component: one of the smallest doc_id; all columns as they are.
+
+    Rows without shingles (null, empty, blank texts) stay, of exactly repeated ones (id and text) one; rows without a doc_id stay.
+    """
+    rank, d, one, two, drop, has = (fresh(docs, f"__{x}") for x in ("rank", "d", "one", "two", "drop", "has"))
+    found = _placed(docs, words, percent).where("d is not null").groupBy("d", "k1", "k2").agg(F.count("*").alias("c"), F.min("component_id").alias("component"), F.max("n").alias("n"))
+    found = found.withColumn("rows", F.sum("c").over(Window.partitionBy("d")))
+    # rows to drop, and ids of several rows; a filter of them keeps all other texts out of the shuffle
+    goes = (F.col("n") > 0) & (F.col("component") != F.col("d"))
+    odd = saved(found.where(goes | (F.col("rows") > 1)).select(F.col("d").alias(d), F.col("k1").alias(one), F.col("k2").alias(two), goes.alias(drop), (F.col("n") > 0).alias(has)))
     flt = docs.sparkSession.sparkContext.broadcast(bloom(odd.select(d)))
 
     @F.arrow_udf("boolean")
@@ -320,6 +345,10 @@ def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame
         return pa.array(flt.value.contains(np.ascontiguousarray(ids.fill_null(0).to_numpy(zero_copy_only=False)).astype(np.int64)))
 
     may = may_go(F.col("doc_id").cast("long")) & F.col("doc_id").isNotNull()
-    asked = docs.where(may).join(odd, F.col("doc_id").cast("long") == F.col(d), "left").where(~F.coalesce(F.col(drop), F.lit(False)))
-    one = asked.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id").orderBy(F.xxhash64("text")))).where(F.col(rank) == 1)
-    return docs.where(~may).unionByName(one.select(*[F.col(f"`{c}`") for c in docs.columns]))
+    text = F.xxhash64("text"), F.xxhash64(F.lit("text"), F.col("text"))
+    same = (F.col("doc_id").cast("long") == F.col(d)) & (text[0] == F.col(one)) & (text[1] == F.col(two))
+    asked = docs.where(may).join(odd, same, "left").where(~F.coalesce(F.col(drop), F.lit(False)))
+    # of an id's rows one with shingles stays (they are one component or its only member left), and each different one without
+    alike = [F.coalesce(F.col(has), F.lit(True)), *[F.when(~F.col(has), x) for x in text]]
+    kept = asked.withColumn(rank, F.row_number().over(Window.partitionBy("doc_id", *alike).orderBy(*text))).where(F.col(rank) == 1)
+    return docs.where(~may).unionByName(kept.select(*[F.col(f"`{c}`") for c in docs.columns]))

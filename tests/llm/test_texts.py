@@ -73,8 +73,9 @@ def near_rows():
     return rows
 
 
-@pytest.mark.parametrize(("k", "percent"), [(4, 85), (5, 80)])
-def test_near_duplicates_against_all_pairs(docs, k, percent, monkeypatch):
+@pytest.mark.parametrize(("k", "percent", "crowded"), [(4, 85, 200), (5, 80, 200), (4, 85, 2)])
+def test_near_duplicates_against_all_pairs(docs, k, percent, crowded, monkeypatch):
+    monkeypatch.setattr(trie_join, "CROWDED", crowded)
     monkeypatch.setattr(trie_join, "STAR", 40)
     monkeypatch.setattr(trie_join, "CHUNK", 8)
     rows = near_rows()
@@ -104,6 +105,35 @@ def test_near_duplicates_against_all_pairs(docs, k, percent, monkeypatch):
     assert sorted(x for x in ids if x is not None) == sorted({c for _, n, c in want if n} | {i for i, n, _ in want if not n}) and ids.count(None) == 1
 
 
+def test_crowded_groups_are_joined_in_tries(docs, monkeypatch):
+    """Many texts that share rare shingles without being alike, and pairs among them that are."""
+    monkeypatch.setattr(trie_join, "CROWDED", 5)
+    monkeypatch.setattr(trie_join, "CHUNK", 8)
+    rng = random.Random(12)
+    common_ = " ".join(f"c{i}" for i in range(12))
+    rows = []
+    for i in range(60):
+        own = [f"x{rng.randint(0, 10**6)}" for _ in range(25)]
+        rows.append((2 * i, f"{common_} {' '.join(own)}"))
+        if i % 3 == 0:
+            rows.append((2 * i + 1, f"{common_} {' '.join(own)} tail"))
+    got = {r["doc_id"]: r["component_id"] for r in trie_join.report(docs(rows)).collect()}
+    assert got == {i: i - i % 2 for i, _ in rows}
+
+
+def test_near_duplicates_edges(docs):
+    assert trie_join.report(docs([])).collect() == [] and trie_join.one_of_each(docs([])).collect() == []
+    long = " ".join(f"w{i}" for i in range(60_000))
+    rows = [(3, long), (1, long + " end"), (7, "one two three four five six"), (7, "seven eight nine ten eleven twelve"), (8, "one two three four five six"), (9, None), (9, ""), (9, None), (None, long)]
+    got = {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in trie_join.report(docs(rows, extra=True)).collect()}
+    assert {(3, 59_997, 1), (1, 59_998, 1), (None, 59_997, 1), (8, 3, 7), (9, 0, 9)} <= got
+    kept = [(r["doc_id"], r["text"]) for r in trie_join.one_of_each(docs(rows, extra=True)).collect()]
+    # an id of two texts keeps one with shingles; its empty rows are told apart by text
+    assert sorted(i for i, _ in kept if i is not None) == [1, 7, 9, 9] and (None, long) in kept
+    rows = [(2, "a b c d e f"), (5, "a b c d e f"), (5, "p q r s t u")]
+    assert sorted((r["doc_id"], r["text"]) for r in trie_join.one_of_each(docs(rows)).collect()) == [(2, "a b c d e f"), (5, "p q r s t u")]
+
+
 def test_prefix_tree_finds_what_scanning_finds():
     rng = np.random.default_rng(2)
     sets = [np.unique(rng.integers(0, 60, rng.integers(1, 40)).astype(np.uint64)) for _ in range(150)]
@@ -268,9 +298,49 @@ def test_languages_are_told_apart(spark, docs):
     assert langid.predict(docs([(1, "abc")]), none).first()["lang_pred"] == "und"
 
 
+def test_language_scores_equal_a_plain_naive_bayes(spark):
+    rng = random.Random(14)
+    letters = {"aa": "abcdeé", "bb": "cdefgß", "cc": "abxyzñ"}
+    rows = [(i, " ".join("".join(rng.choice(letters[x]) for _ in range(rng.randint(1, 7))) for _ in range(rng.randint(1, 40))) + rng.choice([" 12!", "", " Ab"]), x, "s", 0) for i in range(90) for x in [list(letters)[i % 3]]]
+    rows += [(90, rows[0][1], "aa", "s", 0), (91, None, "aa", "s", 0), (92, "7 7", "bb", "s", 0), (93, "ab", None, "s", 0)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    bits, alpha, evidence = 9, 0.1, 200
+    model = langid.fit(d, bits=bits)
+
+    def grams(text):
+        flat = "".join(c if c.isalpha() else " " for c in (text or "").lower())
+        if not flat.strip():
+            return []
+        cps = [32, *map(ord, flat), 32]
+        return [(o, int(langid._buckets(np.array(cps[i : i + o] + [0] * 3, np.uint32), o, bits)[0])) for o in langid.ORDERS for i in range(len(cps) - o + 1)]
+
+    train = [r for r in rows if zlib.crc32(str(r[0]).encode()) % 4 != 2 and r[1] is not None and r[2]]
+    seen = {x: Counter(g for r in train if r[2] == x for g in grams(r[1])) for x in letters}
+    size = {(x, o): sum(n for (k, _), n in seen[x].items() if k == o) + alpha * 2**bits for x in letters for o in langid.ORDERS}
+    for r in langid.predict(d, model).collect():
+        g = grams(dict((a, b) for a, b, *_ in rows)[r["doc_id"]])
+        if not g:
+            assert (r["lang_pred"], r["score"]) == ("und", 0.0)
+            continue
+        logs = {x: sum(math.log((seen[x][k] + alpha) / size[x, k[0]]) for k in g) for x in letters}
+        prior = {x: math.log(sum(t[2] == x for t in train) / len(train)) for x in letters}
+        z = {x: prior[x] + logs[x] * min(1.0, evidence / len(g)) for x in letters}
+        e = {x: math.exp(v - max(z.values())) for x, v in z.items()}
+        best = max(letters, key=lambda x: logs[x] + prior[x])
+        assert r["lang_pred"] == best and r["score"] == pytest.approx(e[best] / sum(e.values()), rel=1e-3)
+
+
+def test_language_keep_edges(docs):
+    rows = [(1, "ab ab ab " * 20), (1, "ab ab ab " * 20), (None, "ab ab ab " * 20), (2, None), (3, ""), (4, "ab " * 200_000)]
+    d = docs(rows, extra=True).selectExpr("*", "'y' as `__kept`")
+    kept = langid.keep(d, langid.fit(d))
+    assert kept.columns == d.columns and sorted(str(r["doc_id"]) for r in kept.collect()) == ["1", "1", "4", "None"]
+    assert langid.keep(docs(rows), langid.fit(docs([]))).count() == 0
+
+
 def test_segments_hold_every_n_gram(monkeypatch):
     text = "".join(random.Random(1).choice("ab cdé") for _ in range(999))
-    model = langid.Model(["x", "y"], np.random.default_rng(0).normal(size=(3 << 8, 2)).astype(np.float32), np.zeros(2), 8, 10**9)
+    model = langid.Model(["x", "y"], np.random.default_rng(0).normal(size=(3 << 8, 2)).astype(np.float32), np.zeros(2), 8, 10**9, np.zeros(2))
     whole = model.predict([text, "ab"])
     for n in (5, 64, 1001):
         monkeypatch.setattr(langid, "SEGMENT", n)
@@ -290,6 +360,9 @@ def test_transport_round_trip(docs):
         p = transport.padded(text)
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(text), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
     assert transport.crc32_mpeg(b"123456789") == 0x0376E6E7
+    assert transport.report(docs([])).collect() == []
+    got = transport.report(docs([(None, "é" * 2_000_000)])).collect()
+    assert [(r["doc_id"], r["n_bytes"], r["payload_bytes"]) for r in got] == [(None, 4_000_000, 4_000_000)]
 
 
 def test_damaged_streams_are_counted():
@@ -323,6 +396,27 @@ def test_language_model_base_and_filter(docs):
     assert bloom_lm.score(docs([])).count() == 0
 
 
+def test_language_model_score_against_exact_counts(docs):
+    """The model's score is the interpolated pair and word probability of exact counts at their levels, but for false hits."""
+    rng = random.Random(17)
+    rows = [(i, " ".join(f"w{int(rng.paretovariate(0.9)) % 700}" for _ in range(rng.randint(0, 70)))) for i in range(400)] + [(900, "w1 " * 30_000)]
+    train = [[*words(t), "\0end"] for i, t in rows if zlib.crc32(str(i).encode()) % 5 != 1]
+    one = Counter(w for t in train for w in t)
+    two = Counter(x for t in train for x in zip(["\0start", *t[:-1]], t, strict=True))
+    n, v = sum(one.values()), len(one)
+    at = lambda c: float(bloom_lm._MID[bloom_lm.level_of(np.array([c]))[0]]) if c else 0.0
+    off = []
+    for r in bloom_lm.score(docs(rows)).collect():
+        t, want, before = [*words(dict(rows)[r["doc_id"]]), "\0end"], 0.0, "\0start"
+        for w in t:
+            c1, c0 = at(one[w]), at(one["\0end"] if before == "\0start" else one[before])
+            word = (c1 + 0.5) / (n + 0.5 * (v + 1))
+            p = bloom_lm.WEIGHT * min(1.0, min(at(two[before, w]), c1) / max(c0, 1)) + (1 - bloom_lm.WEIGHT) * word if c0 else word
+            want, before = want + math.log10(p), w
+        off.append(abs(r["score"] - want) / len(t))
+    assert np.mean(off) < 0.05 and np.median(off) < 0.02 and len(off) == len(rows)
+
+
 def test_language_keep_drops_gibberish_and_foreign_scripts(spark):
     rows = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     model, rng = langid.fit(rows), random.Random(1)
@@ -348,6 +442,7 @@ def test_filter_beyond_what_is_broadcast_keeps_the_scores(docs, monkeypatch):
     rng = random.Random(21)
     rows = [(i, " ".join(f"w{int(rng.paretovariate(0.7)) % 900}" for _ in range(rng.randint(0, 60)))) for i in range(300)] + [(300, None), (301, ""), (7, "w1 w2"), (7, "w1 w2")]
     monkeypatch.setattr(bloom_lm, "ROWS", 40)
+    monkeypatch.setattr(bloom_lm, "SHARD_BYTES", 1000)
     near = sorted(tuple(r) for r in bloom_lm.score(docs(rows)).collect())
     monkeypatch.setattr(bloom_lm, "MOST_BITS", 1 << 10)
     far = sorted(tuple(r) for r in bloom_lm.score(docs(rows)).collect())
