@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from structrank.functions.paths import hash31
+
 
 def range_join(left: DataFrame, right: DataFrame, value: str, low: str, high: str, width: float) -> DataFrame:
     """Rows of ``left`` whose ``value`` lies in [low, high) of ``right``: both sides are dealt into bins of ``width`` and joined on them."""
@@ -49,3 +51,11 @@ def salted_join(left: DataFrame, right: DataFrame, key: str, salts: int = 8) ->
 
 def top_per_group(df: DataFrame, group: list[str], order: list, k: int) -> DataFrame:
     return df.withColumn("__r", F.row_number().over(Window.partitionBy(*group).orderBy(*order))).where(F.col("__r") <= k).drop("__r")
+
+
+def stratified(df: DataFrame, key: Column, stratum: Column, shares: dict[str, float], rest: float = 0.0) -> DataFrame:
+    """A share of each stratum's rows, picked by a hash of the key, so that every run and engine picks the same."""
+    share = F.lit(rest)
+    for name, value in shares.items():
+        share = F.when(stratum == name, F.lit(value)).otherwise(share)
+    return df.where(hash31(key) < share * 2**31)

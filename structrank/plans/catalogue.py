@@ -52,6 +52,15 @@ def p_parents(spark, d):
     return trees.page_nodes(spark.read.parquet(f"{d}/pages.parquet")).where("parent_id is not null").select("doc_key", "node_id", "parent_id")
 
 
+@query("select 'x' || n_nationkey as doc_key, unnest(['nation', 'nation/name', 'nation/in', 'nation/in/region']) as path, unnest([1, 1, 1, 2])::bigint as freq from nation")
+def p_xml(spark, d):
+    """XML documents made of the table of nations, with comments, attributes and elements that end in their own tag."""
+    n = spark.read.parquet(f"{d}/nation.parquet")
+    xml = F.concat(F.lit('<?xml version="1.0"?><!-- <no> --><nation key="'), F.col("n_nationkey"), F.lit('" note="a > b"><name>'), F.col("n_name"), F.lit("<![CDATA[<no/>]]></name><in><region key='"), F.col("n_regionkey"), F.lit("'/><region /></in></nation>"))
+    each = n.select(F.concat(F.lit("x"), "n_nationkey").alias("doc_key"), F.explode(trees.xml_paths(xml)).alias("path"))
+    return each.groupBy("doc_key", "path").agg(F.count("*").alias("freq"))
+
+
 def _category(c: str):
     @query(O.sql(O.doc_paths((c,)), out="select doc_key, ord, path, freq from dp_all"), f"p_paths_{c}")
     def one(spark, d):

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from structrank.operators import relational as X
-from structrank.plans.oracle import PAGES, doc_paths
+from structrank.plans.oracle import PAGES, bits, doc_paths, hash31, label
+from structrank.session import checkpoint_dir
 from structrank.streaming import arrivals as A
 
 QUERIES: dict = {}
@@ -287,7 +290,7 @@ def o_stream_join(spark, d):
     return A.with_customers(spark, d)
 
 
-@query()
+@query(f"""select bit::int as bit, count(*) as cnt from (select unnest({bits("'event/' || " + label('event_type'), 1024)}) as bit from events) group by bit""")
 def o_stream_summary(spark, d):
     """A summary of sessions kept up by micro-batches; equals the one built at once (see the tests)."""
     return A.summary(spark, d)
@@ -352,7 +355,11 @@ def o_relaxations(spark, d):
     return spark.sql("select units, count(*) as forms from relaxations('//a/b/c', 9) group by units")
 
 
-@query()
+@query("""with tok as (select item_id, unnest(regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')) as term from benchmark),
+tf as (select item_id, term, count(*) as tf from tok group by all), df as (select term, count(*) as df from tf group by term), n as (select count(distinct item_id) as n from benchmark),
+w as (select item_id, term, tf * ln((n + 1) / df::double) as w from tf join df using (term), n), norm as (select item_id, sqrt(sum(w * w)) as norm from w group by 1),
+sim as (select item_id, sum(w / norm) / sqrt(3.0) as sim from w join norm using (item_id) where term in ('the', 'and', 'thble') group by 1)
+select 'passage:' || item_id as doc_key, round(0.5 * (1 - coalesce(sim, 0)), 6) as dist from benchmark left join sim using (item_id)""")
 def o_content(spark, d):
     """Passages nearest to words and to a path expression together."""
     from structrank.operators import extensions as E
@@ -364,10 +371,56 @@ def o_content(spark, d):
     return E.combined(far, sims, "doc_key").select("doc_key", F.round("dist", 6).alias("dist"))
 
 
-@query()
+@query('select c::int as clusters, 1.0::double as "full", round(greatest(1, c / 4.0), 6)::double as ring, round(greatest(1, 2 - 2.0 / c), 6)::double as star, round(greatest(1, log2(c) / 2), 6)::double as cube from (values (2), (4), (8), (16), (24)) v(c)')
 def o_overlay(spark, d):
     """Hops of a message between clusters, by topology."""
     from structrank.operators.extensions import hops
 
     n = spark.createDataFrame([(c,) for c in (2, 4, 8, 16, 24)], "clusters int")
     return n.select("clusters", *[F.round(hops(F.col("clusters"), t), 6).alias(t) for t in ("full", "ring", "star", "cube")])
+
+
+@query("select f as format, n_nationkey, n_name from nation, (values ('csv'), ('json'), ('orc'), ('parquet')) v(f)")
+def o_formats(spark, d):
+    """A table written and read again in each format, with its schema given."""
+    n, out = _t(spark, d, "nation").select("n_nationkey", "n_name"), None
+    at = f"{checkpoint_dir(spark)}/formats/{uuid.uuid4().hex}"
+    for f in ("csv", "json", "orc", "parquet"):
+        n.write.format(f).save(f"{at}/{f}")
+        one = spark.read.format(f).schema(n.schema).load(f"{at}/{f}").select(F.lit(f).alias("format"), "*")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("select sum(length(n_name) + 1)::bigint as bytes, count(*) as lines from nation")
+def o_files(spark, d):
+    """Text files, as lines and as binary contents."""
+    at = f"{checkpoint_dir(spark)}/files/{uuid.uuid4().hex}"
+    _t(spark, d, "nation").select(F.col("n_name").alias("value")).write.text(at)
+    size = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(at).agg(F.sum("length").alias("bytes"))
+    return size.crossJoin(spark.read.text(at).agg(F.count("*").alias("lines")))  # one row each
+
+
+@query("select l_returnflag, count(*) as n, round(sum(l_quantity), 2) as quantity from lineitem where l_returnflag = 'R' group by 1")
+def o_sink_partitioned(spark, d):
+    """A table in folders by a column; a filter on it reads one of them."""
+    at = f"{checkpoint_dir(spark)}/partitioned/{uuid.uuid4().hex}"
+    _t(spark, d, "lineitem").select("l_returnflag", "l_quantity").repartition("l_returnflag").write.partitionBy("l_returnflag").parquet(at)
+    return spark.read.parquet(at).where("l_returnflag = 'R'").groupBy("l_returnflag").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"))
+
+
+@query("select o_orderkey, count(*) as n from orders join lineitem on l_orderkey = o_orderkey group by 1")
+def o_sink_bucketed(spark, d):
+    """Two tables bucketed alike, joined without a shuffle."""
+    run = uuid.uuid4().hex
+    at = f"{checkpoint_dir(spark)}/bucketed/{run}"
+    for name, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        _t(spark, d, name).select(key).write.option("path", f"{at}/{name}").bucketBy(8, key).sortBy(key).saveAsTable(f"{name}_{run}")
+    o, li = spark.table(f"orders_{run}"), spark.table(f"lineitem_{run}")
+    return o.join(li.hint("merge"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderkey").agg(F.count("*").alias("n"))
+
+
+@query(f"select doc_id, lang from documents where {hash31('doc_id::varchar')} < (case lang when 'en' then 0.2 when 'de' then 0.5 else 0.05 end) * 2147483648")
+def o_sample_stratified(spark, d):
+    """A share of each language's documents; a sample is what the operator is for."""
+    return X.stratified(_t(spark, d, "documents").select("doc_id", "lang"), F.col("doc_id").cast("string"), F.col("lang"), {"en": 0.2, "de": 0.5}, 0.05)

@@ -21,6 +21,34 @@ def label(value: Column) -> Column:
     return F.regexp_replace(F.lower(value), "[^a-z0-9]", "_")
 
 
+#: XML: what holds no elements, and a tag with its attributes; a tag that ends with a slash is its own end.
+NO_XML = r"(?s)<!--.*?-->|<!\[CDATA\[.*?\]\]>|<\?.*?\?>|<![^>\[]*(?:\[[^\]]*\])?[^>]*>"
+XML_TAG = r"""<(/?[A-Za-z_][\w.:-]*(?:\s+[\w.:-]+\s*=\s*(?:"[^"]*"|'[^']*'))*\s*/?)>"""
+
+
+def xml_paths(xml: Column) -> Column:
+    """array<string>: the root path of each element of a well-formed XML document, in document order; names keep their case. Null is empty."""
+    tags = F.regexp_extract_all(F.regexp_replace(F.coalesce(xml, F.lit("")), NO_XML, ""), F.lit(XML_TAG), F.lit(1))
+    empty = F.expr("cast(array() as array<string>)")
+
+    def step(acc: Column, tag: Column) -> Column:
+        stack, name = acc["stack"], F.regexp_extract(tag, r"^([^\s/]+)", 1)
+        here = F.concat(stack, F.array(name))
+        close = tag.startswith("/")
+        return F.struct(
+            F.when(close, F.slice(stack, F.lit(1), F.greatest(F.size(stack) - 1, F.lit(0)))).when(tag.endswith("/"), stack).otherwise(here).alias("stack"),
+            F.when(close, acc["out"]).otherwise(F.concat(acc["out"], F.array(F.array_join(here, "/")))).alias("out"),
+        )
+
+    return F.aggregate(tags, F.struct(empty.alias("stack"), empty.alias("out")), step)["out"]
+
+
+def xml_files(spark: SparkSession, path: str) -> DataFrame:
+    """Root paths of XML files, a document each: (doc_key, category, ord, path, freq)."""
+    files = spark.read.text(path, wholetext=True).select(F.element_at(F.split(F.col("_metadata.file_path"), "/"), -1).alias("doc_key"), F.explode(xml_paths(F.col("value"))).alias("path"))
+    return files.groupBy("doc_key", F.lit("xml").alias("category"), F.xxhash64("doc_key").alias("ord"), "path").agg(F.count("*").alias("freq"))
+
+
 def html_paths(html: Column) -> Column:
     """array<string>: the root path of each element in document order. A stack is folded over the tags: closing tags pop to
     their last opening one or are ignored, void elements are never pushed."""

@@ -54,6 +54,20 @@ def test_page_folder_source(spark, tmp_path):
     assert [tuple(r) for r in rows] == [("a.html", 0, "p"), ("a.html", 1, "p/b"), ("a.html", 2, "p/br")]
 
 
+def test_xml_files(spark, tmp_path):
+    from structrank.sources import trees
+
+    (tmp_path / "a.xml").write_text("<?xml version='1.0'?><!DOCTYPE A [<!ELEMENT A (b)>]>\n<A k='<x>'><b/><b c=\"/\">t<!-- <d> --></b>\n<n:e></n:e ></A>")
+    (tmp_path / "b.xml").write_text("")
+    rows = trees.xml_files(spark, str(tmp_path)).orderBy("path").collect()
+    assert [(r["doc_key"], r["path"], r["freq"]) for r in rows] == [("a.xml", "A", 1), ("a.xml", "A/b", 2), ("a.xml", "A/n:e", 1)]
+
+
+def test_bucketed_join_does_not_shuffle(spark):
+    plan = E.queries()["o_sink_bucketed"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Exchange hashpartitioning" not in plan
+
+
 def test_clusters_by_affinity_keep_categories_together(spark):
     from structrank.config import ClusterConfig
     from structrank.operators import cluster as C
