@@ -176,6 +176,14 @@ def fitted(doc_paths: DataFrame, cfg: ClusterConfig = ClusterConfig(), index_cfg
     return by_affinity(doc_paths, _kept(_merged(document_index(chosen, index_cfg), start)), index_cfg)
 
 
+def affinities(doc_paths: DataFrame, clusters: S.Index, cfg: IndexConfig) -> DataFrame:
+    """(doc, cluster, sim) of every document and cluster, found once for each different tree."""
+    alike = saved(like(doc_paths).select("doc_key", "like"))
+    one = doc_paths.join(alike.select("like").distinct().withColumnRenamed("like", "doc_key"), "doc_key", "left_semi")
+    sims = S.affinity(_kept(document_index(one, cfg)), clusters).withColumnRenamed("doc", "like")
+    return alike.join(sims, "like").select(F.col("doc_key").alias("doc"), "cluster", "sim")
+
+
 def by_affinity(doc_paths: DataFrame, clusters: S.Index, cfg: IndexConfig, group: Column | None = None) -> DataFrame:
     """(doc_key, owner): every document's nearest cluster (of each group of clusters), found once for each different tree."""
     alike = saved(like(doc_paths).select("doc_key", "like"))

@@ -408,14 +408,12 @@ sums as (select doc, cluster, sum(v.val * (k / (na + nb - k)::double)) as sim fr
 aff as (select tot.owner as doc, c.cluster, coalesce(sim, 0) as sim from tot cross join (select distinct cluster from cbit) c left join sums on sums.doc = tot.owner and sums.cluster = c.cluster)"""
 
 
-def _doc_and_categories(spark, d):
-    p = saved(trees.all_paths(spark, d))
-    return C._kept(C.document_index(p, IndexConfig())), C._kept(C.cluster_index(p, F.col("category"), IndexConfig()))
-
-
 @query(O.sql(O.everything(), *_DOCS, _AFF, out="select doc, cluster, round(sim + 1e-9, 5) as sim from aff"))
 def c_affinity(spark, d):
-    return S.affinity(*_doc_and_categories(spark, d)).select("doc", "cluster", F.round(F.col("sim") + 1e-9, 5).alias("sim"))  # ties go up in both engines
+    """Affinity of every document to every category; the SQL asks for each document, not for each different tree."""
+    p = saved(trees.all_paths(spark, d))
+    sims = C.affinities(p, C._kept(C.cluster_index(p, F.col("category"), IndexConfig())), IndexConfig())
+    return sims.select("doc", "cluster", F.round(F.col("sim") + 1e-9, 5).alias("sim"))  # ties go up in both engines
 
 
 @query(O.sql(O.everything(), *_DOCS, _AFF, out="select doc as doc_key, cluster as owner from (select *, row_number() over (partition by doc order by round(sim, 9) desc, cluster) as r from aff) where r = 1"))
