@@ -23,10 +23,27 @@ def matching_paths(doc_paths: DataFrame, forms: DataFrame, steps: str = "steps")
     return forms.withColumn("re", P.pattern(F.col(steps))).join(distinct, F.rlike(F.col("path"), F.col("re"))).drop("re")
 
 
+#: Forms that are tested on each root path where it is; more of them are tested on the distinct root paths first.
+FEW_FORMS = 16
+
+
+def _tested(doc_paths: DataFrame, forms: DataFrame) -> DataFrame:
+    """doc_paths with the query_id of each form that a root path matches: one pass over the documents for a few forms, whose patterns are
+    compiled once; more are joined through the distinct root paths, which reads the documents twice. The results are the same."""
+    forms = forms.select("query_id", "steps")
+    few = forms.withColumn("re", P.pattern(F.col("steps"))).select("query_id", "re").distinct().limit(FEW_FORMS + 1).collect()
+    if not few:
+        return doc_paths.join(forms.select("query_id"), F.lit(False))
+    if len(few) <= FEW_FORMS:
+        kind = forms.schema["query_id"].dataType
+        ids = F.array(*[F.when(F.rlike(F.col("path"), F.lit(r["re"])), F.lit(r["query_id"]).cast(kind)) for r in few])
+        return doc_paths.where(F.rlike(F.col("path"), F.lit("|".join(f"(?:{r['re']})" for r in few)))).withColumn("query_id", F.explode(F.array_distinct(F.array_compact(ids))))
+    return doc_paths.join(small(matching_paths(doc_paths, forms).select("query_id", "path").distinct()), "path")
+
+
 def evaluate(doc_paths: DataFrame, forms: DataFrame) -> DataFrame:
     """(query_id, doc_key, category, fragments): the documents that match, with the number of nodes that do."""
-    hit = matching_paths(doc_paths, forms.select("query_id", "steps")).select("query_id", "path")
-    return doc_paths.join(small(hit), "path").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
+    return _tested(doc_paths, forms).groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
 
 
 def matches(doc_paths: DataFrame, forms: DataFrame) -> DataFrame:
@@ -44,8 +61,7 @@ def twig(doc_paths: DataFrame, text: str) -> DataFrame:
 def filtered(doc_paths: DataFrame, gate: DataFrame, forms: DataFrame) -> DataFrame:
     """evaluate, but only for (query_id, doc_key) pairs that a summary lets pass: gate(query_id, owner, est)."""
     may = gate.where("est > 0").select("query_id", F.col("owner").alias("doc_key"))
-    hit = matching_paths(doc_paths, forms.select("query_id", "steps")).select("query_id", "path")
-    return doc_paths.join(small(hit), "path").join(may, ["query_id", "doc_key"], "left_semi").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
+    return _tested(doc_paths, forms).join(may, ["query_id", "doc_key"], "left_semi").groupBy("query_id", "doc_key", "category").agg(F.sum("freq").alias("fragments"))
 
 
 def twig_estimate(index: Index, text: str, spark) -> DataFrame:

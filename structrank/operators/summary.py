@@ -44,12 +44,14 @@ def document_counts(doc_paths: DataFrame, levels: int) -> DataFrame:
 
 def path_documents(doc_paths: DataFrame, owners: DataFrame | Column, levels: int) -> DataFrame:
     """(owner, level, path, freq, docs): path_counts with the number of documents that have a label path. A document's root paths meet
-    once, uncut; its label paths are marked where they come first."""
-    each = owned(doc_paths, owners).groupBy("owner", "doc_key").agg(F.collect_list(F.struct("path", "freq")).alias("p"))
+    once, uncut; documents of one owner with the very same tree are cut into label paths once, and counted by their number."""
+    each = owned(doc_paths, owners).groupBy("owner", "doc_key").agg(F.sort_array(F.collect_list(F.struct("path", "freq"))).alias("p"))
+    alike = each.groupBy("owner", "p").agg(F.count("*").alias("n"))
     subs = F.flatten(F.transform("p", lambda x: F.transform(P.suffixes(x["path"], levels), lambda s: F.struct(s["level"].alias("level"), s["path"].alias("path"), x["freq"].alias("freq")))))
-    rows = each.select("owner", subs.alias("s")).select("owner", "s", F.posexplode("s").alias("at", "x"))
-    new = (F.array_position(F.transform("s", lambda y: y["path"]), F.col("x.path")) == F.col("at") + 1).cast("long")
-    return rows.groupBy("owner", F.col("x.level").alias("level"), F.col("x.path").alias("path")).agg(F.sum("x.freq").alias("freq"), F.sum(new).alias("docs"))
+    rows = alike.select("owner", "n", subs.alias("s"))
+    nodes = F.transform("s", lambda y: F.struct(y["level"].alias("level"), y["path"].alias("path"), (y["freq"] * F.col("n")).alias("freq"), F.lit(0).cast("long").alias("docs")))
+    once = F.transform(F.array_distinct(F.transform("s", lambda y: y["path"])), lambda t: F.struct((F.size(F.split(t, "/")) - 1).alias("level"), t.alias("path"), F.lit(0).cast("long").alias("freq"), F.col("n").alias("docs")))
+    return rows.select("owner", F.explode(F.concat(nodes, once)).alias("x")).groupBy("owner", F.col("x.level").alias("level"), F.col("x.path").alias("path")).agg(F.sum("x.freq").alias("freq"), F.sum("x.docs").alias("docs"))
 
 
 def _split(freqs: list[tuple[float, int]], b: int) -> list[int]:
