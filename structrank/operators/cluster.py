@@ -67,6 +67,11 @@ def like(doc_paths: DataFrame) -> DataFrame:
     return at.select("doc_key", "like").join(second, "like", "left").select("doc_key", "like", "second")
 
 
+def one_of_each(doc_paths: DataFrame, alike: DataFrame) -> DataFrame:
+    """The paths of one document for each different tree: those that stand in ``like`` of alike(doc_key, like)."""
+    return doc_paths.join(alike.select(F.col("like").alias("doc_key")).distinct(), "doc_key", "left_semi")
+
+
 def cluster_index(doc_paths: DataFrame, assigned: DataFrame | Column, cfg: IndexConfig, kind: str = "level_freq") -> S.Index:
     """A summary of each cluster, from its documents' paths."""
     return S.build(S.path_counts(doc_paths, assigned, cfg.levels), cfg, kind)
@@ -179,7 +184,7 @@ def fitted(doc_paths: DataFrame, cfg: ClusterConfig = ClusterConfig(), index_cfg
 def affinities(doc_paths: DataFrame, clusters: S.Index, cfg: IndexConfig) -> DataFrame:
     """(doc, cluster, sim) of every document and cluster, found once for each different tree."""
     alike = saved(like(doc_paths).select("doc_key", "like"))
-    one = doc_paths.join(alike.select("like").distinct().withColumnRenamed("like", "doc_key"), "doc_key", "left_semi")
+    one = one_of_each(doc_paths, alike)
     sims = S.affinity(_kept(document_index(one, cfg)), clusters).withColumnRenamed("doc", "like")
     return alike.join(sims, "like").select(F.col("doc_key").alias("doc"), "cluster", "sim")
 
@@ -187,7 +192,7 @@ def affinities(doc_paths: DataFrame, clusters: S.Index, cfg: IndexConfig) -> Dat
 def by_affinity(doc_paths: DataFrame, clusters: S.Index, cfg: IndexConfig, group: Column | None = None) -> DataFrame:
     """(doc_key, owner): every document's nearest cluster (of each group of clusters), found once for each different tree."""
     alike = saved(like(doc_paths).select("doc_key", "like"))
-    one = doc_paths.join(alike.select("like").distinct().withColumnRenamed("like", "doc_key"), "doc_key", "left_semi")
+    one = one_of_each(doc_paths, alike)
     near = nearest(_kept(document_index(one, cfg)), clusters, group).select(F.col("doc_key").alias("like"), "owner")
     return alike.join(near, "like").select("doc_key", "owner")
 

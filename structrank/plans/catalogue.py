@@ -124,13 +124,16 @@ def x_docs_semi(spark, d):
 
 @query(O.sql(O.everything(), out="select q as query_id, doc_key, sum(freq)::bigint as fragments from dp, (values (0, '(^|/)body/para$'), (1, '(^|/)item/(.+/)?o$')) v(q, re) where regexp_matches(path, re) group by all"))
 def x_gated(spark, d):
-    """Matching behind each document's own summary, which never loses a result."""
+    """Matching behind each document's own summary, which never loses a result; documents with the very same tree have the very same
+    summary, so it is asked once for each different tree."""
     s = Setup(spark, d, cfg=IndexConfig(bits=256))
-    idx = C.document_index(s.paths, s.cfg)
+    alike = saved(C.like(s.paths).select("doc_key", "like"))
+    idx = C.document_index(C.one_of_each(s.paths, alike), s.cfg)
     q = M.queries(spark, ["//body/para", "//item//o"])
     forms = R.lattice(q.select("query_id", "steps")).where("units = 0")
-    est = R.estimated(q.select("query_id", "steps"), forms, idx)
-    return M.filtered(s.paths, est, q).select("query_id", "doc_key", "fragments")
+    est = R.estimated(q.select("query_id", "steps"), forms, idx).select("query_id", F.col("owner").alias("like"), "est")
+    gate = alike.join(est, "like").select("query_id", F.col("doc_key").alias("owner"), "est")
+    return M.filtered(s.paths, gate, q).select("query_id", "doc_key", "fragments")
 
 
 # -- relaxation -------------------------------------------------------------------------------------------------------------
