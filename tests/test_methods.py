@@ -231,3 +231,28 @@ def test_bits_are_refused_unless_a_power_of_two():
     with pytest.raises(ValueError):
         IndexConfig(bits=1000)
     assert list(itertools.islice((c for c in S.KINDS), 4))
+
+
+def test_documents_of_label_paths_against_a_plain_count(spark):
+    rows = [("a", "c", "r/x/y", 2), ("a", "c", "r/x", 1), ("a", "c", "q/x", 1), ("b", "c", "r/x", 1), ("b", "c", "r/x/y", 2), ("b", "c", "q/x", 1), ("d", "c", "r/x", 5), ("e", "k", "r/x", 1)]
+    want: dict[tuple[str, str], tuple[int, set[str]]] = {}
+    for doc, owner, path, freq in rows:
+        labels = path.split("/")
+        for i in range(max(0, len(labels) - 3), len(labels)):
+            n, docs = want.get((owner, "/".join(labels[i:])), (0, set()))
+            want[owner, "/".join(labels[i:])] = (n + freq, docs | {doc})
+    df = spark.createDataFrame(rows, "doc_key string, category string, path string, freq long")
+    got = {(r["owner"], r["path"]): (r["level"], r["freq"], r["docs"]) for r in S.path_documents(df, F.col("category"), 3).collect()}
+    assert got == {k: (k[1].count("/"), n, len(docs)) for k, (n, docs) in want.items()}
+    assert S.path_documents(df.limit(0), F.col("category"), 3).count() == 0
+
+
+def test_few_and_many_forms_match_alike(spark, monkeypatch):
+    rows = [("a", "c", "r/x/y", 2), ("a", "c", "q/x", 1), ("b", "c", "r/x", 1), ("b", "c", "r/z/x/y", 3)]
+    df = spark.createDataFrame(rows, "doc_key string, category string, path string, freq long")
+    q = M.queries(spark, ["//x", "//r//y", "//*/x", "//nothing"])
+    few = sorted(tuple(r) for r in M.evaluate(df, q).select("query_id", "doc_key", "category", "fragments").collect())
+    monkeypatch.setattr(M, "FEW_FORMS", 1)
+    assert few == sorted(tuple(r) for r in M.evaluate(df, q).select("query_id", "doc_key", "category", "fragments").collect())
+    assert few == [(0, "a", "c", 1), (0, "b", "c", 1), (1, "a", "c", 2), (1, "b", "c", 3), (2, "a", "c", 1), (2, "b", "c", 1)]
+    assert M.evaluate(df, q.limit(0)).count() == 0
