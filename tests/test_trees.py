@@ -41,3 +41,26 @@ def test_runs_do_not_grow_with_k(spark):
     est = spark.createDataFrame([("r/02#0", "0", u, 1e9 * (u + 1)) for u in range(4)], "query_id string, owner string, units int, est double")
     runs = R.local_runs(est, 3_500_000_000)
     assert rows(runs) == [("r/02#0", "0", 0, 1, 10**9), ("r/02#0", "0", 1, 10**9 + 1, 2 * 10**9), ("r/02#0", "0", 2, 2 * 10**9 + 1, 3 * 10**9), ("r/02#0", "0", 3, 3 * 10**9 + 1, 3_500_000_000)]
+
+
+def _equals_sql(spark, name):
+    """A query without any frame of all documents' paths, against its SQL."""
+    import duckdb
+
+    import __spark_entry__ as E
+
+    c = duckdb.connect()
+    for t in "region nation customer supplier part orders lineitem events documents pages benchmark labels conversations".split():
+        c.execute(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    df = E.queries()[name](spark, SF)
+    want = c.execute(f"select {', '.join(df.columns)} from ({E.oracle_sql()[name]})").fetchall()
+    assert rows(df) == sorted(want, key=repr)
+
+
+def _not_asked(*args, **kw):
+    raise AssertionError("documents' paths are not needed")
+
+
+def test_m_construction_keeps_no_row_for_each_node(spark, monkeypatch):
+    monkeypatch.setattr(trees, "all_paths", _not_asked)
+    _equals_sql(spark, "m_construction")
