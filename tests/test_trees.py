@@ -64,3 +64,8 @@ def _not_asked(*args, **kw):
 def test_m_construction_keeps_no_row_for_each_node(spark, monkeypatch):
     monkeypatch.setattr(trees, "all_paths", _not_asked)
     _equals_sql(spark, "m_construction")
+
+
+def test_w_build_clusters_keeps_no_row_for_each_node(spark, monkeypatch):
+    monkeypatch.setattr(trees, "all_paths", _not_asked)
+    _equals_sql(spark, "w_build_clusters")
