@@ -69,3 +69,8 @@ def test_m_construction_keeps_no_row_for_each_node(spark, monkeypatch):
 def test_w_build_clusters_keeps_no_row_for_each_node(spark, monkeypatch):
     monkeypatch.setattr(trees, "all_paths", _not_asked)
     _equals_sql(spark, "w_build_clusters")
+
+
+def test_w_build_docs_keeps_no_row_for_each_node(spark, monkeypatch):
+    monkeypatch.setattr(trees, "all_paths", _not_asked)
+    _equals_sql(spark, "w_build_docs")
