@@ -86,3 +86,10 @@ def test_assignment_by_trees_is_that_of_documents(spark):
         batch = rest.where(F.col("epoch") == e).select(F.col("doc_key").alias("owner"))
         done = done.union(C.nearest(C._of(index, batch), C._merged(index, done)).select("doc_key", "owner"))
     assert rows(C.assign(f, seeds, cfg, epochs=2)) == rows(done)
+
+
+def test_updates_by_trees_are_those_of_documents(spark):
+    f, p = trees.forest(spark, SF), trees.all_paths(spark, SF)
+    got = W.updated_trees(f.docs.withColumn("to", F.col("category")))
+    drawn = W.drawn_updates(p).join(f.docs.select("doc_key", "tree", F.col("category").alias("to")), "doc_key").join(f.docs.select(F.col("doc_key").alias("next"), F.col("tree").alias("then")), "next")
+    assert rows(got.select("to", "tree", "next")) == rows(drawn.select("to", "tree", "then"))
