@@ -93,3 +93,8 @@ def test_updates_by_trees_are_those_of_documents(spark):
     got = W.updated_trees(f.docs.withColumn("to", F.col("category")))
     drawn = W.drawn_updates(p).join(f.docs.select("doc_key", "tree", F.col("category").alias("to")), "doc_key").join(f.docs.select(F.col("doc_key").alias("next"), F.col("tree").alias("then")), "next")
     assert rows(got.select("to", "tree", "next")) == rows(drawn.select("to", "tree", "then"))
+
+
+def test_s_lookups_asks_for_the_paths_of_pages(spark):
+    _equals_sql(spark, "s_lookups")
+    assert "pages.parquet" in __import__("__spark_entry__").queries()["s_lookups"](spark, SF)._jdf.queryExecution().toString()
