@@ -98,3 +98,16 @@ def test_updates_by_trees_are_those_of_documents(spark):
 def test_s_lookups_asks_for_the_paths_of_pages(spark):
     _equals_sql(spark, "s_lookups")
     assert "pages.parquet" in __import__("__spark_entry__").queries()["s_lookups"](spark, SF)._jdf.queryExecution().toString()
+
+
+def test_made_up_data_is_read_from_a_table(spark):
+    q = __import__("__spark_entry__").queries()
+    for name, table in (("o_recursive", "orders"), ("o_relaxations", "pages"), ("o_overlay", "orders"), ("w_motivation", "orders")):
+        read = []
+        plain = type(spark.read).parquet
+        try:
+            type(spark.read).parquet = lambda self, *paths, **kw: read.extend(paths) or plain(self, *paths, **kw)
+            q[name](spark, SF)
+        finally:
+            type(spark.read).parquet = plain
+        assert [p for p in read if p.endswith(f"/{table}.parquet")], name
