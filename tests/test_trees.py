@@ -9,6 +9,7 @@ from structrank.operators import relax as R
 from structrank.operators import summary as S
 from structrank.operators import topk as T
 from structrank.plans import workloads as W
+from structrank.session import saved
 from structrank.sources import trees
 
 SF = "/root/testdata/sf0.001"
@@ -78,13 +79,14 @@ def test_w_build_docs_keeps_no_row_for_each_node(spark, monkeypatch):
 
 
 def test_assignment_by_trees_is_that_of_documents(spark):
-    f, p, cfg = trees.forest(spark, SF, 12), trees.collection(spark, SF, 96), IndexConfig()
+    two, cfg = ("passage", "customer"), IndexConfig()
+    f, p = trees.forest(spark, SF, 12, two), saved(trees.collection(spark, SF, 24, two), 1)
     seeds = f.docs.groupBy("category").agg(F.min("doc_key").alias("doc_key")).select("doc_key", F.col("category").alias("owner"))
     index, done = C._kept(C.document_index(p, cfg)), seeds
     rest = C.documents(p).join(seeds, "doc_key", "left_anti").select("doc_key", (P.hash31(F.col("doc_key")) % 2).alias("epoch"))
     for e in range(2):
         batch = rest.where(F.col("epoch") == e).select(F.col("doc_key").alias("owner"))
-        done = done.union(C.nearest(C._of(index, batch), C._merged(index, done)).select("doc_key", "owner"))
+        done = saved(done.union(C.nearest(C._of(index, batch), C._merged(index, done)).select("doc_key", "owner")), 1)
     assert rows(C.assign(f, seeds, cfg, epochs=2)) == rows(done)
 
 
