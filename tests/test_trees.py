@@ -78,6 +78,12 @@ def test_w_build_docs_keeps_no_row_for_each_node(spark, monkeypatch):
     _equals_sql(spark, "w_build_docs")
 
 
+def test_lines_of_suppliers_are_shuffled_once(spark):
+    plan = trees.documents(spark, SF, "supplier")._jdf.queryExecution().executedPlan().toString()
+    dealt = [line for line in plan.splitlines() if "hashpartitioning(l_" in line]
+    assert any("(l_partkey" in line for line in dealt) and not any("l_suppkey" in line and "l_partkey" in line for line in dealt), dealt
+
+
 def test_assignment_by_trees_is_that_of_documents(spark):
     two, cfg = ("passage", "customer"), IndexConfig()
     f, p = trees.forest(spark, SF, 12, two), saved(trees.collection(spark, SF, 24, two), 1)
