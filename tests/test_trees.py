@@ -84,6 +84,13 @@ def test_lines_of_suppliers_are_shuffled_once(spark):
     assert any("(l_partkey" in line for line in dealt) and not any("l_suppkey" in line and "l_partkey" in line for line in dealt), dealt
 
 
+def test_w_build_docs_finds_trees_once(spark, monkeypatch):
+    asked, plain = [], trees.forest
+    monkeypatch.setattr(trees, "forest", lambda *args, **kw: asked.append((args[2:], kw)) or plain(*args, **kw))
+    _equals_sql(spark, "w_build_docs")
+    assert asked == [((), {})]
+
+
 def test_assignment_by_trees_is_that_of_documents(spark):
     two, cfg = ("passage", "customer"), IndexConfig()
     f, p = trees.forest(spark, SF, 12, two), saved(trees.collection(spark, SF, 24, two), 1)
